@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 
 _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
@@ -100,3 +101,17 @@ def sliding_min(x: np.ndarray, w: int) -> np.ndarray:
 def owners(first: np.ndarray) -> np.ndarray:
     """Text number of each word, from ``first`` (its length is the number of texts and one)."""
     return np.repeat(np.arange(len(first) - 1), np.diff(first))
+
+
+def pieces(batches, text: int, max_bytes: int = 2_000_000):
+    """Slices of record batches whose text column (by position) holds about ``max_bytes`` at most; a longer text comes alone."""
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        size = np.cumsum(np.nan_to_num(np.asarray(pa.compute.binary_length(batch.column(text)).to_numpy(zero_copy_only=False), dtype=np.float64)))
+        at = 0
+        while at < batch.num_rows:
+            base = size[at - 1] if at else 0
+            to = max(at + 1, int(np.searchsorted(size, base + max_bytes, side="right")))
+            yield batch.slice(at, to - at)
+            at = to
