@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketflow.llm import best_fit, chat_format, kd_shards, language_id, mixing, substring_dedup
+from basketflow.llm import best_fit, chat_format, kd_shards, language_id, mixing, ngram_join, substring_dedup
 from basketflow.session import table
 
 
@@ -21,6 +21,10 @@ def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup.removed(table(spark, sf_dir, "documents"))
 
 
+def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.join(table(spark, sf_dir, "documents"))
+
+
 def op8_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     own = spark.sql("SELECT -1L AS conv_id, CAST(turn AS BIGINT) AS turn, role, '</s>[INST] ok [/INST]' AS text FROM VALUES (0, 'user'), (1, 'assistant') AS v(turn, role)")
@@ -33,6 +37,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_best_fit": best_fit.op4,
     "op5_mixing": mixing.op5,
     "op6_substring_dedup": op6_substring_dedup,
+    "op7_ngram_join": op7_ngram_join,
     "op8_chat_format": op8_chat_format,
 }
 
