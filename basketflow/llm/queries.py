@@ -7,10 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketflow.llm import best_fit, chat_format, kd_shards, language_id, mixing, ngram_join, substring_dedup
+from basketflow.llm import ann_tree, best_fit, chat_format, embedding_dedup, kd_shards, language_id, mixing, ngram_join, substring_dedup
 from basketflow.session import table
 
 
+def op1_ann_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann_tree.nearest(table(spark, sf_dir, "embeddings"), (F.col("vec_id") % 100) == 0)
+
+
 def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = language_id.train(docs)
@@ -31,7 +35,12 @@ def op8_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_format.digest(chat_format.format_conversations(rows.unionByName(own)))
 
 
+def op9_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.dedup(table(spark, sf_dir, "embeddings"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_ann_tree": op1_ann_tree,
     "op2_kd_shards": kd_shards.op2,
     "op3_language_id": op3_language_id,
     "op4_best_fit": best_fit.op4,
@@ -39,6 +48,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_substring_dedup": op6_substring_dedup,
     "op7_ngram_join": op7_ngram_join,
     "op8_chat_format": op8_chat_format,
+    "op9_embedding_dedup": op9_embedding_dedup,
 }
 
 SQL: dict[str, str] = {
