@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketflow.llm import ann_tree, best_fit, chat_format, embedding_dedup, kd_shards, language_id, mixing, ngram_join, substring_dedup
+from basketflow.llm import ann_tree, best_fit, chat_format, embedding_dedup, html_extract, kd_shards, language_id, mixing, ngram_join, substring_dedup
 from basketflow.session import table
 
 
@@ -39,6 +39,10 @@ def op9_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embedding_dedup.dedup(table(spark, sf_dir, "embeddings"))
 
 
+def op10_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract(table(spark, sf_dir, "pages"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ann_tree": op1_ann_tree,
     "op2_kd_shards": kd_shards.op2,
@@ -49,6 +53,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op7_ngram_join": op7_ngram_join,
     "op8_chat_format": op8_chat_format,
     "op9_embedding_dedup": op9_embedding_dedup,
+    "op10_html_extract": op10_html_extract,
 }
 
 SQL: dict[str, str] = {
