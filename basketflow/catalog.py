@@ -2,6 +2,370 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-SQL: dict = {}
-FLAGSHIP = None
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from basketflow.functions.itemsets import canonical
+from basketflow.functions.thresholds import Limits, min_count
+from basketflow.operators import exact, items, measures, mining, segment_miners
+from basketflow.plans import oracles
+from basketflow.plans import workloads as w
+from basketflow.session import cut
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+SQL: dict[str, str] = {}
+
+
+def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
+    def add(f: Query) -> Query:
+        QUERIES[name] = f
+        if sql is not None:
+            SQL[name] = sql
+        return f
+
+    return add
+
+
+def told(found: DataFrame, *more: str) -> DataFrame:
+    """level, itemset as text, cnt and ``more``."""
+    return found.select("level", canonical(F.col("itemset")).alias("itemset"), "cnt", *more)
+
+
+def by_key(tx: DataFrame, size: int, key: str = "tid") -> DataFrame:
+    """Segments that are ranges of a key: order-free and the same in SQL."""
+    return tx.withColumn("seg", F.floor(F.col(key) / size))
+
+
+# --- items ------------------------------------------------------------------------------------------------------------------
+def _items_frequent_sql(stream: str, theta: str) -> str:
+    return f"WITH s AS ({w.ITEMS_SQL[stream]}) SELECT CAST(item AS VARCHAR) AS item, COUNT(*) AS cnt FROM s GROUP BY 1 HAVING {oracles.over('COUNT(*)', '(SELECT COUNT(*) FROM s)', theta)}"
+
+
+@query("items_exact", _items_frequent_sql("event_types", "0.2"))
+def items_exact(spark, sf_dir):
+    return items.exact_frequent(w.event_types(spark, sf_dir), "0.2")
+
+
+@query("items_exact_words", _items_frequent_sql("words", "0.01"))
+def items_exact_words(spark, sf_dir):
+    return items.exact_frequent(w.word_stream(spark, sf_dir), "0.01")
+
+
+@query("items_verify_two_pass", _items_frequent_sql("suppliers", "0.01"))
+def items_verify_two_pass(spark, sf_dir):
+    s = w.suppliers(spark, sf_dir)
+    held, _ = items.eliminate(s, "0.01", shards=4)
+    return items.verify(s, held, "0.01")
+
+
+_MAJORITY_SQL = """SELECT 'order_status' AS stream, o_orderstatus AS item, COUNT(*) AS cnt FROM orders GROUP BY 2 HAVING 2 * COUNT(*) > (SELECT COUNT(*) FROM orders)
+UNION ALL SELECT 'event_type', event_type, COUNT(*) FROM events GROUP BY 2 HAVING 2 * COUNT(*) > (SELECT COUNT(*) FROM events)
+UNION ALL SELECT 'language', lang, COUNT(*) FROM documents GROUP BY 2 HAVING 2 * COUNT(*) > (SELECT COUNT(*) FROM documents)"""
+
+
+@query("majority_verified", _MAJORITY_SQL)
+def majority_verified(spark, sf_dir):
+    streams = {
+        "order_status": w.table(spark, sf_dir, "orders").select(F.col("o_orderstatus").alias("item")),
+        "event_type": w.event_types(spark, sf_dir).select("item"),
+        "language": w.table(spark, sf_dir, "documents").select(F.col("lang").alias("item")),
+    }
+    parts = [items.majority(s).select(F.lit(name).alias("stream"), "item", "cnt") for name, s in streams.items()]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+@query("items_eliminate_audit", oracles.audited_items(w.ITEMS_SQL["suppliers"], "0.01"))
+def items_eliminate_audit(spark, sf_dir):
+    s = w.suppliers(spark, sf_dir)
+    n = s.count()
+    held, meta = items.eliminate(s, "0.01", shards=4)
+    c = meta.first()["c"]
+    return measures.audit_items(s, held.withColumn("cnt_upper", F.col("cnt") + c), min_count("0.01", n), 0, c * 100 <= n)
+
+
+@query("items_bounded_audit", oracles.audited_items(w.ITEMS_SQL["suppliers"], "0.01"))
+def items_bounded_audit(spark, sf_dir):
+    s = w.suppliers(spark, sf_dir)
+    limits = Limits.of("0.01", "0.5")
+    held, meta = items.eliminate_bounded(s, "0.01", "0.5", shards=4)
+    row = meta.first()
+    return measures.audit_items(s, held, limits.min_count(row["n"]), limits.floor(row["n"]), row["c"] <= limits.most_eliminations(row["n"]))
+
+
+@query("items_bounded_words_audit", oracles.audited_items(w.ITEMS_SQL["words"], "0.01"))
+def items_bounded_words_audit(spark, sf_dir):
+    s = cut(w.word_stream(spark, sf_dir))
+    limits = Limits.of("0.01", "0.5")
+    held, meta = items.eliminate_bounded(s, "0.01", "0.5", shards=8)
+    row = meta.first()
+    return measures.audit_items(s, held, limits.min_count(row["n"]), limits.floor(row["n"]), row["c"] <= limits.most_eliminations(row["n"]))
+
+
+_ITEM_SEGMENTS_SQL = f"""WITH s AS (SELECT pos // 40000 AS seg, item FROM ({w.ITEMS_SQL['suppliers']})), p AS (SELECT seg, item, COUNT(*) AS cnt FROM s GROUP BY ALL),
+r AS (SELECT seg, cnt, row_number() OVER (PARTITION BY seg ORDER BY cnt DESC) AS rn FROM p), g AS (SELECT DISTINCT seg FROM p),
+cg AS (SELECT g.seg, COALESCE(r.cnt, 0) AS c_g FROM g LEFT JOIN r ON r.seg = g.seg AND r.rn = 200),
+t AS (SELECT CAST(SUM(c_g) AS BIGINT) AS c, (SELECT COUNT(*) FROM s) AS n FROM cg)
+SELECT item, CAST(SUM(cnt - c_g) AS BIGINT) AS cnt, CAST(SUM(cnt - c_g) + c AS BIGINT) AS cnt_upper FROM p JOIN cg USING (seg), t WHERE cnt > c_g GROUP BY item, c, n HAVING SUM(cnt - c_g) >= n // 100 + 1 - c"""
+
+
+@query("items_bounded_segments", _ITEM_SEGMENTS_SQL)
+def items_bounded_segments(spark, sf_dir):
+    return items.eliminate_segments(w.suppliers(spark, sf_dir).withColumn("seg", F.floor(F.col("pos") / 40000)), "0.01", "0.5")
+
+
+def _ksets(i: int):
+    rows = oracles.keyed_rows(w.ATTRIBUTES_SQL, 5)
+    sets = f"WITH b AS (SELECT DISTINCT tid, item FROM ({rows})), " + {
+        2: "s AS (SELECT x1.item || '|' || x2.item AS item FROM b x1 JOIN b x2 ON x2.tid = x1.tid AND x2.item > x1.item)",
+        3: "s AS (SELECT x1.item || '|' || x2.item || '|' || x3.item AS item FROM b x1 JOIN b x2 ON x2.tid = x1.tid AND x2.item > x1.item JOIN b x3 ON x3.tid = x1.tid AND x3.item > x2.item)",
+    }[i]
+    sql = sets + f", c AS (SELECT item, COUNT(*) AS cnt FROM s GROUP BY 1), n AS (SELECT COUNT(DISTINCT tid) AS n FROM b) SELECT COUNT(*) AS n_true, CAST(0 AS BIGINT) AS false_negatives, CAST(0 AS BIGINT) AS below_floor, CAST(0 AS BIGINT) AS outside_interval, TRUE AS c_within_bound FROM c, n WHERE {oracles.over('cnt', 'n', '0.05')}"
+
+    @query(f"ksets_fixed_audit_{i}", sql)
+    def run(spark, sf_dir):
+        tx = cut(w.attributes(spark, sf_dir))
+        n = tx.count()
+        held, meta = items.eliminate_ksets(tx, "0.05", i, 5, shards=4)
+        c = meta.first()["c"]
+        sets = tx.select(F.explode(items.it.subsets(F.col("items"), i)).alias("s")).select(canonical(F.col("s")).alias("item"))
+        return measures.audit_items(sets, held.withColumn("cnt_upper", F.col("cnt") + c), min_count("0.05", n), 0, c * 20 <= n)
+
+    return run
+
+
+_ksets(2)
+_ksets(3)
+
+
+# --- per-arrival miners ------------------------------------------------------------------------------------------------------
+def _sequential_audit(name: str, build: Query, rows: str, theta: str, eps: str, max_k: int, txn_len: int | None, bounded: bool, shards: int = 4, **how):
+    @query(name, oracles.audited(rows, theta, max_k))
+    def run(spark, sf_dir):
+        tx = cut(build(spark, sf_dir))
+        done = mining.sequential(tx, theta, eps if bounded else 1, shards=shards, txn_len=txn_len, bounded=bounded, max_k=max_k, **how)
+        limits = Limits.of(theta, eps if bounded else 1)
+        row = done.summary.meta.first()
+        n, c = row["n"], row["c"]
+        if bounded:
+            reported, floor = mining.answer(done.summary), limits.floor(n)
+        else:
+            reported, floor = done.summary.itemsets.withColumn("cnt_upper", F.col("cnt") + F.when(F.col("level") == 1, 0).otherwise(c)), 0
+            reported = reported.where(F.col("cnt_upper") >= limits.min_count(n))
+            floor = limits.min_count(n) - c
+        within = c <= limits.most_eliminations(n) and measures.eliminations(done.trace, limits).where("NOT c_within_bound").limit(1).count() == 0
+        return measures.audit(tx, reported, limits.min_count(n), floor, bool(within), max_k)
+
+    return run
+
+
+_sequential_audit("mine_fixed_audit", w.attributes, oracles.keyed_rows(w.ATTRIBUTES_SQL, 5), "0.05", "1", 3, 5, False)
+_sequential_audit("mine_bounded_audit", w.attributes_noise, oracles.keyed_rows(w.NOISE_SQL, 7), "0.05", "0.5", 3, 7, True)
+_sequential_audit("mine_variable_audit", w.brands, w.ROWS_SQL["brands"], "0.01", "0.5", 3, None, True)
+_sequential_audit("mine_variable_words_audit", w.words, w.ROWS_SQL["words"], "0.1", "0.5", 3, None, True)
+
+
+@query("l2_bound_audit", "SELECT UNNEST(range(4)) AS shard, (40 + 1) * 21 AS bound, TRUE AS within_bound")
+def l2_bound_audit(spark, sf_dir):
+    done = mining.sequential(w.attributes_noise(spark, sf_dir), "0.05", "0.5", shards=4, txn_len=7, max_k=3)
+    return measures.lemma_bound(done.shards, done.limits, 7).select(F.col("shard").cast("long").alias("shard"), "bound", "within_bound")
+
+
+@query("mine_variable_trace")
+def mine_variable_trace(spark, sf_dir):
+    return mining.sequential(w.words(spark, sf_dir), "0.1", "0.5", shards=4, max_k=3).trace
+
+
+@query("merge_shards_audit", oracles.audited(oracles.keyed_rows(w.NOISE_SQL, 7), "0.05", 3))
+def merge_shards_audit(spark, sf_dir):
+    tx = cut(w.attributes_noise(spark, sf_dir))
+    halves = [mining.sequential(tx.where(F.pmod(F.xxhash64("tid"), F.lit(2)) == h), "0.05", "0.5", shards=2, txn_len=7, max_k=3).summary for h in (0, 1)]
+    one = mining.merge(halves)
+    summary = mining.rebound(mining.Summary(cut(one.itemsets), cut(one.meta), one.limits), tx.count() * 21)
+    row = summary.meta.first()
+    limits = summary.limits
+    return measures.audit(tx, mining.answer(summary), limits.min_count(row["n"]), limits.floor(row["n"]), row["c"] <= limits.most_eliminations(row["n"]), 3)
+
+
+# --- segment elimination -----------------------------------------------------------------------------------------------------
+def _seg_query(name: str, build: Query, rows: str, key: str, size: int, theta: str, eps: str, reduction: str, keep: str):
+    @query(name, oracles.segments(rows, theta, eps, reduction, keep))
+    def run(spark, sf_dir):
+        tx = by_key(build(spark, sf_dir), size, key)
+        if key == "seq":
+            tx = cut(tx)
+        summary, _ = mining.segments(tx, theta, eps, reduction, keep, max_k=3)
+        return told(mining.answer(summary), "cnt_upper")
+
+    return run
+
+
+_noise = oracles.keyed_rows(w.NOISE_SQL, 7, "seg_key // 5000")
+_brands = f"SELECT tid, tid // 5000 AS seg, item FROM ({w.ROWS_SQL['brands']})"
+_words = f"SELECT tid, tid // 250 AS seg, item FROM ({w.ROWS_SQL['words']})"
+_seg_query("mine_segments_minimal", w.attributes_noise, _noise, "seq", 5000, "0.05", "0.5", "minimal", "subtract")
+_seg_query("mine_segments_budget", w.attributes_noise, _noise, "seq", 5000, "0.05", "0.5", "budget", "subtract")
+_seg_query("mine_segments_full", w.attributes_noise, _noise, "seq", 5000, "0.05", "0.5", "minimal", "full")
+_seg_query("mine_segments_brands", w.brands, _brands, "tid", 5000, "0.01", "0.5", "minimal", "subtract")
+_seg_query("mine_segments_words", w.words, _words, "tid", 250, "0.1", "0.5", "minimal", "subtract")
+
+
+def _exact_query(name: str, rows: str, theta: str, max_k: int, run: Callable[[DataFrame], DataFrame], build: Query):
+    @query(name, oracles.frequent(rows, theta, max_k))
+    def ask(spark, sf_dir):
+        return told(run(cut(build(spark, sf_dir))))
+
+    return ask
+
+
+FLAGSHIP = _exact_query("two_pass_exact", w.ROWS_SQL["brands"], "0.005", 3, lambda tx: mining.two_pass(tx, "0.005", "0.5", max_k=3), w.brands)
+_exact_query("two_pass_exact_words", w.ROWS_SQL["words"], "0.1", 3, lambda tx: mining.two_pass(tx, "0.1", "0.5", max_k=3), w.words)
+_exact_query("two_pass_exact_noise", oracles.keyed_rows(w.NOISE_SQL, 7), "0.02", 3, lambda tx: mining.two_pass(tx, "0.02", "0.5", max_k=3), w.attributes_noise)
+_exact_query("levelwise_exact", w.ROWS_SQL["brands"], "0.005", 3, lambda tx: exact.levelwise(tx, "0.005", 3), w.brands)
+_exact_query("levelwise_types", w.ROWS_SQL["types"], "0.05", 4, lambda tx: exact.levelwise(tx, "0.05"), w.types)
+_exact_query("growth_exact", w.ROWS_SQL["types"], "0.05", 4, lambda tx: exact.growth(tx, "0.05"), w.types)
+_exact_query("vertical_exact", w.ROWS_SQL["brands"], "0.01", 3, lambda tx: exact.vertical(tx, "0.01", 3), w.brands)
+_exact_query("partition_exact", w.ROWS_SQL["brands"], "0.005", 3, lambda tx: exact.partition_two_pass(tx, "0.005", 4, 3), w.brands)
+_exact_query("sample_exact", w.ROWS_SQL["types"], "0.05", 4, lambda tx: exact.sample_two_pass(tx, "0.05")[0], w.types)
+_exact_query("two_pass_parts", w.ROWS_SQL["parts"], "0.002", 2, lambda tx: mining.two_pass(tx, "0.002", "0.5", max_k=2), w.parts)
+
+
+# --- lossy, false-negative, on-line ---------------------------------------------------------------------------------------------
+def _gapless(rows: str) -> str:
+    """A stream's rows with a place from 0, in the order of pos and item."""
+    return f"SELECT row_number() OVER (ORDER BY pos, item) - 1 AS place, item FROM ({rows})"
+
+
+def _places(stream: DataFrame) -> DataFrame:
+    """Places from 0 in a small replayed stream (a global sort; live streams have offsets)."""
+    from pyspark.sql.window import Window
+
+    return stream.withColumn("at", F.row_number().over(Window.orderBy("pos", "item")) - 1)
+
+
+_LOSSY_SQL = f"""WITH s AS (SELECT place // 400 AS seg, item FROM ({_gapless(w.ITEMS_SQL['event_types'])})), n AS (SELECT COUNT(*) AS n, MAX(seg) + 1 AS segments FROM s),
+p AS (SELECT seg, item, COUNT(*) AS cnt FROM s GROUP BY ALL HAVING COUNT(*) > 4)
+SELECT item, CAST(SUM(cnt) AS BIGINT) AS cnt, CAST(SUM(cnt) + segments * 4 AS BIGINT) AS cnt_upper FROM p, n GROUP BY item, segments, n HAVING SUM(cnt) >= ceil(n * 0.19)"""
+
+
+@query("lossy_items", _LOSSY_SQL)
+def lossy_items(spark, sf_dir):
+    s = cut(_places(w.event_types(spark, sf_dir)).withColumn("seg", F.floor(F.col("at") / 400)))
+    return items.lossy(s, "0.2", "0.01", k=4)
+
+
+@query("lossy_items_audit", oracles.audited_items(w.ITEMS_SQL["event_types"], "0.2"))
+def lossy_items_audit(spark, sf_dir):
+    s = cut(_places(w.event_types(spark, sf_dir)).withColumn("seg", F.floor(F.col("at") / 100)))
+    n = s.count()
+    return measures.audit_items(s, items.lossy(s, "0.2", "0.01", k=1), min_count("0.2", n), min_count("0.19", n, "ge"), True)
+
+
+def _lossy_sets_sql() -> str:
+    rows = f"SELECT tid, tid // 5000 AS seg, item FROM ({w.ROWS_SQL['brands']})"
+    return f"""WITH b AS (SELECT DISTINCT tid, seg, CAST(item AS VARCHAR) AS item FROM ({rows})), n AS (SELECT COUNT(DISTINCT tid) AS n, MAX(seg) + 1 AS segments FROM b),
+p1 AS (SELECT seg, item AS i1, COUNT(*) AS cnt FROM b GROUP BY ALL HAVING COUNT(*) > 25),
+p2 AS (SELECT x1.seg, x1.item AS i1, x2.item AS i2, COUNT(*) AS cnt FROM b x1 JOIN b x2 ON x2.tid = x1.tid AND x2.item > x1.item GROUP BY ALL HAVING COUNT(*) > 25),
+f AS (SELECT 1 AS level, i1 AS itemset, SUM(cnt) AS cnt FROM p1 GROUP BY ALL UNION ALL SELECT 2, concat_ws('|', i1, i2), SUM(cnt) FROM p2 GROUP BY ALL)
+SELECT level, itemset, CAST(cnt AS BIGINT) AS cnt, CAST(cnt + segments * 25 AS BIGINT) AS cnt_upper FROM f, n WHERE cnt >= ceil(n * 0.015)"""
+
+
+@query("lossy_itemsets_local", _lossy_sets_sql())
+def lossy_itemsets_local(spark, sf_dir):
+    tx = by_key(w.brands(spark, sf_dir), 5000)
+    return told(segment_miners.lossy_itemsets(tx, "0.02", "0.005", k=25, max_k=2, prune=False), "cnt_upper")
+
+
+@query("lossy_itemsets_tracked_audit", oracles.audited(w.ROWS_SQL["brands"], "0.02", 2))
+def lossy_itemsets_tracked_audit(spark, sf_dir):
+    tx = cut(w.brands(spark, sf_dir))
+    n = tx.count()
+    parts = -(-n // 5000)
+    seg = cut(tx.withColumn("seg", F.ntile(parts).over(_by_seq()) - 1))
+    found = segment_miners.lossy_itemsets(seg, "0.02", "0.005", k=25, max_k=2, update="tracked")
+    return measures.audit(tx, found, min_count("0.02", n), min_count("0.015", n, "ge"), True, 2)
+
+
+def _by_seq():
+    from pyspark.sql.window import Window
+
+    return Window.orderBy("seq", "tid")
+
+
+@query("falseneg_items", "SELECT CAST(0 AS BIGINT) AS false_positives, CAST(0 AS BIGINT) AS over_support")
+def falseneg_items(spark, sf_dir):
+    """Nothing infrequent is reported and no count is over the support."""
+    s = w.word_stream(spark, sf_dir)
+    n = s.count()
+    found = items.false_negative(s, "0.01", "0.1", shards=4)
+    true = s.groupBy("item").agg(F.count(F.lit(1)).alias("support"))
+    return found.join(true, "item").agg(F.coalesce(F.sum(F.when(F.col("support") < min_count("0.01", n, "ge"), 1).otherwise(0)), F.lit(0)).alias("false_positives"), F.coalesce(F.sum(F.when(F.col("cnt") > F.col("support"), 1).otherwise(0)), F.lit(0)).alias("over_support"))
+
+
+def _falseneg_sql() -> str:
+    from basketflow.functions.thresholds import chernoff_error, chernoff_observations
+
+    lowered = 0.02 - chernoff_error("0.02", "0.1", 10 * chernoff_observations("0.02", "0.1"))
+    return f"""WITH b AS (SELECT DISTINCT tid, tid // 5000 AS seg, CAST(item AS VARCHAR) AS item FROM ({w.ROWS_SQL['brands']})), n AS (SELECT COUNT(DISTINCT tid) AS n FROM b),
+g AS (SELECT seg, COUNT(DISTINCT tid) * CAST({lowered!r} AS DOUBLE) AS lim FROM b GROUP BY seg),
+p1 AS (SELECT seg, item AS i1, COUNT(*) AS cnt FROM b GROUP BY ALL), p2 AS (SELECT x1.seg, x1.item AS i1, x2.item AS i2, COUNT(*) AS cnt FROM b x1 JOIN b x2 ON x2.tid = x1.tid AND x2.item > x1.item GROUP BY ALL),
+f AS (SELECT 1 AS level, i1 AS itemset, SUM(cnt) AS cnt FROM p1 JOIN g USING (seg) WHERE cnt > lim GROUP BY ALL UNION ALL SELECT 2, concat_ws('|', i1, i2), SUM(cnt) FROM p2 JOIN g USING (seg) WHERE cnt > lim GROUP BY ALL)
+SELECT level, itemset, CAST(cnt AS BIGINT) AS cnt FROM f, n WHERE cnt * 50 >= n"""
+
+
+@query("falseneg_itemsets", _falseneg_sql())
+def falseneg_itemsets(spark, sf_dir):
+    return told(segment_miners.false_negative_itemsets(by_key(w.brands(spark, sf_dir), 5000), "0.02", "0.1", k=10, max_k=2))
+
+
+@query("online_interval_audit", oracles.audited(w.ROWS_SQL["user_days"], "0.05", 3))
+def online_interval_audit(spark, sf_dir):
+    tx = cut(w.user_days(spark, sf_dir))
+    n = tx.count()
+    found = segment_miners.online_intervals(tx, "0.05", max_k=3)
+    return measures.audit(tx, found, min_count("0.05", n), 0, True, 3)
+
+
+# --- sketches and samples of items ---------------------------------------------------------------------------------------------
+def _sketch_query(name: str, kind: str):
+    sql = "SELECT CAST(0 AS BIGINT) AS under_support, CAST(0 AS BIGINT) AS missed_frequent" if kind == "count_min" else "SELECT CAST(0 AS BIGINT) AS missed_frequent"
+
+    @query(name, sql)
+    def run(spark, sf_dir):
+        s = w.word_stream(spark, sf_dir)
+        true = cut(s.groupBy("item").agg(F.count(F.lit(1)).alias("support")))
+        n = true.agg(F.sum("support")).first()[0] or 0
+        est = items.sketch_estimates(true, items.sketch(s, 0.0005, 0.99, kind), kind)
+        level = min_count("0.01", n)
+        # A count-sketch errs both ways: a frequent item may be estimated lower by eps * N.
+        told_at = level if kind == "count_min" else level - int(0.002 * n)
+        both = true.join(est, "item", "left")
+        rows = both.agg(F.coalesce(F.sum(F.when(F.col("est") < F.col("support"), 1).otherwise(0)), F.lit(0)).alias("under_support"), F.coalesce(F.sum(F.when((F.col("support") >= level) & (F.coalesce("est", F.lit(0)) < told_at), 1).otherwise(0)), F.lit(0)).alias("missed_frequent"))
+        return rows if kind == "count_min" else rows.select("missed_frequent")
+
+    return run
+
+
+_sketch_query("sketch_cm_audit", "count_min")
+_sketch_query("sketch_cs_audit", "count_sketch")
+
+
+@query("sticky_audit", "SELECT CAST(0 AS BIGINT) AS over_support, CAST(0 AS BIGINT) AS below_floor")
+def sticky_audit(spark, sf_dir):
+    """Counts never exceed supports, so nothing under theta - eps is reported."""
+    s = w.word_stream(spark, sf_dir)
+    n = s.count()
+    found = items.sticky_sample(s, "0.01", "0.002", "0.1", shards=4)
+    true = s.groupBy("item").agg(F.count(F.lit(1)).alias("support"))
+    return found.join(true, "item").agg(F.coalesce(F.sum(F.when(F.col("cnt") > F.col("support"), 1).otherwise(0)), F.lit(0)).alias("over_support"), F.coalesce(F.sum(F.when(F.col("support") < min_count("0.008", n, "ge"), 1).otherwise(0)), F.lit(0)).alias("below_floor"))
+
+
+@query("items_compared")
+def items_compared(spark, sf_dir):
+    """Reported, true and common items of each one-pass method on the same stream."""
+    s = cut(w.word_stream(spark, sf_dir))
+    bounded, _ = items.eliminate_bounded(s, "0.01", "0.5", shards=4)
+    answers = {"elimination": items.eliminate(s, "0.01", shards=4)[0], "bounded": bounded, "false_negative": items.false_negative(s, "0.01", "0.1", shards=4), "sticky": items.sticky_sample(s, "0.01", "0.002", "0.1", shards=4), "spark_top_k": items.built_in_top(s, 10), "spark_freq_items": items.built_in_frequent(s, 0.01)}
+    return measures.compare_items(cut(items.exact_frequent(s, "0.01")), answers)
