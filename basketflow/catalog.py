@@ -1,4 +1,4 @@
-"""All registered queries of the library itself, with their SQL."""
+"""Registered queries of the item and itemset miners, with their SQL."""
 
 from __future__ import annotations
 
@@ -12,33 +12,9 @@ from basketflow.functions.thresholds import Limits, min_count
 from basketflow.operators import exact, items, measures, mining, segment_miners
 from basketflow.plans import oracles
 from basketflow.plans import workloads as w
+from basketflow.registry import Query, by_key, query, told
 from basketflow.session import cut
 
-Query = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Query] = {}
-SQL: dict[str, str] = {}
-
-
-def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
-    def add(f: Query) -> Query:
-        QUERIES[name] = f
-        if sql is not None:
-            SQL[name] = sql
-        return f
-
-    return add
-
-
-def told(found: DataFrame, *more: str) -> DataFrame:
-    """level, itemset as text, cnt and ``more``."""
-    return found.select("level", canonical(F.col("itemset")).alias("itemset"), "cnt", *more)
-
-
-def by_key(tx: DataFrame, size: int, key: str = "tid") -> DataFrame:
-    """Segments that are ranges of a key: order-free and the same in SQL."""
-    return tx.withColumn("seg", F.floor(F.col(key) / size))
-
-
 # --- items ------------------------------------------------------------------------------------------------------------------
 def _items_frequent_sql(stream: str, theta: str) -> str:
     return f"WITH s AS ({w.ITEMS_SQL[stream]}) SELECT CAST(item AS VARCHAR) AS item, COUNT(*) AS cnt FROM s GROUP BY 1 HAVING {oracles.over('COUNT(*)', '(SELECT COUNT(*) FROM s)', theta)}"

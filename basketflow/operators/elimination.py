@@ -114,19 +114,28 @@ class EliminationMiner:
             self.levels[deeper] = {}
         self.buffer = []
 
-    def flush(self) -> None:
-        """Count the deeper levels on what arrived since the last elimination. Nothing is eliminated, and a set is only new
-        where its subsets can still be reported."""
-        least = self.limits.keep(self.n, self.c)
+    def flush(self, alone: bool = True) -> None:
+        """Count the deeper levels on what arrived since the last elimination; nothing is eliminated.
+
+        ``alone``: this miner answers for the whole stream, so a set is only new where its subsets can still be reported.
+        Otherwise its counts will be added to those of other shards, where a set that is rare here may be frequent: sets up
+        to what is left of the error budget are left out, and that is added to ``c``.
+        """
+        budget = max(0, int(self.limits.most_eliminations(self.n)) - self.c)
+        least = self.limits.keep(self.n, self.c) if alone else budget + 1
+        left_out = False
         k = 3
         while self.levels.get(k - 1) and (self.max_k is None or k <= self.max_k):
             kept = {s: v for s, v in self.levels[k - 1].items() if v >= least}
+            left_out |= len(kept) < len(self.levels[k - 1])
             if not kept and not self.levels.get(k):
                 break
             whole, self.levels[k - 1] = self.levels[k - 1], kept
             self._count(k, self.buffer)
             self.levels[k - 1] = whole
             k += 1
+        if left_out and not alone:
+            self.c += budget
         self.buffer = []
 
     def answer(self, exact_level1: bool = True) -> dict[tuple, int]:

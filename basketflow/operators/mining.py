@@ -63,7 +63,7 @@ def sequential(tx: DataFrame, theta: Number, eps_rel: Number = 1, shards: int =
 
         def close():
             if flush:
-                miner.flush()
+                miner.flush(alone=shards == 1)
             rows = [{"kind": "meta", "shard": shard, "n": miner.n, "c": miner.c, "held": miner.peak_pairs, "buffer": max(miner.longest_buffer, len(miner.buffer))}]
             rows += [{"kind": "fire", "shard": shard, "n": n, "c": c, "held": held, "buffer": b} for n, c, held, b in miner.trace]
             rows += [{"kind": "set", "shard": shard, "level": k, "itemset": list(s), "cnt": v} for k, level in miner.levels.items() for s, v in level.items()]
