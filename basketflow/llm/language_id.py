@@ -192,7 +192,7 @@ def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*[f"`{c}`" for c in keep]).schema) + ", lang_pred string, score double"
 
     def run(batches):
-        for b in ta.pieces(batches, text, 1_000_000):
+        for b in ta.pieces(batches, text):
             x, has = features(b.column(text))
             lang, score = np.full(len(has), "und", dtype=object), np.zeros(len(has))
             at = np.flatnonzero(has)

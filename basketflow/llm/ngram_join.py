@@ -29,7 +29,7 @@ from basketflow.session import cut
 
 GRAM, THRESHOLD, RECALL = 5, 0.8, 0.9999
 #: 5-gram hashes in a block of a component.
-BLOCK_GRAMS = 1_000_000
+BLOCK_GRAMS = 600_000
 #: What a text counts in a block besides its 5-grams; it bounds the texts of a block.
 PER_TEXT = 400
 
@@ -102,7 +102,7 @@ def signed(docs: DataFrame, bands: int, rows: int) -> DataFrame:
     """doc_id, key_hi, key_lo, n_grams and the band hashes of every text."""
 
     def run(batches):
-        for b in ta.pieces(batches, 1, 500_000):
+        for b in ta.pieces(batches, 1):
             g = Grams(b.column(1))
             hi, lo = g.keys()
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(hi), pa.array(lo), pa.array(g.size.astype(np.int64)), _lists(g.bands(bands, rows))], ["doc_id", "key_hi", "key_lo", "n_grams", "bands"])
@@ -117,7 +117,7 @@ def gram_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
     kinds = {f.name: f.dataType.simpleString() for f in members.schema}
 
     def run(batches):
-        for b in ta.pieces(batches, 1, 1_000_000):
+        for b in ta.pieces(batches, 1):
             g = Grams(b.column(1))
             hi, lo = g.keys()
             mine = pa.array((b.column("key_hi").to_numpy() == hi) & (b.column("key_lo").to_numpy() == lo))
@@ -166,7 +166,7 @@ def _block(doc: np.ndarray, own: np.ndarray, weight: np.ndarray, bands: np.ndarr
     sets = [np.frombuffer(g, dtype=np.uint64) for g in grams]
     links, near = np.zeros(n, dtype=np.int64), np.zeros(n, dtype=np.int64)
     edges = []
-    step = max(1, 2_000_000 // max(n, 1))
+    step = max(1, 500_000 // max(n, 1))
     for lo in range(0, n, step):
         rows = np.arange(lo, min(n, lo + step))
         meet = np.zeros((len(rows), n), dtype=bool)
@@ -204,6 +204,7 @@ def verified(members: DataFrame, threshold: float) -> DataFrame:
             links, near, root = _block(doc[at], own[at], weight[at], bands[at], [grams[k] for k in at], i, j, threshold)
             some = near > 0
             parts.append([doc[at][some], doc[at][root[some]], links[some], near[some]])
+        ta.give_back()
         return pa.Table.from_arrays([pa.array(np.concatenate(c)) for c in zip(*parts, strict=True)], schema=schema)
 
     return members.groupBy("task").applyInArrow(run, "doc_id long, root long, links long, near long")

@@ -30,7 +30,7 @@ from basketflow.llm.common import DOC_COLUMNS, documents
 from basketflow.llm.fm_index import FMIndex
 from basketflow.session import cut
 
-WINDOW, GRAM, SHARD_WORDS = 50, 16, 400_000
+WINDOW, GRAM, SHARD_WORDS = 50, 16, 250_000
 _SALT = np.uint64(0xA5A5A5A55A5A5A5A)
 
 
@@ -81,16 +81,11 @@ class Texts:
         return text[good[begin]], good[begin], np.diff(np.append(begin, len(good))), _i64(grams[at[good[begin]]])
 
 
-def _slices(batches, text: int):
-    """Slices of about 1 MB of text; a longer text is alone."""
-    yield from ta.pieces(batches, text, 1_000_000)
-
-
 def described(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """doc_id, key_hi, key_lo, n_words and the distinct anchors of each text."""
 
     def run(batches):
-        for b in _slices(batches, 1):
+        for b in ta.pieces(batches, 1):
             t = Texts(b.column(1))
             text, _, _, anchor = t.segments(window)
             rows = np.unique(np.stack([text, anchor], 1), axis=0) if len(text) else np.zeros((0, 2), dtype=np.int64)
@@ -107,7 +102,7 @@ def repeated_segments(docs: DataFrame, wanted: DataFrame, window: int = WINDOW)
     names = ["seg_hi", "seg_lo", "anchor", "doc_id", "key_lo", "first", "n_windows", "words"]
 
     def run(batches):
-        for b in _slices(batches, 1):
+        for b in ta.pieces(batches, 1):
             t = Texts(b.column(1))
             text, first, n, anchor = t.segments(window)
             same = (b.column(2).to_numpy() == t.key_hi) & (b.column(3).to_numpy() == t.key_lo)
@@ -137,7 +132,7 @@ def single_windows(segments: DataFrame, window: int = WINDOW) -> DataFrame:
     names = ["win_hi", "win_lo", "seg_hi", "seg_lo", "k", "doc_id", "words"]
 
     def run(batches):
-        for b in _slices(batches, 3):
+        for b in ta.pieces(batches, 3):
             t = Texts(b.column(3).cast(pa.large_binary()).cast(pa.large_string()))
             n = t.count - window + 1
             of = np.repeat(np.arange(b.num_rows), n)
@@ -179,6 +174,7 @@ def _search(shards: DataFrame, window: int) -> DataFrame:
     def run(table: pa.Table) -> pa.Table:
         texts = table.column("words").combine_chunks().cast(pa.large_binary()).cast(pa.large_string())
         got = smallest_starts(texts, table.column("doc_id").to_numpy(), window)
+        ta.give_back()
         offsets = np.concatenate([[0], np.cumsum([len(g) for g in got])]).astype(np.int32)
         lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([*got, np.zeros(0, dtype=np.int64)])))
         return pa.table({"hi": table.column("hi"), "lo": table.column("lo"), "starts": lists})
@@ -245,7 +241,7 @@ def _joined(docs: DataFrame, window: int, shard_words: int, columns: list[str],
     text, n = columns.index("text"), len(columns)
 
     def run(batches):
-        for b in _slices(batches, text):
+        for b in ta.pieces(batches, text):
             t = Texts(b.column(text))
             hi, lo = b.column(n).to_pylist(), b.column(n + 1).to_pylist()
             mine = [h is None or (h == a and x == c) for h, x, a, c in zip(hi, lo, t.key_hi.tolist(), t.key_lo.tolist(), strict=True)]

@@ -5,6 +5,9 @@ All arithmetic is modulo 2**64. A batch is handled at once; nothing here loops o
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute  # noqa: F401
@@ -103,8 +106,18 @@ def owners(first: np.ndarray) -> np.ndarray:
     return np.repeat(np.arange(len(first) - 1), np.diff(first))
 
 
-def pieces(batches, text: int, max_bytes: int = 2_000_000):
-    """Slices of record batches whose text column (by position) holds about ``max_bytes`` at most; a longer text comes alone."""
+def give_back() -> None:
+    """Hand memory that a task no longer uses back to the system; Python workers live on between tasks."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def pieces(batches, text: int, max_bytes: int = 256_000):
+    """Slices of record batches whose text column (by position) holds about ``max_bytes`` at most; a longer text comes alone.
+
+    When they end, memory is given back.
+    """
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -115,3 +128,4 @@ def pieces(batches, text: int, max_bytes: int = 2_000_000):
             to = max(at + 1, int(np.searchsorted(size, base + max_bytes, side="right")))
             yield batch.slice(at, to - at)
             at = to
+    give_back()
