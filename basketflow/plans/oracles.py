@@ -48,7 +48,7 @@ def audited(rows: str, theta: Number, max_k: int, boundary: str = "gt", false_ne
     """The audit that a miner with its guarantee gives: exact n_true, nothing missed, below the floor or outside its bounds."""
     fn = "CAST(0 AS BIGINT) AS false_negatives, " if false_negatives else ""
     return f"""WITH {levels(rows, theta, max_k, boundary)},
-found AS ({union(max_k)}), lv AS (SELECT UNNEST(range(1, {max_k + 1})) AS level)
+found AS ({union(max_k)}), lv AS (SELECT CAST(UNNEST(range(1, {max_k + 1})) AS INTEGER) AS level)
 SELECT lv.level, COUNT(found.cnt) AS n_true, {fn}CAST(0 AS BIGINT) AS below_floor, CAST(0 AS BIGINT) AS outside_interval, TRUE AS c_within_bound FROM lv LEFT JOIN found USING (level) GROUP BY lv.level"""
 
 
