@@ -111,3 +111,18 @@ def test_planner(spark):
     assert (s.n, s.pairs, s.longest) == (50, 150, 3)
     assert planner.form(s, "0.001", "0.5") == "sequential" and planner.form(s, "0.5", "1") == "segments"
     assert planner.with_segments(tx, s, "0.5", "1").select("seg").distinct().count() >= 1
+
+
+def test_sessions_repeats_and_interval_join(spark, tmp_path):
+    rows = [(1, 1, "2024-01-01 00:00:01", "signup"), (1, 1, "2024-01-01 00:00:01", "signup"), (2, 1, "2024-01-01 00:02:00", "purchase"), (3, 2, "2024-01-01 00:00:05", "signup"), (4, 2, "2024-01-01 02:00:00", "purchase"), (5, 9, "2024-01-02 00:00:00", "view")]
+    events = spark.createDataFrame(rows, "event_id long, user_id long, ts string, event_type string").withColumn("ts", F.to_timestamp("ts"))
+    events.coalesce(1).write.parquet(str(tmp_path / "in"))
+
+    def run(name, make):
+        stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
+        make(stream).writeStream.format("memory").queryName(name).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+        return spark.table(name).collect()
+
+    assert sorted(r["items"] for r in run("sessions", lambda s: driver.session_baskets(s, "user_id", "event_type", "10 minutes", "1 minute"))) == [["purchase"], ["purchase", "signup"], ["signup"]]
+    assert len(run("once", lambda s: driver.without_repeats(s, "event_id", "1 minute"))) == 5
+    assert {r["event_id"] for r in run("joined", lambda s: driver.purchases_after_signup(s, "10 MINUTES", "1 minute"))} == {2}
