@@ -28,6 +28,7 @@ DOMAIN_WEIGHTS = {"domain0": 4, "domain1": 3, "domain2": 2, "domain3": 1}
 LANG_WEIGHTS = {"en": 3, "de": 2, "fr": 2, "es": 1}
 SOURCE_WEIGHTS: dict[str, int] = {}
 MAX_EPOCHS, SEED, OF_ALL = 4, 17, 1.0
+MOST_BROADCAST, SALTS = 100_000, 64
 LEVELS = ("domain", "lang_node", "source_node")
 
 
@@ -70,6 +71,15 @@ def budgets(leaves: DataFrame, total: Column, max_epochs: int, domain_weights: d
     return level
 
 
+def _with_plan(rows: DataFrame, plan: DataFrame) -> DataFrame:
+    """Rows beside their leaf's plan. The plan has a row for each leaf of the tree: counted, and broadcast up to
+    ``MOST_BROADCAST`` rows; beyond that both sides are salted, so that a leaf with much of the table is no single task."""
+    if plan.count() <= MOST_BROADCAST:
+        return rows.join(F.broadcast(plan), list(LEVELS))
+    salted = plan.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int")).join(salted, [*LEVELS, "salt"]).drop("salt")
+
+
 def mix(docs: DataFrame, of_all: float = OF_ALL, max_epochs: int = MAX_EPOCHS, seed: int = SEED, domain_weights: dict = DOMAIN_WEIGHTS, lang_weights: dict = LANG_WEIGHTS, source_weights: dict = SOURCE_WEIGHTS, domain: Column | None = None, keep: tuple[str, ...] = ()) -> DataFrame:
     """The chosen (document, epoch) rows: doc_id, domain, lang_node, source_node, epoch, n_tokens, and ``keep``.
 
@@ -88,8 +98,7 @@ def mix(docs: DataFrame, of_all: float = OF_ALL, max_epochs: int = MAX_EPOCHS, s
     plan = budgets(leaves.drop("n"), total, max_epochs, domain_weights, lang_weights, source_weights)
     plan = cut(plan.select(*LEVELS, F.when(F.col("tokens") > 0, F.floor(F.col("budget") / F.col("tokens"))).otherwise(F.lit(1)).cast("long").alias("full"), F.when(F.col("tokens") > 0, F.col("budget") % F.col("tokens")).otherwise(F.lit(0)).alias("rest")))
     digits = 2 if (leaves.agg(F.max("n")).first()[0] or 0) < 20_000_000 else 4
-    # One row per leaf of the tree: broadcast where Spark's own threshold allows, else shuffled.
-    drawn = rows.join(plan, list(LEVELS)).withColumn("at", F.md5(F.concat_ws("|", F.lit(seed), "full", "doc_id").cast("binary"))).withColumn("bucket", F.substring("at", 1, digits))
+    drawn = _with_plan(rows, plan).withColumn("at", F.md5(F.concat_ws("|", F.lit(seed), "full", "doc_id").cast("binary"))).withColumn("bucket", F.substring("at", 1, digits))
     sums = drawn.groupBy(*LEVELS, "bucket").agg(F.sum("n_tokens").alias("w"))
     before = Window.partitionBy(*LEVELS).orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     offsets = sums.select(*LEVELS, "bucket", F.coalesce(F.sum("w").over(before), F.lit(0)).alias("offset"))

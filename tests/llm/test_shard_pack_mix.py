@@ -173,3 +173,10 @@ def test_mix_odd_rows(spark):
     everything = mixing.mix(odd(spark), of_all=100.0, max_epochs=2).collect()
     assert Counter(r["doc_id"] for r in everything if r["n_tokens"])[3] == 4
     assert mixing.mixed_documents(odd(spark)).columns == ["doc_id", "text", "lang", "source", "n_chars"]
+
+
+def test_mix_with_a_plan_too_large_to_broadcast(spark, monkeypatch):
+    docs = many(spark)
+    want = Counter(map(tuple, mixing.mix(docs).collect()))
+    monkeypatch.setattr(mixing, "MOST_BROADCAST", 0)
+    assert Counter(map(tuple, mixing.mix(docs).collect())) == want
