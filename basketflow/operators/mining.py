@@ -18,6 +18,7 @@ from basketflow.functions.thresholds import Limits, Number, fraction
 from basketflow.operators import exact
 from basketflow.operators.elimination import EliminationMiner
 from basketflow.session import cut
+from basketflow.sources import baskets
 
 
 @dataclass
@@ -119,6 +120,19 @@ def cutoffs(segment_pairs: DataFrame, segments: DataFrame, limits: Limits, reduc
     return segments.select("seg").join(reached.groupBy("seg").agg(F.max("cnt").alias("c_g")), "seg", "left").select("seg", F.coalesce("c_g", F.lit(0)).cast("long").alias("c_g"))
 
 
+#: Pairs of a transaction, on average, from which text items are counted by number.
+ENCODE_FROM = 50
+
+
+def _is_text(tx: DataFrame) -> bool:
+    return tx.schema["items"].dataType.elementType.simpleString() == "string"
+
+
+def _worth_encoding(sizes: DataFrame) -> bool:
+    row = sizes.agg(F.sum("x").alias("x"), F.sum("n").alias("n")).first()
+    return bool(row["n"]) and row["x"] >= ENCODE_FROM * row["n"]
+
+
 def segments(tx: DataFrame, theta: Number, eps_rel: Number, reduction: str = "minimal", keep: str = "subtract", max_k: int | None = None, boundary: str = "gt") -> tuple[Summary, DataFrame]:
     """Segment elimination: DataFrame operations only, no order inside or between segments. ``tx`` has ``seg``.
 
@@ -129,9 +143,12 @@ def segments(tx: DataFrame, theta: Number, eps_rel: Number, reduction: str = "mi
     if keep not in ("subtract", "full"):
         raise ValueError("keep is 'subtract' or 'full'")
     limits = Limits.of(theta, eps_rel, boundary)
-    sizes = tx.groupBy("seg").agg(F.count(F.lit(1)).alias("n"), F.sum(it.pair_count(F.col("items"))).alias("x"))
+    sizes = cut(tx.groupBy("seg").agg(F.count(F.lit(1)).alias("n"), F.sum(it.pair_count(F.col("items"))).alias("x")))
+    dictionary = None
+    if _is_text(tx) and _worth_encoding(sizes):
+        tx, dictionary = baskets.encoded(tx)
+        tx = cut(tx)
     pairs = cut(it.counts(tx, 2, ["seg"]))
-    sizes = cut(sizes)
     plan = cut(sizes.join(cutoffs(pairs, sizes, limits, reduction), "seg"))
     reduced = F.col("cnt") - F.col("c_g") if keep == "subtract" else F.col("cnt")
 
@@ -149,6 +166,8 @@ def segments(tx: DataFrame, theta: Number, eps_rel: Number, reduction: str = "mi
         found = found.unionByName(level)
         k += 1
     sets = found.groupBy("itemset").agg(F.sum("cnt").alias("cnt")).unionByName(it.counts(tx, 1))
+    if dictionary is not None:
+        sets = baskets.decoded(sets, dictionary)
     meta = plan.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("c_g"), F.lit(0)).alias("c"), F.coalesce(F.sum("x"), F.lit(0)).alias("x"), F.sum(F.lit(limits.per_elimination) * F.col("c_g")).alias("n_removed"))
     return Summary(exact.with_level(sets), meta, limits), plan
 

@@ -55,8 +55,9 @@ def top_k(weights: DataFrame, k: int) -> DataFrame:
 
 
 class TopKCoordinator:
-    """Keeps a top-k over sites: each site has an adjustment for each item, and while every site's adjusted values put the
-    top-k items first, nothing is sent. A violated site starts a resolution that gathers values and deals out the slack."""
+    """Keeps a top-k over sites: each site has an adjustment for each item, summing to 0 over the sites, and while every site's
+    adjusted values put the top-k items first, nothing is sent. Sites name the items that break this; a resolution gathers
+    only those and the top-k, and deals out their slack anew, until no site is broken."""
 
     def __init__(self, k: int):
         self.k = k
@@ -65,37 +66,36 @@ class TopKCoordinator:
         self.top: list[str] = []
         self.sent = self.resolutions = 0
 
-    def _broken(self) -> bool:
-        held = set(self.top)
-        names = {x for v in self.values.values() for x in v}
-        for s in self.values:
-            own = {x: self.values[s][x] + self.adjust[s][x] for x in names}
-            low = min((own[x] for x in held), default=0.0)
-            if any(v > low for x, v in own.items() if x not in held):
-                return True
-        return False
+    def _breaking(self) -> set[str]:
+        """The items that some site sees above one of the top-k; a site sends the name of each."""
+        held, out = set(self.top), set()
+        for s, values in self.values.items():
+            own = self.adjust[s]
+            low = min(values[x] + own[x] for x in held)
+            over = {x for x in values if x not in held and values[x] + own[x] > low}
+            self.sent += len(over)
+            out |= over
+        return out
 
     def epoch(self, cells: list[tuple[str, str, float]]) -> None:
         for site, item, w in cells:
             self.values[site][item] += w
-        if not self.top or self._broken():
-            self._resolve()
-
-    def _resolve(self) -> None:
+        if not self.top:
+            self._resolve({x for v in self.values.values() for x in v})
+        gathered: set[str] = set()
+        while new := self._breaking() - gathered:
+            gathered |= new
+            self._resolve(gathered | set(self.top))
+
+    def _resolve(self, among: set[str]) -> None:
+        """Gather the items' values, pick the top-k among them and make each one's adjusted value the same at every site."""
         self.resolutions += 1
-        sites = list(self.values)
-        total: dict[str, float] = defaultdict(float)
-        for s in sites:
-            for x, v in self.values[s].items():
-                total[x] += v
-                self.sent += 1
-        order = sorted(total, key=lambda x: (-total[x], x))
-        self.top = order[: self.k]
-        for x in total:
-            # An item's adjusted value is the same at every site, so a site's slack is its part of the distance to the border.
-            for s in sites:
-                self.adjust[s][x] = total[x] / len(sites) - self.values[s][x]
-                self.sent += 1
+        total = {x: sum(v[x] for v in self.values.values()) for x in among}
+        self.top = sorted(total, key=lambda x: (-total[x], x))[: self.k]
+        for v in self.values:
+            for x in among:
+                self.adjust[v][x] = total[x] / len(self.values) - self.values[v][x]
+        self.sent += 2 * len(among) * len(self.values)
 
 
 def monitor_top_k(cells: DataFrame, k: int) -> tuple[list[tuple[str, float]], DataFrame]:

@@ -46,11 +46,13 @@ def between_lengths(tx: DataFrame, low: int, high: int) -> DataFrame:
 
 
 def encoded(tx: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(transactions with INT items, dictionary item_id, item). Ids are gapless; no task holds the whole dictionary."""
+    """(transactions with INT items, dictionary item_id, item). Ids are gapless; no task holds the whole dictionary. A
+    transaction is named by all its columns but ``items``."""
     words = cut(tx.select(F.explode("items").alias("item")).distinct())
     dictionary = cut(numbered(words, [], ["item"], "item_id").select(F.col("item_id").cast("int").alias("item_id"), "item"))
-    rows = tx.select("tid", "seq", F.explode_outer("items").alias("item")).join(dictionary, "item", "left")
-    return rows.groupBy("tid", "seq").agg(F.array_sort(F.collect_list("item_id")).alias("items")), dictionary
+    others = [c for c in tx.columns if c != "items"]
+    rows = tx.select(*others, F.explode_outer("items").alias("item")).join(dictionary, "item", "left")
+    return rows.groupBy(*others).agg(F.array_sort(F.collect_list("item_id")).alias("items")), dictionary
 
 
 def decoded(itemsets: DataFrame, dictionary: DataFrame) -> DataFrame:
