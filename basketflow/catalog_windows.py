@@ -69,7 +69,7 @@ def sliding_time(spark, sf_dir):
 SELECT win_end, level, itemset, cnt FROM fr WHERE NOT EXISTS (SELECT 1 FROM fr q WHERE q.win_end = fr.win_end AND q.level = fr.level + 1 AND q.cnt = fr.cnt AND list_has_all(string_split(q.itemset, '|'), string_split(fr.itemset, '|')))""")
 def sliding_closed(spark, sf_dir):
     tx = cut(stream(spark, sf_dir))
-    found = closed_monitor.monitor(tx, 1000, 500, "0.05", 5, min(4, tx.count() // 500) or 1)
+    found = closed_monitor.monitor(tx, 1000, 500, "0.05", 5, max(1, min(4, -(-tx.count() // 500))))
     return told(found, "win_end")
 
 

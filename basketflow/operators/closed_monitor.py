@@ -32,12 +32,13 @@ def monitor(tx: DataFrame, width: int, slide: int, theta: Number, max_k: int, sl
     ``max_k`` is the longest transaction: closedness needs all supersets. The window has to fit the state, as the method says.
     """
     tx = cut(tx)
+    total = tx.count()
     state, closed_now, out = None, None, None
     for end in range(slide, slides * slide + 1, slide):
         arrivals = tx.where(F.col(place).between(end - slide + 1, end))
         gone = tx.where(F.col(place).between(end - slide - width + 1, end - width)) if end > width else None
         state, touched = slide_once(state, arrivals, gone, max_k)
-        least = min_count(support_level(theta), min(end, width), "gt")
+        least = min_count(support_level(theta), min(end, total) - max(0, end - width), "gt")
         frequent = state.where(F.col("cnt") >= least)
         # Sets whose closedness may have changed: the touched ones and those just below them.
         around = cut(touched.select("itemset").union(touched.where(F.size("itemset") > 1).select(F.explode(without_each(F.col("itemset"))).alias("itemset"))).distinct())
