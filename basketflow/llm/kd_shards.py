@@ -21,7 +21,7 @@ from basketflow.llm.common import documents, numbered, utf8_size
 from basketflow.session import cut
 
 #: Part of a shard's bytes up to which a group of equal texts stays whole.
-WHOLE = 1 / 16
+WHOLE = 1 / 8
 BITS = (18, 17, 17)
 DIMS = ("length", "source_at", "lang_at", "doc_at")
 
