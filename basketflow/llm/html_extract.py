@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 
 from basketflow.llm import html_pages
 from basketflow.llm import text_arrays as ta
+from basketflow.llm.common import bounded_batches
 
 # Elements by what they do in a page.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -46,6 +47,7 @@ _KIND, _SIGN = {t: i for i, t in enumerate(KINDS)}, {t: i for i, t in enumerate(
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|</([a-zA-Z][^\s/>]*)[^>]*(?:>|\Z)|<([a-zA-Z][^\s/>]*)([^>\"']*(?:(?:\"[^\"]*\"|'[^']*')[^>\"']*)*)(?:>|\Z)", re.S)
 _NAMED = re.compile(r"(?:^|\s)(?:class|id|role)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"']+)", re.I)
 _MARK = re.compile(r"data-main=\"?([01])")
+_RAW_END = {t: re.compile(rf"</{t}[^>]*(?:>|\Z)", re.I | re.A) for t in RAW}
 _PARTS = re.compile(r"[a-z]+")
 _NUMBERS = 8
 DIMS = len(KINDS) + 1 + 2 * len(SIGNS) + _NUMBERS
@@ -74,7 +76,6 @@ class Page:
 
     def _read(self, markup: str) -> None:
         stack, open_, hidden, at, end = [0], {}, 0, 0, len(markup)
-        lower = None
         stream, tags = self.stream, self.tag
 
         def pop() -> None:
@@ -113,14 +114,8 @@ class Page:
                 if tag in VOID:
                     continue
                 if tag in RAW:
-                    if lower is None:
-                        lower = markup.lower()
-                    close = lower.find(f"</{tag}", at)
-                    if close < 0:
-                        at = end
-                    else:
-                        gt = markup.find(">", close)
-                        at = end if gt < 0 else gt + 1
+                    close = _RAW_END[tag].search(markup, at)
+                    at = close.end() if close else end
                     continue
                 if tag in ("html", "body") and open_.get(tag):
                     continue
@@ -286,4 +281,4 @@ def extract(pages: DataFrame, model: TreeModel | None = None) -> DataFrame:
             texts = main_texts(b.column(2).to_pylist(), model)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
 
-    return pages.selectExpr("CAST(page_id AS BIGINT) AS page_id", "url", "html").mapInArrow(run, "page_id long, url string, text string, n_chars long")
+    return bounded_batches(pages.selectExpr("CAST(page_id AS BIGINT) AS page_id", "url", "html")).mapInArrow(run, "page_id long, url string, text string, n_chars long")

@@ -49,6 +49,7 @@ def test_held_out_pages():
         ("<nav><ul><li><a>x</a></ul></nav><article><h1>T</h1>one <b>two</b> <script>if (a</p>b) {}</script>three</article><footer>f</footer>", "T\none two three"),
         ('<article><p>x</p><div class="ad">buy</div><p>y</article><div class="comments"><p>c</div>', "x\ny"),
         ("<article>" + "<p>" + "w " * 100_000 + "</article>", " ".join(["w"] * 100_000)),
+        ("<article>\u0130\u0130<style>\u0130 b{}</STYLE >x<script>y", "\u0130\u0130x"),
         ("<article>" + "<b>" * 3000 + "deep", "deep"),
     ],
 )
