@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from basketflow.llm import text_arrays as ta
-from basketflow.llm.common import documents, numbered
+from basketflow.llm.common import bounded_batches, documents, numbered
 from basketflow.session import cut
 
 CAPACITY, END_ID = 1024, 2
@@ -90,7 +90,7 @@ def tokenized(docs: DataFrame, ranks: str | None = None, vocabulary: str | None
             yield pa.RecordBatch.from_arrays([pa.array(v, f.type) for v, f in zip(out, schema, strict=True)], schema=schema)
 
     ddl = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids binary" * keep_ids
-    return documents(docs).select("doc_id", "text").mapInArrow(run, ddl)
+    return bounded_batches(documents(docs).select("doc_id", "text")).mapInArrow(run, ddl)
 
 
 class CapacityTree:

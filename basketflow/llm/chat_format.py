@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from basketflow.llm.common import bounded_batches
+
 TURN, SAYS, END = "<|turn|>", "<|says|>", "<|end|>"
 _PLAIN, _ESCAPED = re.compile(r"<(\\*)\|"), re.compile(r"<\\(\\*)\|")
 _OPEN, _MIDDLE, _CLOSE = re.escape(TURN), re.escape(SAYS), re.escape(END)
@@ -121,7 +123,7 @@ def format_conversations(rows: DataFrame) -> DataFrame:
                 out.append({"conv_id": row["conv_id"], "turn": row["turn"], "formatted": text, "loss_start": span[0], "loss_end": span[1], "expanded_tokens": seen.expanded_tokens, "attachments": seen.attachments})
             yield pa.RecordBatch.from_pylist(out, schema=_SCHEMA)
 
-    return dealt.mapInArrow(run, FORMATTED)
+    return bounded_batches(dealt).mapInArrow(run, FORMATTED)
 
 
 _SCHEMA = pa.schema([("conv_id", pa.int64()), ("turn", pa.int64()), ("formatted", pa.string()), ("loss_start", pa.int64()), ("loss_end", pa.int64()), ("expanded_tokens", pa.int64()), ("attachments", pa.list_(pa.struct([("number", pa.int64()), ("type", pa.string()), ("ref", pa.string()), ("tokens", pa.int64())])))])

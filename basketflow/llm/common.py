@@ -16,6 +16,22 @@ DOC_TYPES = {"doc_id": T.LongType(), "text": T.StringType(), "lang": T.StringTyp
 WORD = r"[^\x20\x09-\x0D]+"
 
 
+#: Bytes of a batch that crosses from Spark to Python.
+BATCH_BYTES = 8 << 20
+
+
+def bounded_batches(df: DataFrame) -> DataFrame:
+    """``df``; from now on its session sends Python at most ``BATCH_BYTES`` at once, so that rows of long texts don't add up.
+
+    The setting can change at any time and bounds memory only; a smaller one stays.
+    """
+    key, conf = "spark.sql.execution.arrow.maxBytesPerBatch", df.sparkSession.conf
+    now = conf.get(key, None)
+    if now is None or not now.rstrip("b").isdigit() or not 0 < int(now.rstrip("b")) <= BATCH_BYTES:
+        conf.set(key, str(BATCH_BYTES))
+    return df
+
+
 def documents(df: DataFrame) -> DataFrame:
     """The five columns of ``documents`` with their types; a missing column is null, extra columns go."""
     have = set(df.columns)

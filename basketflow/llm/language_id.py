@@ -19,6 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from basketflow.llm import text_arrays as ta
+from basketflow.llm.common import bounded_batches
 
 DIMS = 4096
 ORDERS = (1, 2, 3, 4)
@@ -177,7 +178,7 @@ def train(docs: DataFrame, per_lang: int = SAMPLE_PER_LANG) -> LanguageModel:
             at = np.flatnonzero(has)
             yield pa.RecordBatch.from_arrays([b.column(1).take(pa.array(at)).cast(pa.string()), pa.array([x[i].astype(np.float16).tobytes() for i in at], pa.binary())], ["lang", "x"])
 
-    got = chosen.select("text", "lang").mapInArrow(make, "lang string, x binary").collect()
+    got = bounded_batches(chosen.select("text", "lang")).mapInArrow(make, "lang string, x binary").collect()
     if not got:
         return LanguageModel(PairwiseSVM([]), {})
     got.sort(key=lambda r: (r["lang"], bytes(r["x"])))
@@ -199,4 +200,4 @@ def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
             lang[at], score[at] = model.predict(x[at])
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(lang, pa.string()), pa.array(score)], [*b.schema.names, "lang_pred", "score"])
 
-    return docs.select(*[f"`{c}`" for c in keep]).mapInArrow(run, schema)
+    return bounded_batches(docs.select(*[f"`{c}`" for c in keep])).mapInArrow(run, schema)

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from basketflow.llm import blocks
 from basketflow.llm import text_arrays as ta
-from basketflow.llm.common import DOC_COLUMNS, components, documents
+from basketflow.llm.common import DOC_COLUMNS, bounded_batches, components, documents
 from basketflow.session import cut
 
 GRAM, THRESHOLD, RECALL = 5, 0.8, 0.9999
@@ -107,7 +107,7 @@ def signed(docs: DataFrame, bands: int, rows: int) -> DataFrame:
             hi, lo = g.keys()
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(hi), pa.array(lo), pa.array(g.size.astype(np.int64)), _lists(g.bands(bands, rows))], ["doc_id", "key_hi", "key_lo", "n_grams", "bands"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, key_hi long, key_lo long, n_grams long, bands array<long>")
+    return bounded_batches(docs.select("doc_id", "text")).mapInArrow(run, "doc_id long, key_hi long, key_lo long, n_grams long, bands array<long>")
 
 
 def gram_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
@@ -124,7 +124,7 @@ def gram_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
             packed = pa.array([g.value[a:z].tobytes() for a, z in zip(g.at[:-1], g.at[1:], strict=True)], pa.binary())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), *[b.column(c) for c in more], packed], ["doc_id", *more, "grams"]).filter(mine)
 
-    return rows.mapInArrow(run, ", ".join(["doc_id long", *[f"{c} {kinds[c]}" for c in more], "grams binary"]))
+    return bounded_batches(rows).mapInArrow(run, ", ".join(["doc_id long", *[f"{c} {kinds[c]}" for c in more], "grams binary"]))
 
 
 def linked(sets: list[np.ndarray], pairs_a: np.ndarray, pairs_b: np.ndarray, threshold: float) -> np.ndarray:

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from basketflow.llm import text_arrays as ta
-from basketflow.llm.common import DOC_COLUMNS, documents
+from basketflow.llm.common import DOC_COLUMNS, bounded_batches, documents
 from basketflow.llm.fm_index import FMIndex
 from basketflow.session import cut
 
@@ -93,7 +93,7 @@ def described(docs: DataFrame, window: int = WINDOW) -> DataFrame:
             lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(rows[:, 1]))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(t.key_hi), pa.array(t.key_lo), pa.array(t.count.astype(np.int64)), lists], ["doc_id", "key_hi", "key_lo", "n_words", "anchors"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, key_hi long, key_lo long, n_words long, anchors array<long>")
+    return bounded_batches(docs.select("doc_id", "text")).mapInArrow(run, "doc_id long, key_hi long, key_lo long, n_words long, anchors array<long>")
 
 
 def repeated_segments(docs: DataFrame, wanted: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -124,7 +124,7 @@ def repeated_segments(docs: DataFrame, wanted: DataFrame, window: int = WINDOW)
             words = [raw[a:z] for a, z in zip(t.starts[first], t.ends[last - 1], strict=True)] if len(first) else []
             yield pa.RecordBatch.from_arrays([pa.array(hi), pa.array(lo), pa.array(anchor), b.column(0).take(pa.array(text)), pa.array(t.key_lo[text]), pa.array(first - t.first[text]), pa.array(n), pa.array(words, pa.binary())], names)
 
-    return rows.mapInArrow(run, "seg_hi long, seg_lo long, anchor long, doc_id long, key_lo long, first long, n_windows long, words binary")
+    return bounded_batches(rows).mapInArrow(run, "seg_hi long, seg_lo long, anchor long, doc_id long, key_lo long, first long, n_windows long, words binary")
 
 
 def single_windows(segments: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -250,7 +250,7 @@ def _joined(docs: DataFrame, window: int, shard_words: int, columns: list[str],
             got = [kept_words(x, bool(c), s, window) for x, c, s in zip(b.column(text).to_pylist(), b.column(n + 2).to_pylist(), spans, strict=True)]
             yield make(b, got)
 
-    return both.mapInArrow(run, schema)
+    return bounded_batches(both).mapInArrow(run, schema)
 
 
 def removed(docs: DataFrame, window: int = WINDOW, shard_words: int = SHARD_WORDS) -> DataFrame:
