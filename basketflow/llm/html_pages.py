@@ -11,12 +11,14 @@ import numpy as np
 _SYLLABLES = "an be co de el fi gor hu in ka lo mer nu ost pra qui ra sen tor ul ver wa xi yo zu".split()
 
 
+_MARKS = ("", "", "", "", ",", ".", "!!", "***")
+
+
 def _words(rng: np.random.Generator, n: int) -> str:
-    out = []
-    for _ in range(n):
-        w = "".join(rng.choice(_SYLLABLES, int(rng.integers(1, 4))))
-        out.append(w + str(rng.choice(["", "", "", "", ",", ".", "!!", "***"])))
-    return " ".join(out).capitalize() + str(rng.choice([".", "", "?"]))
+    sizes, marks = rng.integers(1, 4, n), rng.integers(0, len(_MARKS), n)
+    syllables = iter(rng.integers(0, len(_SYLLABLES), int(sizes.sum())).tolist())
+    out = ["".join(_SYLLABLES[next(syllables)] for _ in range(k)) + _MARKS[m] for k, m in zip(sizes.tolist(), marks.tolist(), strict=True)]
+    return " ".join(out).capitalize() + ("", ".", "?")[int(rng.integers(3))]
 
 
 def _len(rng: np.random.Generator) -> int:
