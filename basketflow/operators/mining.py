@@ -121,7 +121,7 @@ def cutoffs(segment_pairs: DataFrame, segments: DataFrame, limits: Limits, reduc
 
 
 #: Pairs of a transaction, on average, from which text items are counted by number.
-ENCODE_FROM = 50
+ENCODE_FROM = 15
 
 
 def _is_text(tx: DataFrame) -> bool:
