@@ -11,8 +11,9 @@
    forest over the links, never the pairs of a group.
 
 Defined cases: texts without words (or null) link with nothing and are their own class; repeated rows are copies of each
-other, and a doc_id's rows with different texts are classes by their texts; an empty table gives no rows; columns beyond the
-five of ``documents`` are ignored. Sets are compared by 64-bit hashes, classes by two of them.
+other, and a doc_id's rows with different texts are classes by their texts; rows without a doc_id take part by their texts, come
+after every id where the smallest stands for a group, and give a null class_id where no row of the group has an id; an empty
+table gives no rows; columns beyond the five of ``documents`` are ignored. Sets are compared by 64-bit hashes, classes by two of them.
 """
 
 from __future__ import annotations
@@ -110,9 +111,25 @@ def signed(docs: DataFrame, bands: int, rows: int) -> DataFrame:
     return bounded_batches(docs.select("doc_id", "text")).mapInArrow(run, "doc_id long, key_hi long, key_lo long, n_grams long, bands array<long>")
 
 
+def with_keys(rows: DataFrame) -> DataFrame:
+    """``rows`` (doc_id, text and more) with key_hi, key_lo and n_grams of each text."""
+    schema = ", ".join([*[f"{f.name} {f.dataType.simpleString()}" for f in rows.schema], "key_hi long, key_lo long, n_grams long"])
+
+    def run(batches):
+        for b in ta.pieces(batches, 1):
+            g = Grams(b.column(1))
+            hi, lo = g.keys()
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(hi), pa.array(lo), pa.array(g.size.astype(np.int64))], [*b.schema.names, "key_hi", "key_lo", "n_grams"])
+
+    return bounded_batches(rows).mapInArrow(run, schema)
+
+
 def gram_sets(docs: DataFrame, members: DataFrame) -> DataFrame:
     """``members`` (doc_id, key_hi, key_lo and more) with the 5-gram set of each, once, as packed bytes."""
     rows = docs.select("doc_id", "text").join(members, "doc_id").select("doc_id", "text", *[c for c in members.columns if c != "doc_id"])
+    # Classes of which no row has an id are found by their texts: a join on nulls would meet every class with every text.
+    nameless = with_keys(docs.where("doc_id IS NULL").select("doc_id", "text")).drop("n_grams").dropDuplicates(["key_hi", "key_lo"])
+    rows = rows.unionByName(nameless.join(members.where("doc_id IS NULL").drop("doc_id"), ["key_hi", "key_lo"]))
     more = [c for c in members.columns if c not in ("doc_id", "key_hi", "key_lo")]
     kinds = {f.name: f.dataType.simpleString() for f in members.schema}
 
@@ -210,10 +227,8 @@ def verified(members: DataFrame, threshold: float) -> DataFrame:
     return members.groupBy("task").applyInArrow(run, "doc_id long, root long, links long, near long")
 
 
-def join(docs: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL, block_grams: int = BLOCK_GRAMS) -> DataFrame:
-    """One row for each row of ``docs``: doc_id, class_id (smallest id of the linked group), copy_of (smallest id with the
-    same set), n_links (other documents linked directly) and n_linked_texts (different texts among them)."""
-    d = documents(docs)
+def _grouped(d: DataFrame, threshold: float, recall: float, block_grams: int) -> tuple[DataFrame, DataFrame]:
+    """The keys of every row, and for each class its group and what ``join`` says of it."""
     bands, rows = bands_for(threshold, recall)
     every = cut(signed(d, bands, rows))
     full = every.where("n_grams > 0")
@@ -236,16 +251,42 @@ def join(docs: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL,
     joined = keyed.select("node", "key_hi", "key_lo", "doc_id", "copies").join(counts, "node", "left").join(groups, "node", "left")
     joined = cut(joined.withColumn("component", F.coalesce("component", "node")))
     least = joined.groupBy("component").agg(F.min("doc_id").alias("class_id"))
-    named = joined.join(least, "component").select("key_hi", "key_lo", F.col("doc_id").alias("copy_of"), "class_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("near", F.lit(0)).alias("n_linked_texts"))
+    named = joined.join(least, "component").select("component", "node", "key_hi", "key_lo", F.col("doc_id").alias("copy_of"), "class_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("near", F.lit(0)).alias("n_linked_texts"))
+    return every, named
+
+
+def join(docs: DataFrame, threshold: float = THRESHOLD, recall: float = RECALL, block_grams: int = BLOCK_GRAMS) -> DataFrame:
+    """One row for each row of ``docs``: doc_id, class_id (smallest id of the linked group), copy_of (smallest id with the
+    same set), n_links (other documents linked directly) and n_linked_texts (different texts among them)."""
+    every, named = _grouped(documents(docs), threshold, recall, block_grams)
     rest = every.where("n_grams = 0").select("doc_id", F.col("doc_id").alias("class_id"), F.col("doc_id").alias("copy_of"), F.lit(0).cast("long").alias("n_links"), F.lit(0).cast("long").alias("n_linked_texts"))
-    return full.select("doc_id", "key_hi", "key_lo").join(named, ["key_hi", "key_lo"]).select("doc_id", "class_id", "copy_of", "n_links", "n_linked_texts").unionByName(rest)
+    return every.where("n_grams > 0").select("doc_id", "key_hi", "key_lo").join(named, ["key_hi", "key_lo"]).select("doc_id", "class_id", "copy_of", "n_links", "n_linked_texts").unionByName(rest)
 
 
 def one_of_each(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """``documents`` without those that a smaller id of their group stands for; of repeated rows one stays."""
+    """``documents`` without those that a smaller id of their group stands for; of repeated rows one stays.
+
+    What stays is decided for each text: of a doc_id's different texts, those that stand for their group. A group without an
+    id keeps one row, and rows that have neither an id nor a word all stay.
+    """
     d = documents(docs)
-    result = cut(join(docs, threshold))
-    keep = cut(result.groupBy("doc_id").agg(F.min("class_id").alias("class_id"), F.count(F.lit(1)).alias("n")).where("doc_id = class_id OR doc_id IS NULL"))
-    kept = d.join(keep.select("doc_id", "n"), "doc_id", "left_semi")
-    again = keep.where("n > 1").limit(1).count() > 0
-    return (kept.dropDuplicates(["doc_id"]) if again else kept).select(*DOC_COLUMNS)
+    every, named = _grouped(d, threshold, RECALL, BLOCK_GRAMS)
+    # The class that stands for each group: that of the smallest id; of several with that id, the one of the smallest hash.
+    heads = cut(named.where(F.col("copy_of").eqNullSafe(F.col("class_id"))).groupBy("component").agg(F.min("node").alias("node"), F.first("class_id").alias("head_id")).select("node", "head_id"))
+    keys = ("key_hi", "key_lo")
+    ids = every.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n"), F.max("n_grams").alias("most"), *[f(k).alias(f"{name}_{k}") for k in keys for name, f in (("low", F.min), ("high", F.max))])
+    by_text = F.col("doc_id").isNull() | (F.col("low_key_hi") < F.col("high_key_hi")) | (F.col("low_key_lo") < F.col("high_key_lo"))
+    ids = cut(ids.select("doc_id", "n", "most", by_text.alias("by_text")))
+    one_text = ids.where("NOT by_text")
+    keep = cut(one_text.where("most > 0").join(heads.select(F.col("head_id").alias("doc_id")), "doc_id", "left_semi").unionByName(one_text.where("most = 0")))
+    kept = d.join(keep.select("doc_id"), "doc_id", "left_semi")
+    kept = (kept.dropDuplicates(["doc_id"]) if keep.where("n > 1").limit(1).count() else kept).select(*DOC_COLUMNS)
+    if not ids.where("by_text").limit(1).count():
+        return kept
+    several = d.join(ids.where("by_text").select("doc_id"), "doc_id", "left_semi").unionByName(d.where("doc_id IS NULL"))
+    told = with_keys(several.select(*DOC_COLUMNS)).withColumn("node", F.xxhash64(*keys))
+    # Copies of a text go before the join, so that a common one is not a task's whole input.
+    texts = told.where("n_grams > 0").dropDuplicates(["doc_id", "node"]).join(heads, "node").where(F.col("doc_id").eqNullSafe(F.col("head_id")))
+    blank = told.where("n_grams = 0")
+    blank = blank.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"]).unionByName(blank.where("doc_id IS NULL"))
+    return kept.unionByName(texts.select(*DOC_COLUMNS)).unionByName(blank.select(*DOC_COLUMNS))

@@ -77,3 +77,18 @@ def test_empty_and_repeated_rows(spark):
 def test_banding_reaches_the_recall():
     bands, rows = ngram_join.bands_for(0.8, 0.9999)
     assert 1 - (1 - 0.8**rows) ** bands >= 0.9999
+
+
+def test_rows_without_an_id_and_ids_with_several_texts(spark):
+    words = [[f"t{k}w{i}" for i in range(60)] for k in range(6)]
+    near = [" ".join([*w[:-1], "other"]) for w in words]
+    text = [" ".join(w) for w in words]
+    rows = [(None, text[0]), (None, text[0]), (None, near[0]), (None, text[1]), (5, near[1]), (None, text[2]), (None, ""), (None, None)]
+    rows += [(7, text[3]), (2, near[3]), (7, text[4]), (7, text[4]), (8, text[5]), (8, near[5]), (8, ""), (8, ""), (9, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = Counter((r["doc_id"], r["text"]) for r in ngram_join.one_of_each(docs).collect())
+    either = [Counter([(None, a), (8, b)]) for a in (text[0], near[0]) for b in (text[5], near[5])]
+    rest = Counter([(5, near[1]), (None, text[2]), (None, ""), (None, None), (2, near[3]), (7, text[4]), (8, ""), (9, None)])
+    assert got in [e + rest for e in either]
+    links = Counter((r["doc_id"], r["class_id"], r["n_links"]) for r in ngram_join.join(docs).collect() if r["doc_id"] is None)
+    assert links == Counter({(None, None, 2): 3, (None, 5, 1): 1, (None, None, 0): 3})
