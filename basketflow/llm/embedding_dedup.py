@@ -6,6 +6,10 @@ Each pass draws random hyperplanes; a vector's signs, one after another, are its
 forest over each stretch; the union over all passes gives the components. Inside each component all vectors are then compared
 with each other in blocks, so links of large groups are whole although each pass looks at bounded windows.
 
+A pair meets in a pass if its vectors share the signs that leave about ``window`` rows together, which takes more signs the
+more rows there are. The number of passes is therefore derived from the number of rows and a bounded sample of them, so that
+a pair at the threshold meets with probability ``RECALL`` on average over the sample.
+
 Defined cases: null, zero, non-finite vectors and those of another length link with nothing and are kept; equal vectors link;
 repeated rows of an id are one vector if they are equal and else count as vectors of their own that give one row each; an
 empty table gives no rows; other columns are ignored.
@@ -24,6 +28,8 @@ from basketflow.llm.common import components
 from basketflow.session import cut
 
 THRESHOLD, PASSES, WINDOW, BITS = 0.9, 24, 64, 48
+#: Expected part of the pairs at the threshold that meet; PASSES is the least number of passes.
+RECALL, SAMPLE, ASKED = 0.999, 10_000, 200
 BLOCK, ROWS_PER_PARTITION = 1024, 50_000
 
 
@@ -37,6 +43,30 @@ def codes(x: np.ndarray, normals: np.ndarray) -> np.ndarray:
     return np.stack([(x @ n.T > 0) @ powers for n in normals], 1)
 
 
+def passes_for(sample: np.ndarray, n: int, window: int, threshold: float, bits: int = BITS, recall: float = RECALL) -> int:
+    """Passes in which a pair at the threshold meets with probability ``recall``, among ``n`` rows like ``sample``.
+
+    Two vectors share a sign with a chance that falls with their angle. For some sample vectors, the least number of signs is
+    taken after which ``window`` other rows or fewer are expected to share all of them; rows linked to the vector don't
+    count, as they belong to its component. The pair has to share as many.
+    """
+    cos = np.clip(cosines(sample[:ASKED], sample), -1, 1)
+    share = 1 - np.arccos(cos) / np.pi
+    share[cos >= threshold] = 0
+    grid = np.arange(0, bits + 0.25, 0.25)
+    signs = np.full(len(share), float(bits))
+    for g in grid[::-1]:
+        signs[(share**g).sum(1) * (n / len(sample)) <= window] = g
+    meet = (1 - np.arccos(threshold) / np.pi) ** signs
+    low, high = 0, PASSES
+    while np.mean((1 - meet) ** high) > 1 - recall:
+        low, high = high, high * 2
+    while high - low > 1:
+        mid = (low + high) // 2
+        low, high = (mid, high) if np.mean((1 - meet) ** mid) > 1 - recall else (low, mid)
+    return max(PASSES, high)
+
+
 def cosines(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return (a @ b.T) / (np.sqrt((a * a).sum(1))[:, None] * np.sqrt((b * b).sum(1))[None, :])
 
@@ -144,7 +174,7 @@ def linked(members: DataFrame, kind: str, threshold: float, block: int = BLOCK)
     return tasks.select("task", "component", "i", "j", "own", "node", "copies", "v").groupBy("task").applyInArrow(run, "node long, links long").groupBy("node").agg(F.sum("links").alias("links"))
 
 
-def dedup(rows: DataFrame, threshold: float = THRESHOLD, passes: int = PASSES, window: int = WINDOW, bits: int = BITS, block: int = BLOCK) -> DataFrame:
+def dedup(rows: DataFrame, threshold: float = THRESHOLD, passes: int | None = None, window: int = WINDOW, bits: int = BITS, block: int = BLOCK, recall: float = RECALL) -> DataFrame:
     """One row per row of (vec_id, embedding): vec_id, n_links, component_id, kept."""
     named = rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.xxhash64("embedding").alias("node"))
     kind = vectors.component_type(named)
@@ -162,6 +192,10 @@ def dedup(rows: DataFrame, threshold: float = THRESHOLD, passes: int = PASSES, w
     if not n:
         return named.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
     dims = len(nodes.first()["v"]) // np.dtype(kind).itemsize
+    if passes is None:
+        some = nodes.where(F.pmod(F.xxhash64("node", F.lit("sample")), F.lit(1 << 30)) < min(1.0, SAMPLE / n) * (1 << 30)).select("v")
+        some = [bytes(r["v"]) for r in some.orderBy(F.xxhash64("v")).limit(SAMPLE).collect()] or [bytes(nodes.first()["v"])]
+        passes = passes_for(np.frombuffer(b"".join(some), dtype=kind).reshape(len(some), -1).astype(np.float64), n, window, threshold, bits, recall)
     parts = components(candidate_edges(nodes, kind, dims, threshold, passes, window, bits, n))
     members = cut(nodes.join(parts, "node"))
     counts = linked(members.select("component", "node", "copies", "v"), kind, threshold, block)

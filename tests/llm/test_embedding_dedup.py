@@ -69,3 +69,27 @@ def test_empty_repeated_and_doubles(spark):
     df = spark.createDataFrame([(1, [1.0, 0.0]), (1, [1.0, 0.0]), (2, [1.0, 0.1]), (3, [0.0, 1.0])], "vec_id long, embedding array<double>")
     assert sorted(map(tuple, ed.dedup(df).collect())) == [(1, 1, 1, True), (1, 1, 1, True), (2, 1, 1, False), (3, 0, 3, True)]
     assert ed.dedup(df.limit(0)).count() == 0
+
+
+def planted(n, pairs, dims, seed=2):
+    """Random vectors, of which the first ``pairs`` have one partner each at cosine 0.905."""
+    rng = np.random.default_rng(seed)
+    x = rng.standard_normal((n, dims))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    side = rng.standard_normal((pairs, dims))
+    side -= (side * x[:pairs]).sum(1)[:, None] * x[:pairs]
+    y = 0.905 * x[:pairs] + np.sqrt(1 - 0.905**2) * side / np.linalg.norm(side, axis=1)[:, None]
+    return [(i, v.tolist()) for i, v in enumerate(np.concatenate([x, y]))]
+
+
+def test_isolated_pairs_are_found_in_narrow_windows(spark):
+    df = spark.createDataFrame(planted(6000, 400, 64), "vec_id long, embedding array<double>")
+    links = {r["vec_id"]: r["n_links"] for r in ed.dedup(df, window=2).collect()}
+    assert sum(links[i] > 0 for i in range(400)) >= 398
+
+
+def test_passes_grow_with_the_rows():
+    x = np.random.default_rng(3).standard_normal((4000, 64))
+    found = [ed.passes_for(x, n, ed.WINDOW, 0.9) for n in (4000, 50_000, 300_000, 1_000_000)]
+    assert found == sorted(found) and found[0] == ed.PASSES and found[-1] >= 50
+    assert ed.passes_for(x + 1, 1_000_000, ed.WINDOW, 0.9) > found[-1]  # vectors in a cone share more signs
