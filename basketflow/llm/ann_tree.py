@@ -6,7 +6,8 @@
 2. A query walks the tree through a priority queue of nodes by their centroids' distance, nearest first, and so names leaves
    in the order in which it would visit them.
 3. How many leaves to visit is calibrated: a bounded set of queries is answered exactly by one pass over all rows, and visits
-   are widened until the neighbours found in the visited leaves reach ``RECALL`` of theirs.
+   are widened until the neighbours found in the visited leaves reach ``RECALL`` of theirs. A query whose leaves then hold few
+   rows goes on until they hold ``HOLD`` times ``k`` rows of other ids, or all leaves are visited.
 4. Queries meet the rows of their leaves in groups of bounded size (large leaves and large query sets are cut into chunks);
    each group returns its best ``k`` for each query by exact distances in double precision.
 
@@ -30,7 +31,7 @@ from basketflow.llm import vectors
 from basketflow.session import cut
 
 K, SAMPLE, BRANCHES, LEAF = 10, 20_000, 8, 64
-CALIBRATION, RECALL = 200, 0.96
+CALIBRATION, RECALL, HOLD = 200, 0.96, 8
 CHUNK, QUERY_CHUNK = 20_000, 5_000
 
 
@@ -81,13 +82,14 @@ class KMeansTree:
                 c = self.centroid[self.first[n] : self.first[n] + self.children[n]]
                 node[at] = self.first[n] + np.argmin(_squares(x[at], c), 1)
 
-    def visits(self, query: np.ndarray, most: int) -> list[int]:
-        """The first ``most`` leaves of a best-bin-first walk."""
-        queue, out = [(0.0, 0)], []
-        while queue and len(out) < most:
+    def visits(self, query: np.ndarray, most: int, rows: np.ndarray | None = None, least: int = 0) -> list[int]:
+        """The first ``most`` leaves of a best-bin-first walk, and more until they hold ``least`` of ``rows`` (by leaf)."""
+        queue, out, held = [(0.0, 0)], [], 0
+        while queue and (len(out) < most or held < least):
             _, n = heapq.heappop(queue)
             if self.leaf[n] >= 0:
                 out.append(int(self.leaf[n]))
+                held += 0 if rows is None else int(rows[self.leaf[n]])
                 continue
             a, k = int(self.first[n]), int(self.children[n])
             d = self.centroid[a : a + k] - query
@@ -187,15 +189,21 @@ def nearest(rows: DataFrame, is_query: Column, k: int = K, recall: float = RECAL
         return empty
     visits = calibrated_visits(indexed, tree, calibration, kind, k, recall)
 
+    held = np.zeros(tree.leaves, dtype=np.int64)
+    for r in indexed.groupBy("leaf").count().collect():  # a row for each leaf of the bounded tree
+        held[r["leaf"]] = r["count"]
+    # Rows of a query's own id are no candidates.
+    own = indexed.groupBy("vec_id").agg(F.count(F.lit(1)).alias("own"))
+
     def walk(batches):
         for b in batches:
             if b.num_rows:
-                lists = [tree.visits(v, visits) for v in vectors.unpacked(b.column(1), kind)]
+                lists = [tree.visits(v, visits, held, HOLD * k + own) for v, own in zip(vectors.unpacked(b.column(1), kind), b.column(2).to_pylist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(lists, pa.list_(pa.int32()))], ["vec_id", "v", "leaves"])
 
     query_chunks = max(1, -(-n_asked // query_chunk))
     sizes = indexed.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("int").alias("chunks"))  # a row for each leaf of the bounded tree
-    walks = asked.select("vec_id", "v").mapInArrow(walk, "vec_id long, v binary, leaves array<int>").select("vec_id", "v", F.explode("leaves").alias("leaf"), F.pmod(F.xxhash64("vec_id"), F.lit(query_chunks)).alias("qc"))
+    walks = asked.select("vec_id", "v").join(own, "vec_id").mapInArrow(walk, "vec_id long, v binary, leaves array<int>").select("vec_id", "v", F.explode("leaves").alias("leaf"), F.pmod(F.xxhash64("vec_id"), F.lit(query_chunks)).alias("qc"))
     left = walks.join(F.broadcast(sizes), "leaf").select("leaf", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "qc", "vec_id", "v")
     right = indexed.join(F.broadcast(sizes), "leaf").select("leaf", F.pmod(F.xxhash64("vec_id", F.lit("chunk")), F.col("chunks")).cast("int").alias("chunk"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(query_chunks - 1).cast("long"))).alias("qc"), "vec_id", "v")
     keys = ["leaf", "chunk", "qc"]

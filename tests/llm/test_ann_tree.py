@@ -55,3 +55,12 @@ def test_few_rows(spark):
     assert found(ann_tree.nearest(df, F.col("vec_id") == 0)) == {0: [(1.0, 1), (1.0, 2)]}
     assert ann_tree.nearest(df.limit(0), F.col("vec_id") == 0).count() == 0
     assert ann_tree.nearest(df.limit(1), F.col("vec_id") == 0).count() == 0
+
+
+def test_outliers_of_a_clustered_table_get_all_their_rows(spark):
+    rng = np.random.default_rng(4)
+    rows = [(i, v.tolist()) for g, v in enumerate(rng.standard_normal((60, 16))) for i in range(g * 40, g * 40 + 40)]
+    rows += [(5000 + i, (60 * rng.standard_normal(16)).tolist()) for i in range(12)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = found(ann_tree.nearest(df, (F.col("vec_id") % 2 == 0) | (F.col("vec_id") >= 5000), leaf=2))
+    assert len(got) == 1200 + 12 and all(len({j for _, j in v}) == 10 for v in got.values())
