@@ -103,7 +103,7 @@ def damped_exact(spark, sf_dir):
 @query("damped_lattice_audit", "SELECT CAST(0 AS BIGINT) AS missed_heavy, CAST(0 AS BIGINT) AS under_weight")
 def damped_lattice_audit(spark, sf_dir):
     """No set over theta is missed, and no estimate is under the exact weight."""
-    tx = cut(stream(spark, sf_dir).where("place <= 3000"))
+    tx = cut(stream(spark, sf_dir))
     now = tx.agg(F.max("place")).first()[0] or 1
     est = windows.damped_lattice(tx, 0.999, "0.05", 0.01, 3)
     true = windows.damped_exact(tx, 0.999, "0.05", 3, now)
@@ -398,3 +398,71 @@ def summary_memory(spark, sf_dir):
     return measures.summary_bytes(done.summary.itemsets).crossJoin(F.broadcast(peak))
 
 
+
+
+# --- the whole stream ---------------------------------------------------------------------------------------------------------
+# The SQL of sliding_closed, damped_exact, sliding_recomputed, change_between_windows and item_drift reads the first windows
+# of the stream. These read all of it; tests hold them against brute force.
+def _window_ends(tx: DataFrame, slide: int) -> list[int]:
+    """The ends of all slides, of which the last may be cut short by the stream's end."""
+    return list(range(slide, (tx.agg(F.max("place")).first()[0] or 1) + slide, slide))
+
+
+def closed_everywhere(tx: DataFrame, width: int, slide: int, theta: str) -> DataFrame:
+    return closed_monitor.monitor(tx, width, slide, theta, 5, len(_window_ends(tx, slide)))
+
+
+@query("sliding_closed_whole")
+def sliding_closed_whole(spark, sf_dir):
+    """Closed sets of every window of the stream."""
+    return told(closed_everywhere(cut(stream(spark, sf_dir)), 1000, 500, "0.05"), "win_end")
+
+
+@query("damped_exact_whole")
+def damped_exact_whole(spark, sf_dir):
+    """Damped weights at the end of the stream."""
+    tx = cut(stream(spark, sf_dir))
+    found = windows.damped_exact(tx, 0.999, "0.05", 5, tx.agg(F.max("place")).first()[0] or 1)
+    return found.select("level", canonical(F.col("itemset")).alias("itemset"), F.round("weight", 6).alias("weight"))
+
+
+@query("sliding_recomputed_whole")
+def sliding_recomputed_whole(spark, sf_dir):
+    """The miner run again on every window of the stream."""
+    tx = cut(stream(spark, sf_dir))
+    return told(windows.recomputed(tx, 1000, _window_ends(tx, 1000), lambda own: exact.levelwise(cut(own), "0.1", 5)), "win_end")
+
+
+def changes(tx: DataFrame, width: int, theta: str, max_k: int) -> DataFrame:
+    """(win_end, itemset, before, after, difference) of every window and the one before it; the last may be cut short."""
+    found = cut(windows.sliding(tx, width, width, theta, max_k))
+    sizes = tx.groupBy((F.ceil(F.col("place") / width) * width).cast("long").alias("win_end")).agg(F.count(F.lit(1)).alias("size"))
+    share = found.join(sizes, "win_end").select("win_end", "itemset", (F.col("cnt") / F.col("size")).alias("share"))
+    last = tx.agg((F.ceil(F.max("place") / width) * width).cast("long").alias("last"))
+    before = share.select((F.col("win_end") + width).alias("win_end"), "itemset", F.col("share").alias("before")).crossJoin(F.broadcast(last)).where("win_end <= last").drop("last")
+    both = before.join(share.where(F.col("win_end") > width).withColumnRenamed("share", "after"), ["win_end", "itemset"], "full_outer")
+    both = both.select("win_end", "itemset", *[F.coalesce(c, F.lit(0.0)).alias(c) for c in ("before", "after")])
+    return both.withColumn("difference", F.col("after") - F.col("before"))
+
+
+@query("change_all_windows")
+def change_all_windows(spark, sf_dir):
+    """Supports of the frequent sets of every window beside those of the window before."""
+    found = changes(cut(stream(spark, sf_dir)), 1000, "0.1", 5)
+    return found.select("win_end", canonical(F.col("itemset")).alias("itemset"), *[F.round(c, 6).alias(c) for c in ("before", "after", "difference")])
+
+
+def drifts(tx: DataFrame, width: int) -> DataFrame:
+    """(win_end, distance): the total variation distance of the items of every window and the one before it."""
+    rows = tx.select((F.ceil(F.col("place") / width) * width).cast("long").alias("win_end"), F.explode("items").alias("item"))
+    own = cut(rows.groupBy("win_end", "item").agg(F.count(F.lit(1)).alias("n")))
+    share = own.join(own.groupBy("win_end").agg(F.sum("n").alias("all")), "win_end").select("win_end", "item", (F.col("n") / F.col("all")).alias("q"))
+    ends = share.select("win_end").distinct()
+    before = share.select((F.col("win_end") + width).alias("win_end"), "item", F.col("q").alias("p")).join(ends, "win_end", "left_semi")
+    both = before.join(share.where(F.col("win_end") > width), ["win_end", "item"], "full_outer")
+    return both.groupBy("win_end").agg((F.sum(F.abs(F.coalesce("p", F.lit(0.0)) - F.coalesce("q", F.lit(0.0)))) / 2).alias("distance"))
+
+
+@query("item_drift_all")
+def item_drift_all(spark, sf_dir):
+    return drifts(cut(stream(spark, sf_dir)), 1000).select("win_end", F.round("distance", 6).alias("distance"))
