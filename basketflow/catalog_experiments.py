@@ -20,6 +20,12 @@ def growth_words_full(spark, sf_dir):
     return told(exact.growth(cut(w.words(spark, sf_dir, None)), "0.4", max_k=3))
 
 
+@query("growth_words_whole")
+def growth_words_whole(spark, sf_dir):
+    """Pattern growth on all words of all documents, sets of every size; without SQL, which stops at triples."""
+    return told(exact.growth(cut(w.words(spark, sf_dir, None)), "0.4"))
+
+
 @query("levelwise_attributes", oracles.frequent(oracles.keyed_rows(w.ATTRIBUTES_SQL, 5), "0.02", 3))
 def levelwise_attributes(spark, sf_dir):
     return told(exact.levelwise(cut(w.attributes(spark, sf_dir)), "0.02", 3))
