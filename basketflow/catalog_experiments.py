@@ -45,6 +45,15 @@ def levelwise_encoded(spark, sf_dir):
     return told(baskets.decoded(exact.levelwise(cut(tx), "0.1", 2), dictionary))
 
 
+@query("levelwise_encoded_whole")
+def levelwise_encoded_whole(spark, sf_dir):
+    """All words and sets of every size; without SQL, which takes the first 40 words and stops at pairs."""
+    from basketflow.sources import baskets
+
+    tx, dictionary = baskets.encoded(cut(w.words(spark, sf_dir, None)))
+    return told(baskets.decoded(exact.levelwise(cut(tx), "0.4"), dictionary))
+
+
 @query("lossy_two_pass", oracles.frequent(w.ROWS_SQL["brands"], "0.02", 2))
 def lossy_two_pass(spark, sf_dir):
     """A false-positive miner made exact by a second pass over its answer."""
