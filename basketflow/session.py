@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import itertools
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
@@ -41,10 +43,12 @@ def ship(spark: SparkSession) -> None:
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
-    """The shared folder the session names; a folder of our own only where it names none."""
+    """The shared folder the session names; a folder of our own only on one machine, where the session names none."""
     sc = spark.sparkContext
-    named = spark.conf.get("spark.checkpoint.dir", None)
     if sc.getCheckpointDir() is None:
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and sc.master != "local" and not sc.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="basketflow-ckpt"))
     return sc.getCheckpointDir()
 
@@ -55,5 +59,24 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+class Tables:
+    """Intermediate results as Parquet tables in a folder of their own under the shared checkpoint folder."""
+
+    def __init__(self, spark: SparkSession, name: str):
+        self.spark, self.folder, self.names = spark, f"{checkpoint_dir(spark)}/{name}-{uuid.uuid4().hex}", itertools.count()
+
+    def put(self, df: DataFrame, name: str | None = None) -> DataFrame:
+        """``df`` written and read again."""
+        path = f"{self.folder}/{name or next(self.names)}"
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def drop(self, name: str | None = None) -> None:
+        """Delete one table, or all; nothing may read them any more."""
+        jvm, sc = self.spark._jvm, self.spark.sparkContext
+        path = jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{name}" if name else self.folder)
+        path.getFileSystem(sc._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
