@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from basketflow.session import cut
+from basketflow.session import Tables, cut
 
 DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 DOC_TYPES = {"doc_id": T.LongType(), "text": T.StringType(), "lang": T.StringType(), "source": T.StringType(), "n_chars": T.LongType()}
@@ -58,22 +58,43 @@ def numbered(df: DataFrame, groups: list[str], order: list[str], name: str, rows
     return dealt.join(offsets, [*groups, "_b"]).withColumn(name, (F.col("_o") + F.row_number().over(inside) - 1).cast("long")).drop("_b", "_o")
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 50) -> DataFrame:
+def _pointed(rows: DataFrame, points: DataFrame, column: str, how: str = "inner") -> DataFrame:
+    """``rows`` with ``column`` put where ``points`` (node, to) points it; a value that points nowhere stays if ``how`` is left."""
+    to = points.select(F.col("node").alias("_at"), F.col("to").alias("_to"))
+    joined = rows.join(to, rows[column] == F.col("_at"), how)
+    return joined.select(*[F.coalesce("_to", rows[c]).alias(c) if c == column else rows[c] for c in rows.columns])
+
+
+def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
     """(node, component): the smallest node reachable over undirected ``edges``; nodes without an edge are not listed.
 
-    Each round takes the smallest label among the neighbours and then jumps to the label's own label, so the number of
-    rounds grows with the logarithm of the longest path. No edge or label reaches the driver, only the count of changes.
+    Nodes are ordered by a hash. Each round points every node at the first of itself and its neighbours, puts both ends of
+    every edge in their pointers' place and drops loops and repeats, so the edges that a round reads shrink from round to
+    round. The pointers are put together from the last round to the first one, each round's with fewer rows than the one
+    before it. No edge or label reaches the driver, only counts. Rounds are written as tables, whose true sizes tell Spark
+    which joins to broadcast (estimates over checkpointed joins multiply from round to round), and deleted at the end.
     """
-    pairs = edges.select(F.col(a).alias("x"), F.col(b).alias("y")).where("x <> y")
-    both = cut(pairs.union(pairs.select(F.col("y"), F.col("x"))).distinct())
-    labels = cut(both.groupBy(F.col("x").alias("node")).agg(F.min("y").alias("m")).select("node", F.least("node", "m").alias("component")))
-    for _ in range(max_rounds):
-        reach = both.join(labels.select(F.col("node").alias("y"), F.col("component").alias("c")), "y").groupBy(F.col("x").alias("node")).agg(F.min("c").alias("c"))
-        low = labels.join(reach, "node").select("node", F.col("component").alias("old"), F.least("component", "c").alias("component"))
-        up = low.select(F.col("node").alias("component"), F.col("component").alias("top"))
-        new = cut(low.join(up, "component").select("node", "old", F.col("top").alias("component")))
-        changed = new.where("component <> old").limit(1).count()
-        labels = new.select("node", "component")
-        if not changed:
-            return labels
-    raise RuntimeError(f"components did not settle in {max_rounds} rounds")
+    spark = edges.sparkSession
+    tables = Tables(spark, "components")
+    place = lambda n: F.xxhash64(n, F.lit("components"))
+    ordered = [F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")]
+    turned = F.inline(F.array(F.struct(F.col("x").alias("node"), F.col("y").alias("y")), F.struct(F.col("y").alias("node"), F.col("x").alias("y"))))
+    live = tables.put(edges.select(F.col(a).alias("x"), F.col(b).alias("y")).where("x <> y").select(*ordered).distinct())
+    rounds: list[DataFrame] = []
+    while not live.isEmpty():
+        if len(rounds) == max_rounds:
+            raise RuntimeError(f"components did not settle in {max_rounds} rounds")
+        best = F.min(F.struct(place(F.col("y")).alias("h"), F.col("y").alias("to")))
+        own = F.struct(place(F.col("node")).alias("h"), F.col("node").alias("to"))
+        points = tables.put(live.select(turned).groupBy("node").agg(best.alias("best")).select("node", F.least("best", own)["to"].alias("to")))
+        rounds.append(points)
+        moved = _pointed(_pointed(live, points, "x"), points, "y").where("x <> y")
+        live = tables.put(moved.select(*ordered).distinct())
+    ends = rounds.pop() if rounds else live.select(F.col("x").alias("node"), F.col("y").alias("to"))
+    while rounds:
+        ends = tables.put(_pointed(rounds.pop(), ends, "to", "left"))
+    # The end of a component's pointers is one of its nodes; its smallest node names it.
+    least = tables.put(ends.groupBy(F.col("to").alias("node")).agg(F.min("node").alias("to")))
+    found = cut(_pointed(ends, least, "to").select("node", F.col("to").alias("component")))
+    tables.drop()
+    return found

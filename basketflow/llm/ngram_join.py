@@ -238,7 +238,10 @@ def _grouped(d: DataFrame, threshold: float, recall: float, block_grams: int) ->
     keyed = classes.withColumn("node", node)
     hashes = keyed.select("node", F.explode("bands").alias("h"))
     buckets = hashes.groupBy("h").agg(F.min("node").alias("low"), F.count(F.lit(1)).alias("n")).where("n > 1").select("h", "low")
-    ties = hashes.join(buckets, "h").where("node <> low").select(F.col("node").alias("a"), F.col("low").alias("b")).distinct()
+    # A class is tied to the least of its buckets' first classes, and that one to the first class of each other bucket.
+    firsts = hashes.join(buckets, "h").groupBy("node").agg(F.array_sort(F.collect_set("low")).alias("lows"))
+    seconds = firsts.select(F.element_at("lows", 1).alias("a"), F.explode("lows").alias("b")).distinct()
+    ties = firsts.select(F.col("node").alias("a"), F.element_at("lows", 1).alias("b")).unionByName(seconds).where("a <> b")
     parts = components(ties)
     members = keyed.join(parts, "node").select("doc_id", "key_hi", "key_lo", "node", "component", "copies", "n_grams", "bands")
     sets = gram_sets(d, members)
