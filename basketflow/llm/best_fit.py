@@ -37,9 +37,14 @@ def tokenizer_path(name: str) -> str:
 
 @lru_cache(maxsize=2)
 def encoder(ranks: str, vocabulary: str):
-    """A function from text to ids. tiktoken reads the same vocabulary as ranks several times faster than ``tokenizers``
-    reads its file, with the same ids; the slower one stands in where a text is beyond the faster one."""
+    """A function from text to the ids that ``tokenizers`` gives for ``vocabulary`` by default.
+
+    tiktoken reads the same vocabulary as ranks several times faster, with the same ids for plain text. A text that holds one
+    of the vocabulary's added tokens, or is beyond the faster reader, goes to ``tokenizers`` itself.
+    """
     import base64
+    import json
+    import re
 
     from basketflow import _tokenizer_assets
     import tiktoken
@@ -47,21 +52,24 @@ def encoder(ranks: str, vocabulary: str):
     with open(ranks, "rb") as f:
         table = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
     fast = tiktoken.Encoding("byte_bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=table, special_tokens={})
+    with open(vocabulary, encoding="utf-8") as f:
+        added = [t["content"] for t in json.load(f).get("added_tokens", ())]
+    holds_added = re.compile("|".join(map(re.escape, added))).search if added else lambda text: None
 
-    def slow(text: str) -> list[int]:
+    @lru_cache(maxsize=1)
+    def exact():
         from tokenizers import Tokenizer
 
-        t = Tokenizer.from_file(vocabulary)
-        t.encode_special_tokens = True
-        return t.encode(text, add_special_tokens=False).ids
+        return Tokenizer.from_file(vocabulary)
 
     def encode(text: str) -> list[int]:
-        try:
-            return fast.encode_ordinary(text)
-        except BaseException as e:  # the regex engine gives up on very long runs, as a panic
-            if isinstance(e, (KeyboardInterrupt, SystemExit, MemoryError)):
-                raise
-            return slow(text)
+        if holds_added(text) is None:
+            try:
+                return fast.encode_ordinary(text)
+            except BaseException as e:  # the regex engine gives up on very long runs, as a panic
+                if isinstance(e, (KeyboardInterrupt, SystemExit, MemoryError)):
+                    raise
+        return exact().encode(text, add_special_tokens=False).ids
 
     return encode
 

@@ -98,7 +98,6 @@ def test_pack_matches_tokenizers_and_round_trips(spark):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(best_fit.tokenizer_path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
     extra = [(7, "tab\tand  spaces   <|endoftext|> ünï 漢字 😀 don't 123,456", "en", "s", 1, 0, 0), (8, " " * 5000 + "x", "en", "s", 1, 0, 0)]
     docs = spark.createDataFrame(ODD + extra, DOC)
     pieces = best_fit.tokenized(docs, keep_ids=True)
