@@ -13,7 +13,7 @@ windows, now one row each, are dealt by their own hash. Nothing is capped and ev
 
 Words and windows are compared by 64-bit hashes of whole words; classes and segments by two of them.
 Defined cases: a null text has no words; texts under 50 words lose nothing; of rows that share a doc_id none is smaller;
-repeated rows give one result each; an empty table gives no rows; columns beyond the five of ``documents`` are ignored.
+a row without an id loses nothing, and no other row loses words to it; repeated rows give one result each; an empty table gives no rows; columns beyond the five of ``documents`` are ignored.
 """
 
 from __future__ import annotations
@@ -52,10 +52,7 @@ class Texts:
         """Two hashes of the word sequences a..z."""
         out = []
         for words in (self.words, ta.mix(self.words ^ _SALT)):
-            up, down = ta._powers(int(ta._STEP), len(words) + 1)
-            total = np.zeros(len(words) + 1, dtype=np.uint64)
-            np.cumsum(words * up[: len(words)], out=total[1:])
-            out.append(_i64(ta.mix((total[z] - total[a]) * down[a] + (z - a).astype(np.uint64) * ta._BASE)))
+            out.append(_i64(ta.mix(ta.sequence_hashes(words, ta._STEP, a, z) + (z - a).astype(np.uint64) * ta._BASE)))
         return out[0], out[1]
 
     def segments(self, window: int = WINDOW, gram: int = GRAM):

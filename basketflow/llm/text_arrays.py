@@ -16,7 +16,10 @@ _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 _BASE, _STEP = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 _BYTE = np.random.default_rng(20240131).integers(1, 2**63, 256, dtype=np.int64).astype(np.uint64) * np.uint64(2) + np.uint64(1)
+_FEW = 1 << 16
 _POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+#: Bytes or words whose hashes are made at once.
+SLICE = 1 << 15
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -28,19 +31,37 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """base**i and its inverse power, i < n; base is odd."""
+def _tables(base: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first 2**16 powers of an odd base and of its inverse."""
     have = _POWERS.get(base)
-    if have is None or len(have[0]) < n:
-        size = max(1 << 16, 1 << int(n - 1).bit_length())
-        up = np.full(size, base, dtype=np.uint64)
-        up[0] = 1
-        down = np.full(size, pow(base, -1, 1 << 64), dtype=np.uint64)
-        down[0] = 1
-        have = _POWERS[base] = (np.multiply.accumulate(up), np.multiply.accumulate(down))
+    if have is None:
+        both = []
+        for b in (base, pow(base, -1, 1 << 64)):
+            x = np.full(_FEW, b, dtype=np.uint64)
+            x[0] = 1
+            both.append(np.multiply.accumulate(x))
+        have = _POWERS[base] = (both[0], both[1])
     return have
 
 
+def _power(base: int, small: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """base**at from the table of its small powers; what is kept doesn't grow with ``at``."""
+    if not len(at) or at[-1] < _FEW:  # places come in rising order
+        return small[at]
+    step = pow(base, _FEW, 1 << 64)
+    large = np.array([pow(step, i, 1 << 64) for i in range(int(at[-1]) // _FEW + 1)], dtype=np.uint64)
+    return small[at & (_FEW - 1)] * large[at >> 16]
+
+
+def sequence_hashes(items: np.ndarray, base: np.uint64, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Hash of each items[start:end] before mixing, equal for equal sequences; ``starts`` rise."""
+    up, down = _tables(int(base))
+    n = len(items)
+    total = np.zeros(n + 1, dtype=np.uint64)
+    np.cumsum(items * (up[:n] if n <= _FEW else _power(int(base), up, np.arange(n))), out=total[1:])
+    return (total[ends] - total[starts]) * _power(pow(int(base), -1, 1 << 64), down, starts)
+
+
 def flat(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets) of a text column; null counts as empty."""
     if isinstance(column, pa.ChunkedArray):
@@ -70,22 +91,29 @@ def words(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
 
 
 def hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """64-bit hash of each byte range, equal for equal bytes."""
-    up, down = _powers(int(_BASE), len(raw) + 1)
-    total = np.zeros(len(raw) + 1, dtype=np.uint64)
-    np.cumsum(_BYTE[raw] * up[: len(raw)], out=total[1:])
-    return mix((total[ends] - total[starts]) * down[starts] + (ends - starts).astype(np.uint64) * _STEP)
+    """64-bit hash of each byte range, equal for equal bytes; ranges rise and don't overlap, and are read some at a time."""
+    out = np.empty(len(starts), dtype=np.uint64)
+    at = 0
+    while at < len(starts):
+        low = starts[at]
+        to = max(at + 1, int(np.searchsorted(ends, low + SLICE, side="right")))
+        a, z = starts[at:to] - low, ends[at:to] - low
+        got = sequence_hashes(_BYTE[raw[low : ends[to - 1]]], _BASE, a, z)
+        out[at:to] = mix(got + (z - a).astype(np.uint64) * _STEP)
+        at = to
+    return out
 
 
 def rolling(items: np.ndarray, k: int) -> np.ndarray:
     """Hash of each k consecutive items; entry i covers items[i:i+k]. Crossing texts is the caller's business."""
-    n = len(items)
-    if n < k:
+    n = len(items) - k + 1
+    if n < 1:
         return np.zeros(0, dtype=np.uint64)
-    up, down = _powers(int(_STEP), n + 1)
-    total = np.zeros(n + 1, dtype=np.uint64)
-    np.cumsum(items * up[:n], out=total[1:])
-    return mix((total[k:] - total[:-k]) * down[: n - k + 1])
+    out = np.empty(n, dtype=np.uint64)
+    for at in range(0, n, SLICE):
+        starts = np.arange(min(SLICE, n - at))
+        out[at : at + SLICE] = mix(sequence_hashes(items[at : at + SLICE + k - 1], _STEP, starts, starts + k))
+    return out
 
 
 def sliding_min(x: np.ndarray, w: int) -> np.ndarray:

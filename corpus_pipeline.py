@@ -1,19 +1,18 @@
 """The corpus pipeline: language ID, near-duplicates, repeated passages, mixing, packing.
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; ``run`` writes each stage's result as Parquet in the shared
-folder and reads it again as the next stage's documents. All stages but the last return the columns of ``documents``.
+folder and reads it again as the next stage's documents; a stage's table goes once the next one is written. All stages but
+the last return the columns of ``documents``.
 """
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from basketflow.llm import best_fit, language_id, mixing, ngram_join, substring_dedup
 from basketflow.llm.common import DOC_COLUMNS, documents
-from basketflow.session import checkpoint_dir, cut, ship
+from basketflow.session import Tables, cut, ship
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -58,10 +57,11 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the documents of ``sf_dir``."""
     ship(spark)
-    folder = f"{checkpoint_dir(spark)}/pipeline-{uuid.uuid4().hex}"
+    tables, before = Tables(spark, "pipeline"), None
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for number, (name, stage) in enumerate(STAGES):
-        path = f"{folder}/{number}-{name}"
-        stage(spark, docs, sf_dir).write.parquet(path)
-        docs = spark.read.parquet(path)
+        docs = tables.put(stage(spark, docs, sf_dir), f"{number}-{name}")
+        if before is not None:
+            tables.drop(before)
+        before = f"{number}-{name}"
     return docs

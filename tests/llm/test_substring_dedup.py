@@ -84,3 +84,12 @@ def test_empty_and_pipeline_form(spark):
     kept = {r["doc_id"]: len(r["text"].encode().split()) for r in out.collect()}
     want = {r["doc_id"]: r["n_words"] - r["n_removed"] for r in sd.removed(docs).collect() if r["n_words"] > r["n_removed"] or not r["n_words"]}
     assert kept == want
+
+
+def test_rows_without_an_id_clashing_columns_and_a_very_long_text(spark):
+    long = " ".join(f"w{i % 977}x{i % 1013}" for i in range(400_000))
+    passage = " ".join(f"p{i}" for i in range(60))
+    rows = [(None, passage, 1, "a"), (2, passage + " two", 1, "a"), (3, "three " + passage, 1, "a"), (None, passage, 1, "a"), (4, long, 1, "a"), (5, "x " + long, 1, "a"), (6, None, 1, "a")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, anchor long, words string")
+    got = sorted(((r["doc_id"] or 0), r["n_words"], r["n_removed"]) for r in sd.removed(docs).collect())
+    assert got == [(0, 60, 0), (0, 60, 0), (2, 61, 0), (3, 61, 60), (4, 400_000, 0), (5, 400_001, 400_000), (6, 0, 0)]
