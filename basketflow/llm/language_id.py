@@ -20,12 +20,13 @@ from pyspark.sql import functions as F
 
 from basketflow.llm import text_arrays as ta
 from basketflow.llm.common import bounded_batches
+from basketflow.session import cut
 
 DIMS = 4096
 ORDERS = (1, 2, 3, 4)
-#: The bound on the rows that a model is fitted on, for each language.
-SAMPLE_PER_LANG = 500
-MAX_LANGS = 64
+#: The bounds on the rows that a model is fitted on: for each language, and for all of them. With more languages than their
+#: quotient, all languages still take part, each with fewer rows.
+SAMPLE_PER_LANG, SAMPLE_ROWS = 500, 16_000
 
 #: Families of closely related languages (ISO 639-1 codes).
 FAMILIES = {
@@ -163,14 +164,18 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def train(docs: DataFrame, per_lang: int = SAMPLE_PER_LANG) -> LanguageModel:
-    """Fit on about ``per_lang`` labelled rows of each language, chosen by a hash of doc_id; held-out rows never take part."""
+def train(docs: DataFrame, per_lang: int = SAMPLE_PER_LANG, at_most: int = SAMPLE_ROWS) -> LanguageModel:
+    """Fit on about ``per_lang`` labelled rows of each language and ``at_most`` in all, chosen by a hash of doc_id; held-out
+    rows never take part."""
     rows = docs.select("doc_id", "text", "lang").where(~held_out(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    counts = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGS).collect()
-    if not counts:
+    counts = cut(rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")))
+    langs = counts.count()
+    if not langs:
         return LanguageModel(PairwiseSVM([]), {})
-    rate = F.coalesce(*[F.when(F.col("lang") == r["lang"], F.lit(min(1.0, per_lang / r["count"]))) for r in counts], F.lit(0.0))
-    chosen = rows.where(F.pmod(F.xxhash64(F.col("doc_id"), F.lit("language sample")), F.lit(1_000_003)) < rate * 1_000_003)
+    share = F.least(F.lit(1.0), F.lit(min(per_lang, at_most / langs)) / F.col("n"))
+    drawn = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("language sample")), F.lit(1_000_003))
+    # A row for each language, sent whole to every task as long as there are no more of them than rows to fit on.
+    chosen = rows.join(F.broadcast(counts) if langs <= at_most else counts, "lang").where(drawn < share * 1_000_003)
 
     def make(batches):
         for b in ta.pieces(batches, 0):

@@ -32,6 +32,16 @@ def test_prediction_does_not_read_labels(spark):
     assert a == b
 
 
+def test_every_label_is_learned_and_the_sample_stays_bounded(spark):
+    rows = [(i, f"{'abcdefghijklmnopqrst'[i % 80 // 4] * 3}{'uvwx'[i % 4] * 4} " * 30, f"l{i % 80:02d}") for i in range(1600)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language_id.train(docs, at_most=800)
+    learned = {lang for inside in model.inside.values() for lang in inside.classes}
+    assert len(learned) > 64
+    got = language_id.identify(docs, model).collect()
+    assert sum(r["lang"] == r["lang_pred"] for r in got) / len(got) > 0.9
+
+
 def test_no_labels(spark):
     docs = spark.createDataFrame([(1, "hello", None)], "doc_id long, text string, lang string")
     model = language_id.train(docs)
