@@ -1,8 +1,9 @@
 """Approximate nearest neighbours by a hierarchical k-means tree with best-bin-first search.
 
-1. The tree is fitted on a bounded sample (``SAMPLE`` vectors at most): each node's vectors are clustered by k-means into
-   ``BRANCHES`` children until a node has ``LEAF`` sample vectors or fewer. Every row is then indexed: it goes down to the leaf
-   of its nearest centroids.
+1. The tree is fitted on a bounded sample: ``SAMPLE`` vectors, of large tables one in ``SAMPLE_ONE_IN`` up to ``SAMPLE_MOST``,
+   so that the number of leaves grows with the rows as long as the tree fits every task. Each node's vectors are clustered by
+   k-means into ``BRANCHES`` children until a node has ``LEAF`` sample vectors or fewer. Every row is then indexed: it goes
+   down to the leaf of its nearest centroids.
 2. A query walks the tree through a priority queue of nodes by their centroids' distance, nearest first, and so names leaves
    in the order in which it would visit them.
 3. How many leaves to visit is calibrated: a bounded set of queries is answered exactly by one pass over all rows, and visits
@@ -13,7 +14,8 @@
 
 Defined cases: null, zero, non-finite vectors and those of another length take no part, as queries or as candidates; a query
 never finds rows of its own id; equal distances go to the smaller id; with fewer than ``k`` candidates all are found; repeated
-rows are found each; an empty table gives no rows.
+rows are found each, but an id asks once (with the least of its packed vectors, if it has several); rows without an id take
+no part; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -32,7 +34,8 @@ from basketflow.session import cut
 
 K, SAMPLE, BRANCHES, LEAF = 10, 20_000, 8, 64
 CALIBRATION, RECALL, HOLD = 200, 0.96, 8
-CHUNK, QUERY_CHUNK = 20_000, 5_000
+SAMPLE_ONE_IN, SAMPLE_MOST = 20, 200_000
+CHUNK, QUERY_CHUNK = 20_000, 50_000
 
 
 @dataclass
@@ -160,7 +163,7 @@ def nearest(rows: DataFrame, is_query: Column, k: int = K, recall: float = RECAL
     """query_id, rank, vec_id, score of the k nearest found for each row of (vec_id, embedding) with ``is_query``."""
     spark = rows.sparkSession
     kind = vectors.component_type(rows)
-    good = vectors.usable(rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding"))
+    good = vectors.usable(rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").where("vec_id IS NOT NULL"))
 
     def pack(batches):
         for b in batches:
@@ -168,6 +171,7 @@ def nearest(rows: DataFrame, is_query: Column, k: int = K, recall: float = RECAL
 
     packed = cut(good.mapInArrow(pack, "vec_id long, v binary"))
     n = packed.count()
+    sample = max(sample, min(n // SAMPLE_ONE_IN, SAMPLE_MOST))
     rate = min(1.0, sample / max(n, 1))
     fitted = packed.where(F.pmod(F.xxhash64("vec_id", F.lit("tree sample")), F.lit(1 << 30)) < rate * 0.97 * (1 << 30)).select("vec_id", "v").collect() if n > sample else packed.collect()
     empty = spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
@@ -182,8 +186,7 @@ def nearest(rows: DataFrame, is_query: Column, k: int = K, recall: float = RECAL
                 yield pa.RecordBatch.from_arrays([*b.columns, pa.array(tree.assign(vectors.unpacked(b.column(1), kind)).astype(np.int32))], ["vec_id", "v", "leaf"])
 
     indexed = cut(packed.mapInArrow(index, "vec_id long, v binary, leaf int"))
-    asked = indexed.where(is_query)
-    n_asked = asked.count()
+    asked = cut(indexed.where(is_query).groupBy("vec_id").agg(F.min("v").alias("v")))
     calibration = asked.orderBy(F.xxhash64("vec_id", F.lit("calibration")), "vec_id").limit(CALIBRATION).select("vec_id", "v").collect()
     if not calibration:
         return empty
@@ -201,11 +204,15 @@ def nearest(rows: DataFrame, is_query: Column, k: int = K, recall: float = RECAL
                 lists = [tree.visits(v, visits, held, HOLD * k + own) for v, own in zip(vectors.unpacked(b.column(1), kind), b.column(2).to_pylist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(lists, pa.list_(pa.int32()))], ["vec_id", "v", "leaves"])
 
-    query_chunks = max(1, -(-n_asked // query_chunk))
-    sizes = indexed.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("int").alias("chunks"))  # a row for each leaf of the bounded tree
-    walks = asked.select("vec_id", "v").join(own, "vec_id").mapInArrow(walk, "vec_id long, v binary, leaves array<int>").select("vec_id", "v", F.explode("leaves").alias("leaf"), F.pmod(F.xxhash64("vec_id"), F.lit(query_chunks)).alias("qc"))
-    left = walks.join(F.broadcast(sizes), "leaf").select("leaf", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "qc", "vec_id", "v")
-    right = indexed.join(F.broadcast(sizes), "leaf").select("leaf", F.pmod(F.xxhash64("vec_id", F.lit("chunk")), F.col("chunks")).cast("int").alias("chunk"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(query_chunks - 1).cast("long"))).alias("qc"), "vec_id", "v")
+    walks = cut(asked.select("vec_id", "v").join(own, "vec_id").mapInArrow(walk, "vec_id long, v binary, leaves array<int>").select("vec_id", "v", F.explode("leaves").alias("leaf")))
+    # A row for each leaf of the bounded tree: into how many chunks its rows and its queries are cut. Only the rows of a leaf
+    # that more than a chunk of queries visit go to more than one task.
+    visitors = walks.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / query_chunk).cast("int").alias("query_chunks"))
+    sizes = cut(indexed.groupBy("leaf").agg(F.ceil(F.count(F.lit(1)) / chunk).cast("int").alias("chunks")).join(visitors, "leaf"))
+    place = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1))
+    part = lambda salt, c: F.pmod(F.xxhash64("vec_id", F.lit(salt)), F.col(c)).cast("int")
+    left = walks.join(F.broadcast(sizes), "leaf").select("leaf", place("chunks").alias("chunk"), part("query", "query_chunks").alias("qc"), "vec_id", "v")
+    right = indexed.join(F.broadcast(sizes), "leaf").select("leaf", part("chunk", "chunks").alias("chunk"), place("query_chunks").alias("qc"), "vec_id", "v")
     keys = ["leaf", "chunk", "qc"]
 
     def search(a: pa.Table, b: pa.Table) -> pa.Table:

@@ -64,3 +64,24 @@ def test_outliers_of_a_clustered_table_get_all_their_rows(spark):
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
     got = found(ann_tree.nearest(df, (F.col("vec_id") % 2 == 0) | (F.col("vec_id") >= 5000), leaf=2))
     assert len(got) == 1200 + 12 and all(len({j for _, j in v}) == 10 for v in got.values())
+
+
+def test_ties_repeated_rows_rows_without_an_id_and_clashing_columns(spark):
+    at = lambda x: [float(x), 1.0]
+    rows = [(0, at(0), 1, "a"), (0, at(0), 1, "a"), (None, at(0), 1, "a")]
+    rows += [(i, at(1), 1, "a") for i in range(20, 8, -1)] + [(5, at(0.5), 1, "a"), (5, at(0.5), 1, "a")]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, leaf int, chunk string")
+    # 5 stands in two rows; of the twelve that tie for the other places the smallest ids win.
+    got = [(r["rank"], r["vec_id"], r["score"]) for r in ann_tree.nearest(df, F.col("vec_id") == 0).orderBy("rank").collect()]
+    assert got == [(1, 5, 0.5), (2, 5, 0.5), *[(3 + i, 9 + i, 1.0) for i in range(8)]]
+    # An id with several vectors asks with one of them.
+    several = spark.createDataFrame([(0, at(3)), (0, at(9)), (1, at(4)), (2, at(8))], "vec_id long, embedding array<double>")
+    assert ann_tree.nearest(several, F.col("vec_id") == 0).count() == 2
+
+
+def test_queries_of_a_leaf_in_chunks(spark):
+    rng = np.random.default_rng(8)
+    rows = [(i, v.tolist()) for i, v in enumerate(rng.standard_normal((400, 4)))]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    ask = lambda **how: found(ann_tree.nearest(df, F.col("vec_id") % 3 == 0, recall=1.0, leaf=50, **how))
+    assert ask(query_chunk=4, chunk=10) == ask() == brute(rows, 3)
