@@ -12,7 +12,7 @@ a pair at the threshold meets with probability ``RECALL`` on average over the sa
 
 Defined cases: null, zero, non-finite vectors and those of another length link with nothing and are kept; equal vectors link;
 repeated rows of an id are one vector if they are equal and else count as vectors of their own that give one row each; an
-empty table gives no rows; other columns are ignored.
+empty table gives no rows; rows without an id link with nothing, are kept and name no component; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -176,9 +176,9 @@ def linked(members: DataFrame, kind: str, threshold: float, block: int = BLOCK)
 
 def dedup(rows: DataFrame, threshold: float = THRESHOLD, passes: int | None = None, window: int = WINDOW, bits: int = BITS, block: int = BLOCK, recall: float = RECALL) -> DataFrame:
     """One row per row of (vec_id, embedding): vec_id, n_links, component_id, kept."""
-    named = rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.xxhash64("embedding").alias("node"))
+    named = rows.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding", F.when(F.col("vec_id").isNotNull(), F.xxhash64("embedding")).alias("node"))
     kind = vectors.component_type(named)
-    good = vectors.usable(named)
+    good = vectors.usable(named.where("node IS NOT NULL"))
 
     def pack(batches):
         for b in batches:

@@ -93,3 +93,13 @@ def test_passes_grow_with_the_rows():
     found = [ed.passes_for(x, n, ed.WINDOW, 0.9) for n in (4000, 50_000, 300_000, 1_000_000)]
     assert found == sorted(found) and found[0] == ed.PASSES and found[-1] >= 50
     assert ed.passes_for(x + 1, 1_000_000, ed.WINDOW, 0.9) > found[-1]  # vectors in a cone share more signs
+
+
+def test_rows_without_an_id_repeated_rows_and_clashing_columns(spark):
+    a, b, c = [1.0, 0.0, 0.2], [1.0, 0.0, 0.21], [0.0, 1.0, 0.0]
+    rows = [(None, a, 1, "x"), (None, a, 1, "x"), (3, a, 1, "x"), (3, a, 1, "x"), (1, b, 1, "x"), (7, c, 1, "x"), (8, None, 1, "x")]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, node long, component string")
+    got = sorted(((r["vec_id"] or 0), r["n_links"], r["component_id"] or 0, r["kept"]) for r in ed.dedup(df).collect())
+    assert got == [(0, 0, 0, True), (0, 0, 0, True), (1, 1, 1, True), (3, 1, 1, False), (3, 1, 1, False), (7, 0, 7, True), (8, 0, 8, True)]
+    nameless = ed.dedup(df.where("vec_id IS NULL")).collect()
+    assert [tuple(r) for r in nameless] == [(None, 0, None, True)] * 2
