@@ -29,17 +29,28 @@ from basketflow.llm.common import DOC_COLUMNS, bounded_batches, components, docu
 from basketflow.session import cut
 
 GRAM, THRESHOLD, RECALL = 5, 0.8, 0.9999
+#: What pairs that are verified in vain cost beside the hashes of a signature, if all pairs under the threshold came to it.
+IN_VAIN = 2500
 #: 5-gram hashes in a block of a component.
 BLOCK_GRAMS = 600_000
 #: What a text counts in a block besides its 5-grams; it bounds the texts of a block.
 PER_TEXT = 400
 
 
-def bands_for(threshold: float, recall: float, most_rows: int = 6) -> tuple[int, int]:
-    """(bands, rows): the most selective banding of at most ``most_rows`` rows with the recall at the threshold."""
-    rows = most_rows
-    bands = int(np.ceil(np.log(1 - recall) / np.log(1 - threshold**rows)))
-    return bands, rows
+def bands_for(threshold: float, recall: float, most_rows: int = 16) -> tuple[int, int]:
+    """(bands, rows): the cheapest banding with the recall at the threshold.
+
+    More rows need more bands and so more hashes; fewer rows let more pairs under the threshold share a band, which are then
+    verified in vain. Their share is taken over all similarities under the threshold alike.
+    """
+    below = (np.arange(1000) + 0.5) / 1000 * threshold
+
+    def plan(rows: int) -> tuple[float, int, int]:
+        bands = max(1, int(np.ceil(np.log(1 - recall) / np.log1p(-(threshold**rows)))))
+        in_vain = float((1 - (1 - below**rows) ** bands).mean()) * threshold
+        return bands * rows + IN_VAIN * in_vain, bands, rows
+
+    return min(plan(rows) for rows in range(1, most_rows + 1))[1:]
 
 
 class Grams:

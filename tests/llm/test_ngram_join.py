@@ -74,9 +74,19 @@ def test_empty_and_repeated_rows(spark):
     assert ngram_join.one_of_each(twice).count() == ngram_join.one_of_each(docs).count()
 
 
-def test_banding_reaches_the_recall():
-    bands, rows = ngram_join.bands_for(0.8, 0.9999)
-    assert 1 - (1 - 0.8**rows) ** bands >= 0.9999
+@pytest.mark.parametrize(("threshold", "recall"), [(0.8, 0.9999), (0.5, 0.99), (0.95, 0.999999), (0.3, 0.9)])
+def test_banding_reaches_the_recall(threshold, recall):
+    bands, rows = ngram_join.bands_for(threshold, recall)
+    assert 1 - (1 - threshold**rows) ** bands >= recall
+    assert rows < ngram_join.bands_for(0.95, recall)[1] or threshold == 0.95
+
+
+def test_clashing_columns_and_a_very_long_text(spark):
+    long = " ".join(f"w{i % 977}x{i % 1013}" for i in range(1_200_000))
+    rows = [(1, long, "b", 0, 1), (2, long + " end", "b", 0, 1), (3, "short text", "c", 0, 1), (4, None, None, 0, 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, component string, node long, h long")
+    assert {(r["doc_id"], r["class_id"], r["n_links"]) for r in ngram_join.join(docs).collect()} == {(1, 1, 1), (2, 1, 1), (3, 3, 0), (4, 4, 0)}
+    assert sorted(r["doc_id"] for r in ngram_join.one_of_each(docs).collect()) == [1, 3, 4]
 
 
 def test_rows_without_an_id_and_ids_with_several_texts(spark):
