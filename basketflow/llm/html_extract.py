@@ -10,7 +10,8 @@ Scripts, styles, heads and comments are markup, never text. Blocks are parted by
 one space; character references are decoded. A line break is white space inside its block.
 
 Defined cases: a null or empty page gives an empty text; pages cut off anywhere, unclosed, crossed or unknown tags are read as
-they stand; text outside any element hangs on the root; repeated rows give one result each; an empty table gives no rows;
+they stand; text outside any element hangs on the root, which is never main text, and is dropped, so a page without any element
+gives an empty text; repeated rows give one result each; an empty table gives no rows;
 columns beyond page_id, url and html are ignored.
 """
 

@@ -70,3 +70,13 @@ def test_whole_table(spark):
     got = html_extract.extract(pages).collect()
     assert {r["page_id"]: r["text"] for r in got} == want and all(r["n_chars"] == len(r["text"]) for r in got)
     assert html_extract.extract(pages.limit(0)).count() == 0
+
+
+def test_repeated_rows_rows_without_an_id_and_clashing_columns(spark):
+    page = "<html><body><div class='article'><h1>Title of it</h1><p>" + "Some words of the story. " * 12 + "</p></div></body></html>"
+    rows = [(1, "u", page, "t", 5), (1, "u", page, "t", 5), (None, None, page, "t", 5), (2, "u", None, "t", 5), (3, "u", "", "t", 5)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string, text string, n_chars int")
+    got = html_extract.extract(df).collect()
+    texts = {r["text"] for r in got if r["page_id"] in (1, None)}
+    assert len(got) == 5 and len(texts) == 1 and all(r["n_chars"] == len(r["text"]) for r in got)
+    assert [r["text"] for r in got if r["page_id"] in (2, 3)] == ["", ""]
