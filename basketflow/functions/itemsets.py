@@ -15,10 +15,18 @@ def subsets(items: Column, k: int) -> Column:
     """All k-subsets of a sorted array, each sorted: an array of arrays of C(n, k) entries."""
     if k == 1:
         return F.transform(items, lambda x: F.array(x))
+    if k > 2:
+        # One fold over the items, so that the expression doesn't grow with k: each item is added to every smaller set so far.
+        def add(sets: Column, x: Column) -> Column:
+            return F.concat(sets, F.transform(F.filter(sets, lambda s: F.size(s) < k), lambda s: F.concat(s, F.array(x))))
+
+        none = F.slice(F.transform(items, lambda x: F.array(x)), 1, 0)
+        every = F.aggregate(items, F.concat(none, F.array(F.slice(items, 1, 0))), add)
+        return F.when(F.size(items) >= k, F.filter(every, lambda s: F.size(s) == k)).otherwise(none)
 
     def with_head(x: Column, i: Column) -> Column:
         rest = F.slice(items, i + 2, F.greatest(F.size(items) - i - 1, F.lit(0)))
-        return F.transform(subsets(rest, k - 1), lambda s: F.concat(F.array(x), s))
+        return F.transform(rest, lambda y: F.array(x, y))
 
     return F.when(F.size(items) >= k, F.flatten(F.transform(items, with_head))).otherwise(F.slice(F.transform(items, lambda x: F.array(x)), 1, 0))
 
@@ -71,16 +79,42 @@ def counts(tx: DataFrame, k: int, by: list[str] | None = None) -> DataFrame:
     return exploded(tx, k, by).groupBy(*by, "itemset").agg(F.count(F.lit(1)).alias("cnt"))
 
 
+#: Sets up to which a table of sets is sent whole to every task; sets are short, so some megabytes at most.
+FEW_SETS = 50_000
+
+
+def small_side(sets: DataFrame) -> DataFrame:
+    """``sets`` (a written table) with a broadcast hint if there are few of them; else Spark shuffles."""
+    return F.broadcast(sets) if sets.limit(FEW_SETS + 1).count() <= FEW_SETS else sets
+
+
 def projected(tx: DataFrame, itemsets: DataFrame, by: list[str] | None = None, least: int = 2) -> DataFrame:
-    """Transactions with only the items that occur in ``itemsets`` (of their group); those under ``least`` items go."""
+    """Transactions with only the items that occur in ``itemsets`` (of their group); those under ``least`` items go.
+
+    Few sets are gathered in an array for each group, and baskets are cut where they lie; many are met by a shuffle.
+    """
     by = by or []
+    if itemsets.limit(FEW_SETS + 1).count() <= FEW_SETS:
+        useful = itemsets.select(*by, F.explode("itemset").alias("item")).groupBy(*by).agg(F.collect_set("item").alias("_useful"))
+        met = tx.join(F.broadcast(useful), by) if by else tx.crossJoin(F.broadcast(useful))
+        return met.select("tid", *by, F.array_intersect("items", "_useful").alias("items")).where(F.size("items") >= least)
     useful = itemsets.select(*by, F.explode("itemset").alias("item")).distinct()
     rows = tx.select("tid", *by, F.explode("items").alias("item")).join(useful, [*by, "item"], "left_semi")
     return rows.groupBy("tid", *by).agg(F.array_sort(F.collect_list("item")).alias("items")).where(F.size("items") >= least)
 
 
+#: Candidates that a basket is held against one by one rather than by its own subsets, which are many in long baskets.
+FEW_CANDIDATES = 2_000
+
+
 def count_candidates(tx: DataFrame, candidates: DataFrame, k: int, by: list[str] | None = None) -> DataFrame:
-    """(by, itemset, cnt) of the k-sets in ``candidates``, counted on transactions cut down to their items."""
+    """(by, itemset, cnt) of the k-sets in ``candidates`` (a written table), counted on transactions cut down to their items."""
     by = by or []
     small = projected(tx, candidates, by, k)
-    return exploded(small, k, by).join(candidates.select(*by, "itemset"), [*by, "itemset"], "left_semi").groupBy(*by, "itemset").agg(F.count(F.lit(1)).alias("cnt"))
+    if k > 3 and candidates.limit(FEW_CANDIDATES + 1).count() <= FEW_CANDIDATES:
+        few = F.broadcast(candidates.groupBy(*by).agg(F.collect_list("itemset").alias("_candidates")))
+        met = small.join(few, by) if by else small.crossJoin(few)
+        inside = F.filter("_candidates", lambda c: F.forall(c, lambda x: F.array_contains("items", x)))
+        return met.select(*by, F.explode(inside).alias("itemset")).groupBy(*by, "itemset").agg(F.count(F.lit(1)).alias("cnt"))
+    wanted = small_side(candidates.select(*by, "itemset"))
+    return exploded(small, k, by).join(wanted, [*by, "itemset"], "left_semi").groupBy(*by, "itemset").agg(F.count(F.lit(1)).alias("cnt"))

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Number, fraction, min_count, support_level
-from basketflow.session import cut
+from basketflow.session import stored as cut
 
 
 def with_level(found: DataFrame) -> DataFrame:
@@ -121,10 +121,12 @@ def local_frequent(tx: DataFrame, limits: DataFrame, max_k: int | None = None) -
     return found
 
 
-def partition_two_pass(tx: DataFrame, theta: Number, parts: int, max_k: int | None = None, boundary: str = "gt") -> DataFrame:
-    """Local miners at theta on each part, then one exact recount of the union of what they found."""
+def partition_two_pass(tx: DataFrame, theta: Number, parts: int | None = None, max_k: int | None = None, boundary: str = "gt", part_size: int = 100_000) -> DataFrame:
+    """Local miners at theta on each part (of about ``part_size`` transactions, four at least, if their number isn't given),
+    then one exact recount of the union of what they found."""
     t = support_level(theta)
     n = tx.count()
+    parts = parts or max(4, -(-n // part_size))
     dealt = tx.withColumn("seg", F.pmod(F.xxhash64("tid"), F.lit(parts)).cast("int"))
     sizes = dealt.groupBy("seg").agg(F.count(F.lit(1)).alias("n"))
     # A set over theta * N is at theta * n or more in some part: the local limit is inclusive.

@@ -13,7 +13,7 @@ from pyspark.sql.window import Window
 from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Limits, Number, chernoff_error, chernoff_observations, fraction, max_missed, min_count, pairs, support_level
 from basketflow.operators.elimination import eliminate_items
-from basketflow.session import cut
+from basketflow.session import stored as cut
 
 
 def exact_frequent(items: DataFrame, theta: Number, boundary: str = "gt") -> DataFrame:

@@ -17,7 +17,8 @@ from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Limits, Number, fraction
 from basketflow.operators import exact
 from basketflow.operators.elimination import EliminationMiner
-from basketflow.session import cut
+from basketflow.plans import planner
+from basketflow.session import stored as cut
 from basketflow.sources import baskets
 
 
@@ -133,16 +134,40 @@ def _worth_encoding(sizes: DataFrame) -> bool:
     return bool(row["n"]) and row["x"] >= ENCODE_FROM * row["n"]
 
 
-def segments(tx: DataFrame, theta: Number, eps_rel: Number, reduction: str = "minimal", keep: str = "subtract", max_k: int | None = None, boundary: str = "gt") -> tuple[Summary, DataFrame]:
+def narrowed(tx: DataFrame, least: int) -> tuple[DataFrame, DataFrame]:
+    """(``tx`` with only the items of ``least`` transactions or more, the counts of those items), by one scan that counts
+    single items. No other item is in a set with that count. Every transaction stays, if only as an empty one."""
+    frequent = cut(it.counts(tx, 1).where(F.col("cnt") >= least))
+    if frequent.limit(it.FEW_SETS + 1).count() > it.FEW_SETS:
+        others = [c for c in tx.columns if c != "items"]
+        rows = tx.select(*others, F.explode_outer("items").alias("item")).join(frequent.select(F.element_at("itemset", 1).alias("item"), F.lit(True).alias("kept")), "item", "left")
+        return rows.groupBy(*others).agg(F.array_sort(F.collect_list(F.when(F.col("kept"), F.col("item")))).alias("items")), frequent
+    useful = frequent.agg(F.collect_list(F.element_at("itemset", 1)).alias("_useful"))
+    met = tx.crossJoin(F.broadcast(useful))
+    return met.select(*[F.array_intersect("items", "_useful").alias("items") if c == "items" else F.col(c) for c in tx.columns]), frequent
+
+
+def segments(tx: DataFrame, theta: Number, eps_rel: Number, reduction: str = "minimal", keep: str = "subtract", max_k: int | None = None, boundary: str = "gt", items_first: bool = True, alone: bool = True) -> tuple[Summary, DataFrame]:
     """Segment elimination: DataFrame operations only, no order inside or between segments. ``tx`` has ``seg``.
 
     Each segment's pairs are counted exactly and reduced once by c_g; deeper levels are counted where all subsets survive, and
-    reduced by the same c_g. Survivors keep their count less c_g, or the full count (``keep="full"``). Returns the summary and
-    the segments (seg, n, x, c_g).
+    reduced by the same c_g. Survivors keep their count less c_g, or the full count (``keep="full"``). On a table,
+    ``items_first`` counts single items in a scan of its own and leaves infrequent ones out of the pairs: they are in no
+    frequent set of this theta or a higher one. Without it (a stream) all pairs are counted in one scan. ``alone`` says that
+    these are all segments: sets that no answer of theta or over can hold are left out of the next level and of the summary
+    (their supersets have no higher counts). Summaries that are to be merged need ``alone=False`` and ``items_first=False``.
+    Returns the summary and the segments (seg, n, x, c_g); x is the number of pairs that were counted.
     """
     if keep not in ("subtract", "full"):
         raise ValueError("keep is 'subtract' or 'full'")
+    if items_first and not alone:
+        raise ValueError("single items of one part of a stream don't tell which are frequent in all of it")
     limits = Limits.of(theta, eps_rel, boundary)
+    if items_first:
+        tx, singles = narrowed(tx, limits.min_count(tx.count()))
+        tx = cut(tx)
+    else:
+        singles = it.counts(tx, 1)
     sizes = cut(tx.groupBy("seg").agg(F.count(F.lit(1)).alias("n"), F.sum(it.pair_count(F.col("items"))).alias("x")))
     dictionary = None
     if _is_text(tx) and _worth_encoding(sizes):
@@ -151,23 +176,29 @@ def segments(tx: DataFrame, theta: Number, eps_rel: Number, reduction: str = "mi
     pairs = cut(it.counts(tx, 2, ["seg"]))
     plan = cut(sizes.join(cutoffs(pairs, sizes, limits, reduction), "seg"))
     reduced = F.col("cnt") - F.col("c_g") if keep == "subtract" else F.col("cnt")
+    whole = plan.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("c_g"), F.lit(0)).alias("c")).first()
+    least = limits.keep(whole["n"], whole["c"])
 
     def survivors(counted: DataFrame) -> DataFrame:
-        return counted.join(plan.select("seg", "c_g"), "seg").where("cnt > c_g").select("seg", "itemset", reduced.alias("cnt"))
+        left = counted.join(plan.select("seg", "c_g"), "seg").where("cnt > c_g").select("seg", "itemset", reduced.alias("cnt"))
+        if not alone or least <= 1:
+            return left
+        left = cut(left)
+        told = cut(left.groupBy("itemset").agg(F.sum("cnt").alias("sum")).where(F.col("sum") >= least).select("itemset"))
+        return left.join(it.small_side(told), "itemset", "left_semi").select("seg", "itemset", "cnt")
 
     level = cut(survivors(pairs))
     found, k = level, 3
     small = cut(it.projected(tx, level, ["seg"], 3)) if max_k is None or max_k > 2 else None
-    while (max_k is None or k <= max_k) and level.limit(1).count():
+    while (max_k is None or k <= max_k) and not level.isEmpty():
         candidates = cut(it.closure_join(level, k, ["seg"]))
-        if candidates.limit(1).count() == 0:
+        if candidates.isEmpty():
             break
         level = cut(survivors(it.count_candidates(small, candidates, k, ["seg"])))
         found = found.unionByName(level)
         k += 1
-    sets = found.groupBy("itemset").agg(F.sum("cnt").alias("cnt")).unionByName(it.counts(tx, 1))
-    if dictionary is not None:
-        sets = baskets.decoded(sets, dictionary)
+    sets = found.groupBy("itemset").agg(F.sum("cnt").alias("cnt"))
+    sets = (sets if dictionary is None else baskets.decoded(sets, dictionary)).unionByName(singles.select("itemset", "cnt"))
     meta = plan.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("c_g"), F.lit(0)).alias("c"), F.coalesce(F.sum("x"), F.lit(0)).alias("x"), F.sum(F.lit(limits.per_elimination) * F.col("c_g")).alias("n_removed"))
     return Summary(exact.with_level(sets), meta, limits), plan
 
@@ -198,17 +229,30 @@ def rebound(summary: Summary, pairs_seen: int) -> Summary:
     return Summary(reduced, summary.meta.withColumn("c", F.col("c") + v), limits)
 
 
-def two_pass(tx: DataFrame, theta: Number, eps_rel: Number, segment: str | None = None, parts: int = 4, max_k: int | None = None, boundary: str = "gt") -> DataFrame:
-    """Exact: candidates by one bounded pass of segment elimination, then one scan that counts only those."""
-    dealt = tx if segment else tx.withColumn("seg", F.pmod(F.xxhash64("tid"), F.lit(parts)).cast("int"))
-    summary, _ = segments(dealt, theta, eps_rel, keep="full", max_k=max_k, boundary=boundary)
-    n = summary.meta.first()["n"]
-    return exact.recount(tx, answer(summary), summary.limits.min_count(n))
+def _dealt(tx: DataFrame, theta: Number, eps_rel: Number, parts: int | None) -> DataFrame:
+    """``seg`` by a stable hash of tid; as many segments as the planner finds for the number of transactions, if not given."""
+    if parts is None:
+        return planner.with_segments(tx, planner.shape(tx), theta, eps_rel)
+    return tx.withColumn("seg", F.pmod(F.xxhash64("tid"), F.lit(parts)).cast("int"))
+
+
+def two_pass(tx: DataFrame, theta: Number, eps_rel: Number, segment: str | None = None, parts: int | None = None, max_k: int | None = None, boundary: str = "gt") -> DataFrame:
+    """Exact: candidates by one bounded pass of segment elimination, then one scan that counts only those.
+
+    Items that are not frequent on their own go before the first of the two (see ``narrowed``)."""
+    limits = Limits.of(theta, eps_rel, boundary)
+    n = tx.count()
+    least = limits.min_count(n)
+    narrow, _ = narrowed(tx, least)
+    narrow = cut(narrow)
+    dealt = narrow if segment else _dealt(narrow, theta, eps_rel, parts)
+    summary, _ = segments(dealt, theta, eps_rel, keep="full", max_k=max_k, boundary=boundary, items_first=False)
+    return exact.recount(narrow, answer(summary), least)
 
 
-def two_pass_bounds(tx: DataFrame, theta: Number, eps_rel: Number, parts: int = 4, max_k: int | None = None) -> DataFrame:
+def two_pass_bounds(tx: DataFrame, theta: Number, eps_rel: Number, parts: int | None = None, max_k: int | None = None) -> DataFrame:
     """The exact answer beside the one-pass bounds: (level, itemset, cnt_lower, cnt, cnt_upper)."""
-    summary, _ = segments(tx.withColumn("seg", F.pmod(F.xxhash64("tid"), F.lit(parts)).cast("int")), theta, eps_rel, max_k=max_k)
+    summary, _ = segments(_dealt(tx, theta, eps_rel, parts), theta, eps_rel, max_k=max_k)
     summary = Summary(cut(summary.itemsets), cut(summary.meta), summary.limits)
     bounds = cut(answer(summary))
     truth = exact.recount(tx, bounds, summary.limits.min_count(summary.meta.first()["n"]))

@@ -62,11 +62,13 @@ def keyed_rows(rows: str, columns: int, seg: str = "0") -> str:
     return f"SELECT tid, {seg} AS seg, UNNEST([{', '.join(f'a{j}' for j in range(1, columns + 1))}]) AS item FROM (SELECT row_number() OVER () AS tid, * FROM ({rows}))"
 
 
-def segments(rows: str, theta: Number, eps_rel: Number, reduction: str = "minimal", keep: str = "subtract") -> str:
-    """Segment elimination up to triples over (tid, seg, item) rows: level, itemset, cnt, cnt_upper."""
+def segments(rows: str, theta: Number, eps_rel: Number, reduction: str = "minimal", keep: str = "subtract", items_first: bool = True, deepest: int = 4) -> str:
+    """Segment elimination up to ``deepest`` items over (tid, seg, item) rows: level, itemset, cnt, cnt_upper. With ``items_first`` only
+    items that are frequent on their own make pairs."""
     limits = Limits.of(theta, eps_rel)
     te = limits.theta * limits.eps_rel
     num, den = limits.theta.numerator, limits.theta.denominator
+    own = f"SELECT b.* FROM b JOIN (SELECT item FROM b GROUP BY item HAVING COUNT(*) * {den} > (SELECT COUNT(DISTINCT tid) FROM b) * {num}) USING (item)" if items_first else "SELECT * FROM b"
     kept = "cnt - c_g" if keep == "subtract" else "cnt"
     if reduction == "minimal":
         cut = f"""m AS (SELECT seg, ({limits.per_elimination} * x + n - 1) // n AS m FROM g),
@@ -74,17 +76,22 @@ r AS (SELECT seg, cnt, row_number() OVER (PARTITION BY seg ORDER BY cnt DESC) AS
 cg AS (SELECT g.seg, g.n, COALESCE(r.cnt, 0) AS c_g FROM g JOIN m USING (seg) LEFT JOIN r ON r.seg = g.seg AND r.rn = m.m)"""
     else:
         cut = f"cg AS (SELECT seg, n, (n * {te.numerator}) // {te.denominator} AS c_g FROM g)"
+    parts = []
+    for k in range(3, deepest + 1):
+        names = ", ".join(f"x{j}.item AS i{j}" for j in range(1, k + 1))
+        joins = " ".join(f"JOIN f x{j} ON x{j}.tid = x1.tid AND x{j}.item > x{j - 1}.item" for j in range(2, k + 1))
+        below = " ".join(f"JOIN s{k - 1} q{gone} ON q{gone}.seg = x1.seg AND " + " AND ".join(f"q{gone}.i{p} = x{j}.item" for p, j in enumerate([j for j in range(1, k + 1) if j != gone], 1)) for gone in range(1, k + 1))
+        parts.append(f"t{k} AS (SELECT x1.seg, {names}, COUNT(*) AS cnt FROM f x1 {joins} {below} GROUP BY ALL), s{k} AS (SELECT t{k}.*, c_g FROM t{k} JOIN cg USING (seg) WHERE cnt > c_g),")
+    deeper = "\n".join(parts)
+    sums = " UNION ALL ".join(f"SELECT {k} AS level, concat_ws('|', {_names(k)}) AS itemset, CAST(SUM({kept}) AS BIGINT) AS cnt FROM s{k} GROUP BY ALL" for k in range(2, deepest + 1))
     return f"""WITH b AS (SELECT DISTINCT tid, seg, CAST(item AS VARCHAR) AS item FROM ({rows})),
-g AS (SELECT seg, COUNT(*) AS n, CAST(SUM(len * (len - 1) // 2) AS BIGINT) AS x FROM (SELECT seg, tid, COUNT(*) AS len FROM b GROUP BY ALL) GROUP BY seg),
-p2 AS (SELECT x1.seg, x1.item AS i1, x2.item AS i2, COUNT(*) AS cnt FROM b x1 JOIN b x2 ON x2.tid = x1.tid AND x2.item > x1.item GROUP BY ALL),
+f AS ({own}),
+g AS (SELECT seg, n, COALESCE(x, 0) AS x FROM (SELECT seg, COUNT(DISTINCT tid) AS n FROM b GROUP BY seg) LEFT JOIN (SELECT seg, CAST(SUM(len * (len - 1) // 2) AS BIGINT) AS x FROM (SELECT seg, tid, COUNT(*) AS len FROM f GROUP BY ALL) GROUP BY seg) USING (seg)),
+p2 AS (SELECT x1.seg, x1.item AS i1, x2.item AS i2, COUNT(*) AS cnt FROM f x1 JOIN f x2 ON x2.tid = x1.tid AND x2.item > x1.item GROUP BY ALL),
 {cut},
 s2 AS (SELECT p2.seg, i1, i2, cnt, c_g FROM p2 JOIN cg USING (seg) WHERE cnt > c_g),
-t3 AS (SELECT x1.seg, x1.item AS i1, x2.item AS i2, x3.item AS i3, COUNT(*) AS cnt FROM b x1 JOIN b x2 ON x2.tid = x1.tid AND x2.item > x1.item
-  JOIN s2 p ON p.seg = x1.seg AND p.i1 = x1.item AND p.i2 = x2.item JOIN b x3 ON x3.tid = x1.tid AND x3.item > x2.item
-  JOIN s2 q ON q.seg = x1.seg AND q.i1 = x1.item AND q.i2 = x3.item JOIN s2 r ON r.seg = x1.seg AND r.i1 = x2.item AND r.i2 = x3.item GROUP BY ALL),
-s3 AS (SELECT t3.*, c_g FROM t3 JOIN cg USING (seg) WHERE cnt > c_g),
+{deeper}
 tot AS (SELECT CAST(SUM(n) AS BIGINT) AS n, CAST(SUM(c_g) AS BIGINT) AS c FROM cg),
-found AS (SELECT 2 AS level, concat_ws('|', i1, i2) AS itemset, CAST(SUM({kept}) AS BIGINT) AS cnt FROM s2 GROUP BY ALL
-  UNION ALL SELECT 3, concat_ws('|', i1, i2, i3), CAST(SUM({kept}) AS BIGINT) FROM s3 GROUP BY ALL)
-SELECT level, itemset, cnt, cnt + c AS cnt_upper FROM found, tot WHERE cnt >= (n * {num}) // {den} + 1 - c
+sums AS ({sums})
+SELECT level, itemset, cnt, cnt + c AS cnt_upper FROM sums, tot WHERE cnt >= (n * {num}) // {den} + 1 - c
 UNION ALL SELECT 1, item, COUNT(*), COUNT(*) FROM b GROUP BY item HAVING COUNT(*) * {den} > (SELECT n FROM tot) * {num}"""

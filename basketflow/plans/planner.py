@@ -12,6 +12,8 @@ from basketflow.functions.thresholds import Limits, Number
 
 #: Bytes up to which a side of a join may be broadcast.
 BROADCAST_BYTES = 64 << 20
+#: Transactions that a per-arrival miner sees in one shard, about: some seconds of one task.
+ARRIVALS = 10_000
 
 
 @dataclass(frozen=True)
@@ -51,6 +53,7 @@ def with_segments(tx: DataFrame, s: Shape, theta: Number, eps_rel: Number) -> Da
     return tx.withColumn("seg", F.pmod(F.xxhash64("tid"), F.lit(parts)).cast("int"))
 
 
-def broadcast_if_small(df: DataFrame, rows: int, row_bytes: int) -> DataFrame:
-    """The broadcast hint behind a check of size; above it the join shuffles."""
-    return F.broadcast(df) if rows * row_bytes <= BROADCAST_BYTES else df
+def shards_for(n: int, theta: Number, eps_rel: Number = 1, most: int = 10_000) -> int:
+    """Shards of the per-arrival miner for ``n`` transactions: each holds ``segment_size`` of them at least, so that
+    eliminations can fire in it, and at most ``ARRIVALS`` where that leaves enough."""
+    return max(1, min(most, -(-n // ARRIVALS), n // segment_size(theta, eps_rel)))

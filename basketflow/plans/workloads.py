@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from basketflow.functions.thresholds import min_count
+from basketflow.operators import mining
 from basketflow.sources import baskets
 from basketflow.sources.readers import table
 
@@ -13,7 +15,7 @@ ROWS_SQL = {
     "types": "SELECT l_orderkey AS tid, p_type AS item FROM lineitem JOIN part ON l_partkey = p_partkey",
     "brands": "SELECT l_orderkey AS tid, p_brand AS item FROM lineitem JOIN part ON l_partkey = p_partkey",
     "parts": "SELECT l_orderkey AS tid, CAST(l_partkey AS VARCHAR) AS item FROM lineitem",
-    "words": r"""SELECT doc_id AS tid, UNNEST(list_slice(regexp_extract_all(lower(text), '[^\x20\x09-\x0D]+'), 1, 40)) AS item FROM documents""",
+    "words": r"""SELECT doc_id AS tid, UNNEST(regexp_extract_all(lower(text), '[^\x20\x09-\x0D]+')) AS item FROM documents""",
     "user_days": "SELECT user_id * 100000 + datediff('day', DATE '2020-01-01', CAST(ts AS DATE)) AS tid, event_type AS item FROM events",
     "dense": "SELECT vec_id AS tid, 'dim' || lpad(CAST(i AS VARCHAR), 2, '0') || CASE WHEN embedding[i + 1] > 0 THEN '+' ELSE '-' END AS item FROM embeddings, range(64) r(i)",
 }
@@ -67,13 +69,19 @@ def _rows(spark: SparkSession, sf_dir: str, items: list) -> DataFrame:
     return rows.select(F.monotonically_increasing_id().alias("tid"), F.col("l_orderkey").alias("seq"), F.array_sort(F.array(*items)).alias("items"))
 
 
-def words(spark: SparkSession, sf_dir: str, first: int | None = 40) -> DataFrame:
-    """Document -> its first 40 words in lower case (the workload's definition); ``first=None`` for all words."""
+def words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Document -> all its words in lower case: long, skewed baskets."""
     tokens = F.regexp_extract_all(F.lower("text"), F.lit(r"([^\x20\x09-\x0D]+)"), 1)
-    tokens = F.slice(tokens, 1, first) if first else tokens
     return table(spark, sf_dir, "documents").select(F.col("doc_id").alias("tid"), F.col("doc_id").alias("seq"), F.array_sort(F.array_distinct(tokens)).alias("items"))
 
 
+def frequent_words(spark: SparkSession, sf_dir: str, theta: str) -> DataFrame:
+    """Document -> those of its words that are frequent alone, found by a scan of its own; every document stays. For miners
+    that make every pair of a basket: a whole text has up to millions of pairs, nearly all of words that are not frequent."""
+    tx = words(spark, sf_dir)
+    return mining.narrowed(tx, min_count(theta, tx.count()))[0]
+
+
 def user_days(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(user, day) -> event types, ordered by time: the stream workload."""
     day = F.datediff(F.to_date("ts"), F.lit("2020-01-01").cast("date"))

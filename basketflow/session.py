@@ -80,3 +80,16 @@ class Tables:
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """``df`` written as a table under the shared checkpoint folder and read again.
+
+    Like ``cut``, but Spark then plans with the table's true size. Its estimate for a checkpoint is that of the plan before;
+    over loops of joins such estimates multiply into numbers of millions of digits. The tables of an application lie in one
+    folder named by it, which may go when it has ended.
+    """
+    spark = df.sparkSession
+    path = f"{checkpoint_dir(spark)}/{spark.sparkContext.applicationId}-tables/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)

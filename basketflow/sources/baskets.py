@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from basketflow.functions.numbering import numbered
-from basketflow.session import cut
+from basketflow.session import stored as cut
 
 
 def build(rows: DataFrame, tid: str = "tid", item: str = "item", seq: Column | None = None, max_len: int | None = None, as_text: bool = True) -> DataFrame:

@@ -14,7 +14,7 @@ from pyspark.sql.types import LongType, StringType, StructField, StructType
 from basketflow.functions.thresholds import Limits, Number
 from basketflow.operators import mining
 from basketflow.operators.elimination import EliminationMiner
-from basketflow.session import cut
+from basketflow.session import stored as cut
 
 
 def tumbling_baskets(events: DataFrame, key: str, item: str, width: str, watermark: str, ts: str = "ts") -> DataFrame:
@@ -42,7 +42,7 @@ def mine_batches(baskets: DataFrame, path: str, checkpoint: str, theta: Number,
     def write(batch: DataFrame, batch_id: int) -> None:
         tx = batch if keep_one_in == 1 else batch.where(F.pmod(F.xxhash64("tid"), F.lit(keep_one_in)) == 0)
         tx = cut(tx.withColumn("seg", F.pmod(F.xxhash64("tid"), F.lit(parts)).cast("int")))
-        summary, _ = mining.segments(tx, theta, eps_rel, max_k=max_k)
+        summary, _ = mining.segments(tx, theta, eps_rel, max_k=max_k, items_first=False, alone=False)
         summary.itemsets.write.mode("overwrite").parquet(f"{path}/itemsets/batch_id={batch_id}")
         summary.meta.select(F.col("n").cast("long").alias("n"), F.col("c").cast("long").alias("c"), F.lit(keep_one_in).alias("one_in")).write.mode("overwrite").parquet(f"{path}/meta/batch_id={batch_id}")
 

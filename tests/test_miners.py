@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from basketflow.functions.thresholds import Limits, min_count
-from basketflow.operators import condensed, exact, items, mining, segment_miners
+from basketflow.operators import condensed, exact, items, measures, mining, segment_miners
 from basketflow.sources import baskets, readers
 
 SIX = ["ABDE", "BCE", "ABE", "ABC", "AC", "BC"]
@@ -86,7 +86,7 @@ def test_segments_keep_the_guarantee(spark, reduction, keep):
 
 def test_merge_and_rebound(spark):
     rows = skewed(400, seed=7, universe=20)
-    parts = [mining.segments(tx(spark, rows).where(F.col("tid") % 2 == h).withColumn("seg", F.floor(F.col("tid") / 50)), "0.1", "1", max_k=4)[0] for h in (0, 1)]
+    parts = [mining.segments(tx(spark, rows).where(F.col("tid") % 2 == h).withColumn("seg", F.floor(F.col("tid") / 50)), "0.1", "1", max_k=4, items_first=False, alone=False)[0] for h in (0, 1)]
     one = mining.merge(parts)
     guarantee(rows, mining.answer(one), one.meta.first()["c"], "0.1", "1")
     x = sum(len(set(r)) * (len(set(r)) - 1) // 2 for r in rows)
@@ -106,8 +106,10 @@ def test_lossy_and_false_negative_bounds(spark):
     rows = skewed(600, seed=9)
     t = tx(spark, rows).withColumn("seg", F.floor(F.col("tid") / 60))
     true, n = supports(rows, 2), len(rows)
-    for update in ("local", "tracked"):
-        found = segment_miners.lossy_itemsets(t, "0.1", "0.05", k=3, max_k=2, update=update)
+    ways = [segment_miners.lossy_itemsets(t, "0.1", "0.05", k=3, max_k=2, prune=prune) for prune in (True, False)]
+    for shards, on_disk in ((1, False), (1, True), (3, False)):
+        ways.append(segment_miners.lossy_answer(segment_miners.lossy_shards(t, "0.05", k=3, max_k=2, shards=shards, on_disk=on_disk), "0.1", "0.05", k=3))
+    for found in ways:
         got = {tuple(r["itemset"]): (r["cnt"], r["cnt_upper"]) for r in found.collect()}
         assert all(s in got for s, v in true.items() if v > 0.1 * n)
         assert all(true[s] >= 0.05 * n and lo <= true[s] <= hi for s, (lo, hi) in got.items())
@@ -137,10 +139,11 @@ def test_closed_maximal_and_cover(spark):
     assert set(top) <= set(closed)
     for s, v in every.items():
         assert any(set(s) <= set(q) and w == v for q, w in closed.items())
-    # A set that is maximal in each half need not be maximal in the whole.
-    halves = [["AB", "AB", "C"], ["A", "ABC", "ABC"]]
-    tops = [set(told(condensed.maximal(exact.levelwise(tx(spark, h), "0.6", boundary="ge")))) for h in halves]
-    assert tops[0] != set(told(condensed.maximal(exact.levelwise(tx(spark, halves[0] + halves[1]), "0.6", boundary="ge")))) or tops[0] != tops[1]
+    # The maximal sets of the halves don't give those of the whole, whose only one is in neither answer.
+    halves = [["AB", "AB", "D", "D"], ["AC", "AC", "D", "E"]]
+    one, two = ({"".join(x) for x in told(condensed.maximal(exact.levelwise(tx(spark, h), "0.5", boundary="ge")))} for h in halves)
+    whole = {"".join(x) for x in told(condensed.maximal(exact.levelwise(tx(spark, halves[0] + halves[1]), "0.5", boundary="ge")))}
+    assert one == {"AB", "D"} and two == {"AC"} and whole == {"A"}
     chosen = condensed.delta_cover(freq, 0.0).collect()
     assert {tuple(r["itemset"]) for r in chosen} == set(closed)
 
@@ -154,3 +157,23 @@ def test_sources(spark, tmp_path):
     assert baskets.build(readers.csv_items(spark, str(tmp_path / "b.csv"))).first()["items"] == ["x", "y"]
     readers.write_levels(exact.levelwise(tx(spark, SIX), "0.3"), str(tmp_path / "levels"))
     assert (tmp_path / "levels" / "level=1").exists()
+
+
+def test_narrowed_keeps_transactions_and_every_frequent_set(spark):
+    rows = skewed(300, seed=4)
+    t = tx(spark, rows)
+    least = min_count("0.1", len(rows))
+    narrow, singles = mining.narrowed(t, least)
+    assert narrow.count() == len(rows) and told(singles) == {s: v for s, v in supports(rows, 1).items() if v >= least}
+    want = {s: v for s, v in supports(rows, 4).items() if v >= least}
+    assert told(exact.levelwise(narrow, "0.1", 4)) == want
+    for segment in (None, "seg"):
+        dealt = t.withColumn("seg", F.floor(F.col("tid") / 70))
+        assert told(mining.two_pass(dealt, "0.1", "0.5", segment=segment, max_k=4)) == want
+
+
+def test_measured_scans(spark):
+    t = tx(spark, skewed(200)).cache()
+    assert measures.scans(t, lambda x: x) == 1
+    assert measures.scans(t, lambda x: mining.sequential(x, "0.1", "0.5", shards=2).rows) == 1
+    assert measures.scans(t, lambda x: exact.vertical(x, "0.1")) >= 2
