@@ -10,7 +10,7 @@ from pyspark.sql.window import Window
 
 from basketflow.functions.thresholds import Number, min_count
 from basketflow.operators import items
-from basketflow.session import cut
+from basketflow.session import stored as cut
 
 
 def hierarchical_heavy_hitters(leaves: DataFrame, parents: list[DataFrame], phi: Number, boundary: str = "gt") -> DataFrame:
@@ -57,10 +57,11 @@ def top_k(weights: DataFrame, k: int) -> DataFrame:
 class TopKCoordinator:
     """Keeps a top-k over sites: each site has an adjustment for each item, summing to 0 over the sites, and while every site's
     adjusted values put the top-k items first, nothing is sent. Sites name the items that break this; a resolution gathers
-    only those and the top-k, and deals out their slack anew, until no site is broken."""
+    only those and the top-k, and deals out their slack anew, until no site is broken. With a ``tolerance`` an item outside
+    may weigh up to that part of the k-th total more than an item inside; the sites share this slack evenly."""
 
-    def __init__(self, k: int):
-        self.k = k
+    def __init__(self, k: int, tolerance: float = 0.0):
+        self.k, self.tolerance, self.slack = k, tolerance, 0.0
         self.values: dict[str, dict[str, float]] = defaultdict(lambda: defaultdict(float))
         self.adjust: dict[str, dict[str, float]] = defaultdict(lambda: defaultdict(float))
         self.top: list[str] = []
@@ -71,7 +72,7 @@ class TopKCoordinator:
         held, out = set(self.top), set()
         for s, values in self.values.items():
             own = self.adjust[s]
-            low = min(values[x] + own[x] for x in held)
+            low = min(values[x] + own[x] for x in held) + self.slack
             over = {x for x in values if x not in held and values[x] + own[x] > low}
             self.sent += len(over)
             out |= over
@@ -92,16 +93,17 @@ class TopKCoordinator:
         self.resolutions += 1
         total = {x: sum(v[x] for v in self.values.values()) for x in among}
         self.top = sorted(total, key=lambda x: (-total[x], x))[: self.k]
+        self.slack = self.tolerance * total[self.top[-1]] / len(self.values) if self.top else 0.0
         for v in self.values:
             for x in among:
                 self.adjust[v][x] = total[x] / len(self.values) - self.values[v][x]
         self.sent += 2 * len(among) * len(self.values)
 
 
-def monitor_top_k(cells: DataFrame, k: int) -> tuple[list[tuple[str, float]], DataFrame]:
+def monitor_top_k(cells: DataFrame, k: int, tolerance: float = 0.0) -> tuple[list[tuple[str, float]], DataFrame]:
     """Run the coordinator over (epoch, site, item, w) aggregates (sites x items of them for each epoch, streamed to the
     driver): the final top-k and (method, messages, resolutions) beside shipping every cell each epoch."""
-    c, epoch, batch, shipped = TopKCoordinator(k), None, [], 0
+    c, epoch, batch, shipped = TopKCoordinator(k, tolerance), None, [], 0
     for r in cells.orderBy("epoch").toLocalIterator():
         if r["epoch"] != epoch and batch:
             c.epoch(batch)

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from basketflow.functions.thresholds import Number, min_count, support_level
-from basketflow.session import cut
+from basketflow.session import stored as cut
 
 
 def sequences(rows: DataFrame, theta: Number, max_length: int, boundary: str = "ge") -> DataFrame:
@@ -43,6 +43,31 @@ def edge_patterns(edges: DataFrame, theta: Number, boundary: str = "gt") -> Data
     return one.unionByName(two).groupBy("pattern").agg(F.count_distinct("gid").alias("cnt")).where(F.col("cnt") >= least)
 
 
+def two_edge_patterns(edges: DataFrame, theta: Number, boundary: str = "gt") -> DataFrame:
+    """(pattern, cnt) of labelled patterns with one edge or two that share a node; ``edges``: gid, src, src_label, dst, dst_label.
+
+    ``a->b`` is an edge, ``a->b->c`` a path over three nodes, ``a->b+c`` two edges out of one node, ``a+b->c`` two into one.
+    Support counts graphs. Edges aren't joined with edges: a node's neighbours are folded to counts by label, and pairs are
+    made of labels, so a node costs at most the square of the number of labels.
+    """
+    least = min_count(support_level(theta), edges.select("gid").distinct().count(), boundary)
+    one = edges.select("gid", F.concat("src_label", F.lit("->"), "dst_label").alias("pattern")).distinct()
+    side = lambda at, label, other, other_label, name: edges.groupBy("gid", F.col(at).alias("node"), F.col(label).alias("label"), F.col(other_label).alias("near")).agg(F.count_distinct(other).alias("n"), F.min(other).alias("one")).groupBy("gid", "node", "label").agg(F.array_sort(F.collect_list(F.struct("near", "n", "one"))).alias(name))
+    outs, ins = side("src", "src_label", "dst", "dst_label", "outs"), side("dst", "dst_label", "src", "src_label", "ins")
+
+    def stars(c: str):
+        twice = F.transform(F.filter(c, lambda x: x["n"] > 1), lambda x: F.concat(x["near"], F.lit("+"), x["near"]))
+        mixed = F.flatten(F.transform(c, lambda x, i: F.transform(F.slice(c, i + 2, F.greatest(F.size(c) - i - 1, F.lit(0))), lambda y: F.concat(x["near"], F.lit("+"), y["near"]))))
+        return F.explode(F.concat(twice, mixed)).alias("pair")
+
+    out_stars = outs.select("gid", "label", stars("outs")).select("gid", F.concat("label", F.lit("->"), "pair").alias("pattern"))
+    in_stars = ins.select("gid", "label", stars("ins")).select("gid", F.concat("pair", F.lit("->"), "label").alias("pattern"))
+    # A path needs two different ends: one node on both sides doesn't make one.
+    ends = F.flatten(F.transform("ins", lambda a: F.transform(F.filter("outs", lambda b: ~((a["n"] == 1) & (b["n"] == 1) & (a["one"] == b["one"]))), lambda b: F.concat(a["near"], F.lit("->"), F.col("label"), F.lit("->"), b["near"]))))
+    paths = ins.join(outs, ["gid", "node", "label"]).select("gid", F.explode(ends).alias("pattern"))
+    return one.unionByName(out_stars).unionByName(in_stars).unionByName(paths).groupBy("pattern").agg(F.count_distinct("gid").alias("cnt")).where(F.col("cnt") >= least)
+
+
 _TAG = re.compile(r"<!--.*?-->|<(script|style)\b.*?</\1\s*>|<(/?)([a-zA-Z][a-zA-Z0-9]*)[^>]*>", re.S | re.I)
 _VOID = frozenset("area base br col embed hr img input link meta source track wbr".split())
 

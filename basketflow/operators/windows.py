@@ -11,8 +11,8 @@ from pyspark.sql import functions as F
 
 from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Limits, Number, fraction
-from basketflow.operators import mining
-from basketflow.session import cut
+from basketflow.operators import exact, mining
+from basketflow.session import stored as cut
 
 
 def landmark(tx: DataFrame, start, miner: Callable[[DataFrame], DataFrame], key: str = "seq") -> DataFrame:
@@ -54,13 +54,15 @@ def sliding(tx: DataFrame, width: int, slide: int, theta: Number, max_k: int, pl
     return found.select(((F.col("end") + 1) * slide).alias("win_end"), F.size("itemset").alias("level"), "itemset", "cnt")
 
 
-def recomputed(tx: DataFrame, width: int, ends: list[int], miner: Callable[[DataFrame], DataFrame], place: str = "place") -> DataFrame:
-    """The exact reference: the miner run again on each window."""
-    out = None
-    for end in ends:
-        own = miner(tx.where(F.col(place).between(end - width + 1, end))).select(F.lit(end).cast("long").alias("win_end"), "level", "itemset", "cnt")
-        out = own if out is None else out.unionByName(own)
-    return out
+def recomputed(tx: DataFrame, width: int, slide: int, theta: Number, max_k: int | None = None, place: str = "place", boundary: str = "gt") -> DataFrame:
+    """The exact reference: every window is mined again, level by level, from a copy of its transactions; windows side by side."""
+    end = F.floor((F.col(place) - 1) / slide).cast("long")
+    last = tx.agg(F.floor((F.max(place) - 1) / slide).cast("long").alias("last"))
+    copies = tx.crossJoin(F.broadcast(last)).select("tid", "items", F.explode(F.sequence(end, F.least(end + (width // slide - 1), F.col("last")))).alias("seg"))
+    copies = cut(copies)
+    limits = cut(copies.groupBy("seg").agg(F.count(F.lit(1)).alias("n")).select("seg", (_least(F.col("n"), theta, boundary) - 1).cast("long").alias("limit")))
+    found = exact.local_frequent(copies, limits, max_k)
+    return found.select(((F.col("seg") + 1) * slide).alias("win_end"), F.size("itemset").alias("level"), "itemset", "cnt")
 
 
 def sliding_time(tx: DataFrame, width: str, slide: str, theta: Number, max_k: int, ts: str = "ts", watermark: str | None = None, boundary: str = "gt") -> DataFrame:
@@ -118,7 +120,7 @@ def damped_exact(tx: DataFrame, decay: float, theta: Number, max_k: int, now: in
 
 
 class DampedLattice:
-    """Counts with the arrival at which they were last touched; only subsets of an arrival are updated. A new set enters with
+    """Counts with the place at which they were last touched; only subsets of an arrival are updated. A new set enters with
     an estimate from its subsets: it can't have weighed more than the least of them before."""
 
     def __init__(self, decay: float, significant: float, max_k: int):
@@ -129,9 +131,13 @@ class DampedLattice:
         cell = self.cells.get(s)
         return 0.0 if cell is None else cell[0] * self.decay ** (self.now - cell[1])
 
-    def add(self, items: tuple) -> None:
-        self.now += 1
-        self.total = self.total * self.decay + 1
+    def move_to(self, place: int) -> None:
+        self.total *= self.decay ** (place - self.now)
+        self.now = place
+
+    def add(self, items: tuple, place: int | None = None) -> None:
+        self.move_to(self.now + 1 if place is None else place)
+        self.total += 1
         before = dict.fromkeys((), 0.0)
         for k in range(1, min(self.max_k, len(items)) + 1):
             for s in combinations(items, k):
@@ -141,7 +147,7 @@ class DampedLattice:
                     old = 0.0
                 else:
                     below = [s[:i] + s[i + 1 :] for i in range(k)]
-                    if any(b not in self.cells or self.weight(b) < self.significant * self.total for b in below):
+                    if any(b not in before or before[b] < self.significant * self.total for b in below):
                         continue
                     old = min(before[b] for b in below)
                 before[s] = old
@@ -151,30 +157,54 @@ class DampedLattice:
         self.cells = {s: c for s, c in self.cells.items() if len(s) == 1 or self.weight(s) >= self.significant * self.total}
 
 
-def damped_lattice(tx: DataFrame, decay: float, theta: Number, significant: float, max_k: int, every: int = 200) -> DataFrame:
-    """(level, itemset, weight) by the lattice estimator, one ordered stream; never under the exact weight of a held set."""
+def damped_lattice(tx: DataFrame, decay: float, theta: Number, significant: float, max_k: int, every: int = 200, shards: int = 1, place: str = "place") -> DataFrame:
+    """(level, itemset, weight) by the lattice estimator in each shard (stable hash of tid), in the order of ``place``; weights
+    of shards add up. A shard that doesn't hold a set counts with the most that it may weigh there: less than ``significant``
+    of the shard's weight before its last arrival, and that arrival. Never under the exact weight."""
     t = float(fraction(theta))
+    end = tx.agg(F.max(place)).first()[0] or 0
 
     def run(batches):
-        m = DampedLattice(decay, significant, max_k)
+        m, shard, seen = None, None, 0
+
+        def close():
+            m.move_to(end)
+            most = m.significant * m.total + 1
+            rows = [(list(s), m.weight(s), 0.0) for s in m.cells] + [(None, m.total, most)]
+            yield pa.RecordBatch.from_arrays([pa.array([shard] * len(rows), pa.int32()), pa.array([r[0] for r in rows], pa.list_(pa.string())), pa.array([r[1] for r in rows], pa.float64()), pa.array([r[2] for r in rows], pa.float64())], ["shard", "itemset", "weight", "most"])
+
         for b in batches:
-            for items in b.column(0).to_pylist():
-                m.add(tuple(items))
-                if m.now % every == 0:
+            for own, at, items in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if own != shard:
+                    if m is not None:
+                        yield from close()
+                    m, shard, seen = DampedLattice(decay, significant, max_k), own, 0
+                m.add(tuple(items), at)
+                seen += 1
+                if seen % every == 0:
                     m.prune()
-        rows = [(list(s), m.weight(s)) for s in m.cells if m.weight(s) > t * m.total]
-        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.list_(pa.string())), pa.array([r[1] for r in rows], pa.float64())], ["itemset", "weight"])
+        if m is not None:
+            yield from close()
 
-    ordered = tx.coalesce(1).sortWithinPartitions("seq", "tid").select(F.col("items").cast("array<string>").alias("items"))
-    return ordered.mapInArrow(run, "itemset array<string>, weight double").select(F.size("itemset").alias("level"), "itemset", "weight")
+    dealt = tx.select(F.pmod(F.xxhash64("tid"), F.lit(shards)).cast("int").alias("shard"), F.col(place).cast("long").alias("at"), F.col("items").cast("array<string>").alias("items"))
+    ordered = dealt.repartition(shards, "shard").sortWithinPartitions("shard", "at")
+    out = cut(ordered.mapInArrow(run, "shard int, itemset array<string>, weight double, most double"))
+    own = out.where("itemset IS NULL")
+    total, most = own.agg(F.coalesce(F.sum("weight"), F.lit(0.0)), F.coalesce(F.sum("most"), F.lit(0.0))).first()
+    held = out.where("itemset IS NOT NULL").drop("most").join(own.select("shard", "most"), "shard")
+    # A single item that a shard doesn't hold has never come there.
+    extra = F.when(F.size("itemset") == 1, F.lit(0.0)).otherwise(F.lit(most) - F.sum("most"))
+    sums = held.groupBy("itemset").agg(F.sum("weight").alias("own"), extra.alias("extra"))
+    return sums.select(F.size("itemset").alias("level"), "itemset", (F.col("own") + F.greatest("extra", F.lit(0.0))).alias("weight")).where(F.col("weight") > t * total)
 
 
 #: Granularity of cells by age, newest first: (seconds of a cell, cells of that size).
 TILTED = ((86_400, 7), (7 * 86_400, 2), (14 * 86_400, 1_000))
 
 
-def tilted_cells(tx: DataFrame, max_k: int, now: Column, scheme=TILTED, ts: str = "ts") -> DataFrame:
+def tilted_cells(tx: DataFrame, max_k: int, now: Column, scheme=TILTED, ts: str = "ts", weight: Column | None = None) -> DataFrame:
     """(grain, cell_start, itemset, cnt): counts in cells that grow with their age. Each transaction is in exactly one cell.
+    With ``weight`` the transactions inside a cell are weighed, and ``weight`` is the sum beside their number.
 
     Cells are aligned to the epoch: a transaction of age a lies in the finest grain whose span still holds its cell.
     """
@@ -190,9 +220,16 @@ def tilted_cells(tx: DataFrame, max_k: int, now: Column, scheme=TILTED, ts: str
     for seconds, low in reversed(edges):
         grain = F.when(second >= low, F.lit(seconds).cast("long")).otherwise(grain)
     placed = tx.withColumn("grain", grain).withColumn("cell_start", (F.floor(second / F.col("grain")) * F.col("grain")).cast("long"))
-    return subset_rows(placed, ["grain", "cell_start"], max_k).groupBy("grain", "cell_start", "itemset").agg(F.count(F.lit(1)).alias("cnt"))
+    if weight is None:
+        return subset_rows(placed, ["grain", "cell_start"], max_k).groupBy("grain", "cell_start", "itemset").agg(F.count(F.lit(1)).alias("cnt"))
+    weighed = subset_rows(placed.withColumn("_w", weight), ["grain", "cell_start", "_w"], max_k)
+    return weighed.groupBy("grain", "cell_start", "itemset").agg(F.count(F.lit(1)).alias("cnt"), F.sum("_w").alias("weight"))
 
 
 def tilted_query(cells: DataFrame, start: int, end: int) -> DataFrame:
-    """(itemset, cnt) of the cells that begin in [start, end) seconds: exact where the ends are cell borders."""
-    return cells.where((F.col("cell_start") >= start) & (F.col("cell_start") < end)).groupBy("itemset").agg(F.sum("cnt").alias("cnt"))
+    """(itemset, cnt, cnt_upper) over [start, end) seconds from the cells that cover it: cells inside count for sure, a cell
+    over an end of the interval may hold any part of its count. Both are equal where the ends are cell borders."""
+    first, after = F.col("cell_start"), F.col("cell_start") + F.col("grain")
+    inside = (first >= start) & (after <= end)
+    cover = cells.where((first < end) & (after > start))
+    return cover.groupBy("itemset").agg(F.sum(F.when(inside, F.col("cnt")).otherwise(0)).alias("cnt"), F.sum("cnt").alias("cnt_upper"))
