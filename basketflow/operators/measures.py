@@ -10,11 +10,7 @@ from pyspark.sql import functions as F
 
 from basketflow.functions.thresholds import Limits, fraction, pairs
 from basketflow.operators import exact
-from basketflow.session import cut
-
-#: Scans of the data that each method makes, beside the count of transactions.
-PASSES = {"sequential": 1, "segments": 1, "lossy": 1, "false_negative": 1, "online_intervals": 1, "two_pass": 2, "partition": 2, "growth": 2, "sample": 2, "vertical": 1}
-
+from basketflow.session import stored as cut
 
 def false_negatives(truth: DataFrame, reported: DataFrame) -> DataFrame:
     """Frequent sets that were not reported."""
@@ -112,6 +108,20 @@ def throughput(run: Callable[[], DataFrame], n: int) -> dict[str, float]:
     return {"seconds": s, "per_second": n / s if s else float("inf"), "rows": rows}
 
 
+def scans(tx: DataFrame, run: Callable[[DataFrame], DataFrame]) -> float:
+    """How often a method reads the transactions, measured: rows that passed while it ran, by their number."""
+    n = tx.count()
+    read = tx.sparkSession.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            read.add(b.num_rows)
+            yield b
+
+    run(tx.mapInArrow(count, tx.schema)).count()
+    return read.value / n if n else 0.0
+
+
 def eps_sweep(tx: DataFrame, theta, eps_list: list, max_k: int = 3) -> DataFrame:
     """For each eps: the sets reported, those frequent, and c beside its bound, for segment elimination; ``tx`` has ``seg``."""
     from basketflow.operators import mining

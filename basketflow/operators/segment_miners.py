@@ -3,52 +3,76 @@
 from __future__ import annotations
 
 from itertools import combinations
+from math import ceil
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Number, chernoff_error, chernoff_observations, fraction, min_count, support_level
 from basketflow.operators import exact
 from basketflow.operators.items import _folded
-from basketflow.session import cut
+from basketflow.operators.lossy_miner import LossyMiner
+from basketflow.session import stored as cut
 
 
-def lossy_itemsets(tx: DataFrame, theta: Number, eps_abs: Number, k: int = 1, max_k: int | None = None, update: str = "local", prune: bool = True) -> DataFrame:
-    """Lossy segment counting of itemsets; ``seg`` numbers segments of k * ceil(1 / eps) transactions from 0.
+def lossy_itemsets(tx: DataFrame, theta: Number, eps_abs: Number, k: int = 1, max_k: int | None = None, prune: bool = True) -> DataFrame:
+    """Lossy segment counting of itemsets without order: ``seg`` numbers segments of k * ceil(1 / eps) transactions from 0.
 
-    ``local`` adds up only the counts over k of each segment: no order is needed and at most k are lost in each. ``tracked``
-    also adds smaller counts of sets that the summary holds; segments are then folded one by one, the summary a written table.
-    Returns (level, itemset, cnt, cnt_upper) with cnt at theta - eps or more.
+    Only the counts over k of each segment are added up: at most k are lost in each. With ``prune`` an entry whose count and
+    possible loss fall to segments * k is forgotten until it is over k in a segment again. Returns (level, itemset, cnt,
+    cnt_upper) with cnt at theta - eps or more.
     """
     n = tx.agg(F.count(F.lit(1)).alias("n"), (F.max("seg") + 1).alias("segments"))
-    if update == "tracked":
-        return _tracked(cut(tx), cut(n), theta, eps_abs, k, max_k)
     limits = tx.select("seg").distinct().select("seg", F.lit(k).alias("limit"))
     local = exact.local_frequent(cut(tx), limits, max_k)
     return _folded(local, n, theta, eps_abs, k, prune, "itemset").select(F.size("itemset").alias("level"), "itemset", "cnt", "cnt_upper")
 
 
-def _tracked(tx: DataFrame, n: DataFrame, theta: Number, eps_abs: Number, k: int, max_k: int | None) -> DataFrame:
-    row = n.first()
-    held = None
-    for s in range(row["segments"] or 0):  # one round for each segment: it needs what the ones before left
-        own = tx.where(F.col("seg") == s)
-        one = own.select("seg").distinct().select("seg", F.lit(k).alias("limit"))
-        new = exact.local_frequent(own, one, max_k).select("itemset", "cnt")
-        if held is None:
-            now = new.select("itemset", "cnt", F.lit(0).cast("long").alias("missed"))
-        else:
-            seen = exact.recount(own, held, 1).select("itemset", F.col("cnt").alias("seen"))
-            old = held.join(seen, "itemset", "left").select("itemset", (F.col("cnt") + F.coalesce("seen", F.lit(0))).alias("cnt"), "missed")
-            now = old.unionByName(new.join(held, "itemset", "left_anti").select("itemset", "cnt", F.lit(s * k).cast("long").alias("missed")))
-        held = cut(now.where(F.col("cnt") + F.col("missed") > (s + 1) * k))
-    level = fraction(theta) - fraction(eps_abs)
-    least = min_count(level, row["n"], "ge")
-    if held is None:
-        return exact.with_level(it.counts(tx, 1)).limit(0).withColumn("cnt_upper", F.lit(0).cast("long"))
-    return held.where(F.col("cnt") >= least).select(F.size("itemset").alias("level"), "itemset", "cnt", (F.col("cnt") + F.col("missed")).alias("cnt_upper"))
+_LOSSY = pa.schema([("kind", pa.string()), ("shard", pa.int32()), ("itemset", pa.list_(pa.string())), ("cnt", pa.int64()), ("missed", pa.int64()), ("n", pa.int64()), ("segments", pa.int64()), ("buffered", pa.int64()), ("counted", pa.int64()), ("entries", pa.int64()), ("stored", pa.int64())])
+_LOSSY_DDL = "kind string, shard int, itemset array<string>, cnt long, missed long, n long, segments long, buffered long, counted long, entries long, stored long"
+
+
+def lossy_shards(tx: DataFrame, eps_abs: Number, k: int = 1, max_k: int | None = None, shards: int = 1, prune: bool = True, on_disk: bool = False) -> DataFrame:
+    """Lossy segment counting with its summary, in the order of ``seq`` in each shard (stable hash of tid): a row of kind set
+    for each entry (cnt, and at most ``missed`` before it was entered), and a row of kind meta for each shard with n, segments
+    and the most items buffered, sets counted in a segment, entries held, and bytes of the summary written between segments."""
+    size = k * ceil(1 / fraction(eps_abs))
+
+    def mine(batches):
+        miner, shard = None, None
+
+        def close():
+            miner.close()
+            rows = [{"kind": "meta", "shard": shard, "n": miner.n, "segments": miner.segments, "buffered": miner.peak_buffer, "counted": miner.peak_counted, "entries": miner.peak_entries, "stored": miner.peak_stored}]
+            rows += [{"kind": "set", "shard": shard, "itemset": list(s), "cnt": c, "missed": m} for s, (c, m) in miner.held.items()]
+            for at in range(0, len(rows), 10_000):
+                yield pa.RecordBatch.from_pylist(rows[at : at + 10_000], schema=_LOSSY)
+
+        for b in batches:
+            for own, items in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                if own != shard:
+                    if miner is not None:
+                        yield from close()
+                    miner, shard = LossyMiner(size, k, max_k, prune, on_disk), own
+                miner.add(tuple(items))
+        if miner is not None:
+            yield from close()
+
+    dealt = tx.select(F.pmod(F.xxhash64("tid"), F.lit(shards)).cast("int").alias("shard"), "seq", "tid", F.col("items").cast("array<string>").alias("items"))
+    ordered = dealt.repartition(shards, "shard").sortWithinPartitions("shard", "seq", "tid").select("shard", "items")
+    return cut(ordered.mapInArrow(mine, _LOSSY_DDL))
+
+
+def lossy_answer(run: DataFrame, theta: Number, eps_abs: Number, k: int = 1) -> DataFrame:
+    """(level, itemset, cnt, cnt_upper) at theta - eps or more from the shards of ``lossy_shards``: counts add up, and a shard
+    that doesn't hold a set may have lost k of it in each of its segments."""
+    meta = run.where("kind = 'meta'")
+    row = meta.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("segments"), F.lit(0)).alias("segments")).first()
+    sets = run.where("kind = 'set'").join(meta.select("shard", F.col("segments").alias("own")), "shard")
+    sums = sets.groupBy("itemset").agg(F.sum("cnt").alias("cnt"), F.sum(F.col("missed") - F.col("own") * k).alias("less"))
+    least = max(1, min_count(fraction(theta) - fraction(eps_abs), row["n"], "ge"))
+    return sums.where(F.col("cnt") >= least).select(F.size("itemset").alias("level"), "itemset", "cnt", (F.col("cnt") + row["segments"] * k + F.col("less")).alias("cnt_upper"))
 
 
 def false_negative_itemsets(tx: DataFrame, theta: Number, delta: Number, k: int = 1, max_k: int | None = None) -> DataFrame:
@@ -95,20 +119,39 @@ class OnlineIntervals:
         self.cells = {s: c for s, c in self.cells.items() if s not in gone}
 
 
-def online_intervals(tx: DataFrame, theta: Number, max_k: int | None = None, every: int = 500) -> DataFrame:
-    """(level, itemset, cnt, cnt_upper) after one ordered pass: support lies between. Sets that can't be frequent are pruned
-    each ``every`` arrivals. One stream, one miner: a second pass (``exact.recount``) makes it exact."""
+def online_intervals(tx: DataFrame, theta: Number, max_k: int | None = None, every: int = 500, shards: int = 1) -> DataFrame:
+    """(level, itemset, cnt, cnt_upper): support lies between. In each shard (stable hash of tid) one pass in the order of
+    ``seq``; sets that can't be frequent there are pruned each ``every`` arrivals. A set over theta of all is over theta of
+    some shard; a shard that doesn't report a set has at most theta of its arrivals with it. A second pass
+    (``exact.recount``) makes the answer exact."""
+    limit = support_level(theta)
 
     def run(batches):
-        m = OnlineIntervals(theta, max_k)
+        m, shard = None, None
+
+        def close():
+            m.prune()
+            rows = [(list(s), c[0], c[0] + c[2]) for s, c in m.cells.items() if c[0] + c[2] > m.theta * m.n]
+            rows.append((None, m.n, m.n * limit.numerator // limit.denominator))
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.list_(pa.string())), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64()), pa.array([shard] * len(rows), pa.int32())], ["itemset", "cnt", "cnt_upper", "shard"])
+
         for b in batches:
-            for items in b.column(0).to_pylist():
+            for own, items in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                if own != shard:
+                    if m is not None:
+                        yield from close()
+                    m, shard = OnlineIntervals(theta, max_k), own
                 m.add(tuple(items))
                 if m.n % every == 0:
                     m.prune()
-        m.prune()
-        rows = [(list(s), c[0], c[0] + c[2]) for s, c in m.cells.items() if c[0] + c[2] > m.theta * m.n]
-        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.list_(pa.string())), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.int64())], ["itemset", "cnt", "cnt_upper"])
-
-    ordered = tx.coalesce(1).sortWithinPartitions("seq", "tid").select(F.col("items").cast("array<string>").alias("items"))
-    return ordered.mapInArrow(run, "itemset array<string>, cnt long, cnt_upper long").select(F.size("itemset").alias("level"), "itemset", "cnt", "cnt_upper")
+        if m is not None:
+            yield from close()
+
+    dealt = tx.select(F.pmod(F.xxhash64("tid"), F.lit(shards)).cast("int").alias("shard"), "seq", "tid", F.col("items").cast("array<string>").alias("items"))
+    ordered = dealt.repartition(shards, "shard").sortWithinPartitions("shard", "seq", "tid").select("shard", "items")
+    out = cut(ordered.mapInArrow(run, "itemset array<string>, cnt long, cnt_upper long, shard int"))
+    n, most = out.where("itemset IS NULL").agg(F.coalesce(F.sum("cnt"), F.lit(0)), F.coalesce(F.sum("cnt_upper"), F.lit(0))).first()
+    own = out.where("itemset IS NULL").select("shard", F.col("cnt_upper").alias("most"))
+    sums = out.where("itemset IS NOT NULL").join(own, "shard").groupBy("itemset").agg(F.sum("cnt").alias("cnt"), F.sum(F.col("cnt_upper") - F.col("most")).alias("more"))
+    told = sums.select(F.size("itemset").alias("level"), "itemset", "cnt", (F.lit(most) + F.col("more")).alias("cnt_upper"))
+    return told.where(F.col("cnt_upper") >= min_count(limit, n))
