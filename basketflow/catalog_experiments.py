@@ -2,64 +2,51 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import functions as F
 
-from basketflow.functions.thresholds import Limits, min_count
+from basketflow.functions.thresholds import Limits, fraction, min_count
 from basketflow.operators import exact, items, measures, mining, neighbours, segment_miners
-from basketflow.plans import oracles
+from basketflow.plans import oracles, planner
 from basketflow.plans import workloads as w
 from basketflow.registry import by_key, query, told
-from basketflow.session import cut
+from basketflow.session import stored as cut
 
-_ALL_WORDS = r"SELECT doc_id AS tid, UNNEST(regexp_extract_all(lower(text), '[^\x20\x09-\x0D]+')) AS item FROM documents"
+_ALL_WORDS = w.ROWS_SQL["words"]
 
 
-@query("growth_words_full", oracles.frequent(_ALL_WORDS, "0.4", 3))
+@query("growth_words_full", oracles.frequent(_ALL_WORDS, "0.4", 6))
 def growth_words_full(spark, sf_dir):
-    """Pattern growth on all words of all documents: long, skewed baskets."""
-    return told(exact.growth(cut(w.words(spark, sf_dir, None)), "0.4", max_k=3))
-
+    """Pattern growth on all words of all documents: long, skewed baskets, sets of every size."""
+    return told(exact.growth(cut(w.words(spark, sf_dir)), "0.4"))
 
-@query("growth_words_whole")
-def growth_words_whole(spark, sf_dir):
-    """Pattern growth on all words of all documents, sets of every size; without SQL, which stops at triples."""
-    return told(exact.growth(cut(w.words(spark, sf_dir, None)), "0.4"))
 
-
-@query("levelwise_attributes", oracles.frequent(oracles.keyed_rows(w.ATTRIBUTES_SQL, 5), "0.02", 3))
+@query("levelwise_attributes", oracles.frequent(oracles.keyed_rows(w.ATTRIBUTES_SQL, 5), "0.02", 5))
 def levelwise_attributes(spark, sf_dir):
-    return told(exact.levelwise(cut(w.attributes(spark, sf_dir)), "0.02", 3))
+    return told(exact.levelwise(cut(w.attributes(spark, sf_dir)), "0.02"))
 
 
-@query("levelwise_dense", oracles.frequent(w.ROWS_SQL["dense"], "0.45", 2))
+@query("levelwise_dense", oracles.frequent(w.ROWS_SQL["dense"], "0.45", 3))
 def levelwise_dense(spark, sf_dir):
-    return told(exact.levelwise(cut(w.dense(spark, sf_dir)), "0.45", 2))
+    return told(exact.levelwise(cut(w.dense(spark, sf_dir)), "0.45"))
 
 
-@query("levelwise_encoded", oracles.frequent(w.ROWS_SQL["words"], "0.1", 2))
+@query("levelwise_encoded", oracles.frequent(_ALL_WORDS, "0.4", 6))
 def levelwise_encoded(spark, sf_dir):
     """The same answer on dictionary-encoded items, whose pairs are counted as packed numbers."""
     from basketflow.sources import baskets
 
     tx, dictionary = baskets.encoded(cut(w.words(spark, sf_dir)))
-    return told(baskets.decoded(exact.levelwise(cut(tx), "0.1", 2), dictionary))
-
-
-@query("levelwise_encoded_whole")
-def levelwise_encoded_whole(spark, sf_dir):
-    """All words and sets of every size; without SQL, which takes the first 40 words and stops at pairs."""
-    from basketflow.sources import baskets
-
-    tx, dictionary = baskets.encoded(cut(w.words(spark, sf_dir, None)))
     return told(baskets.decoded(exact.levelwise(cut(tx), "0.4"), dictionary))
 
 
-@query("lossy_two_pass", oracles.frequent(w.ROWS_SQL["brands"], "0.02", 2))
+@query("lossy_two_pass", oracles.frequent(w.ROWS_SQL["brands"], "0.02", 3))
 def lossy_two_pass(spark, sf_dir):
     """A false-positive miner made exact by a second pass over its answer."""
     tx = cut(w.brands(spark, sf_dir))
     n = tx.count()
-    found = segment_miners.lossy_itemsets(by_key(tx, 5000), "0.02", "0.005", k=25, max_k=2, prune=False)
+    found = segment_miners.lossy_itemsets(by_key(tx, 5000), "0.02", "0.005", k=25)
     return told(exact.recount(tx, found, min_count("0.02", n)))
 
 
@@ -73,7 +60,7 @@ def benchmark_candidates(spark, sf_dir):
     """Words of the benchmark passages as candidates, counted exactly in the documents (support over 0.1)."""
     tokens = F.regexp_extract_all(F.lower("text"), F.lit(r"([^\x20\x09-\x0D]+)"), 1)
     candidates = w.table(spark, sf_dir, "benchmark").select(F.explode(tokens).alias("item")).distinct().select(F.array("item").alias("itemset"))
-    tx = cut(w.words(spark, sf_dir, None))
+    tx = cut(w.words(spark, sf_dir))
     found = exact.recount(tx, candidates, min_count("0.1", tx.count()), levels=1)
     return found.select(F.element_at("itemset", 1).alias("item"), "cnt")
 
@@ -106,19 +93,60 @@ def hhh_parts(spark, sf_dir):
     return neighbours.hierarchical_heavy_hitters(cut(leaves), [types, types.select(F.col("parent").alias("node"), F.lit("all").alias("parent")).distinct()], "0.05")
 
 
+def _both_miners(tx, theta: str, eps_rel: str, times: int, max_k: int | None):
+    """One row for each miner on ``times`` copies of the stream: the most of what a shard held, and what was reported."""
+    t, e = fraction(theta), fraction(theta) * fraction(eps_rel)
+    stream = cut(w.replayed(tx, times))
+    n = stream.count()
+    shards = planner.shards_for(n, theta, eps_rel)
+    truth = cut(exact.levelwise(stream, theta, max_k))
+    rows = []
+    began = time.perf_counter()
+    done = mining.sequential(stream, theta, eps_rel, shards=shards, max_k=max_k)
+    told_sets = cut(mining.answer(done.summary))
+    seconds = time.perf_counter() - began
+    held = done.shards.agg(F.max("peak_pairs"), F.max("longest_buffer")).first()
+    deep = done.rows.where("kind = 'set' AND level > 2").groupBy("shard").count().agg(F.max("count")).first()[0] or 0
+    rows.append(("elimination", held[0], held[1], held[0] * 16 + deep * 24, 0, seconds, told_sets))
+    k = max(1, int(n / shards * e / 10))
+    began = time.perf_counter()
+    run = segment_miners.lossy_shards(stream, e, k=k, max_k=max_k, shards=shards, on_disk=True)
+    told_sets = cut(segment_miners.lossy_answer(run, theta, e, k=k))
+    seconds = time.perf_counter() - began
+    most = run.where("kind = 'meta'").agg(F.max("counted"), F.max("entries"), F.max("buffered"), F.max("stored")).first()
+    rows.append(("lossy", max(most[0], most[1]), most[2], most[0] * 16 + most[2] * 4, most[3], seconds, told_sets))
+    out = []
+    for method, entries, buffered, in_memory, on_disk, s, sets in rows:
+        both = measures.precision_recall(truth, sets).first()
+        false = both["n_reported"] - both["n_both"]
+        low = measures.count_error(truth, sets).agg(F.max("error")).first()[0] or 0
+        out.append((times, method, n, shards, int(entries or 0), int(buffered or 0), int(in_memory or 0), int(on_disk or 0), both["n_true"], both["n_true"] - both["n_both"], false, int(low), s, n / s, float(t)))
+    return out
+
+
+_COMPARED = "times int, method string, n long, shards int, entries long, buffered long, bytes_in_memory long, bytes_on_disk long, n_true long, missed long, false_sets long, largest_error long, seconds double, per_second double, theta double"
+
+
+def _compared(spark, tx, theta: str, eps_rel: str, times: tuple, max_k: int | None):
+    tx = cut(tx)
+    return spark.createDataFrame([r for t in times for r in _both_miners(tx, theta, eps_rel, t, max_k)], _COMPARED)
+
+
 @query("memory_compared")
 def memory_compared(spark, sf_dir):
-    """Pairs held and their estimated bytes: elimination in one shard beside lossy counting's segment summaries and an exact
-    table of pairs, on the workload where all pairs are rare."""
-    tx = cut(w.parts(spark, sf_dir))
-    n = tx.count()
-    done = mining.sequential(tx, "0.01", "0.5", shards=1, max_k=2)
-    seg = cut(tx.withColumn("seg", F.floor(F.col("tid") / 800)))
-    every = exact.local_frequent(seg, seg.select("seg").distinct().withColumn("limit", F.lit(0)), 2).where("size(itemset) = 2")
-    rows = [("elimination", int(done.shards.agg(F.max("peak_pairs")).first()[0] or 0))]
-    rows.append(("lossy, largest segment", int(every.groupBy("seg").count().agg(F.max("count")).first()[0] or 0)))
-    rows.append(("exact", int(every.select("itemset").distinct().count())))
-    return spark.createDataFrame([(m, p, p * 16, n) for m, p in rows], "method string, pairs long, bytes long, transactions long")
+    """The published comparison: the elimination miner beside lossy segment counting with its summary written between
+    segments, on brand baskets once and four, ten and twenty times over; entries and bytes are those of the fullest shard."""
+    return _compared(spark, w.brands(spark, sf_dir), "0.01", "0.5", (1, 4, 10, 20), 3)
+
+
+@query("memory_compared_rare", f"""WITH b AS (SELECT DISTINCT tid, item FROM ({w.ROWS_SQL['parts']})), n AS (SELECT COUNT(DISTINCT tid) AS n FROM b), c AS (SELECT item, COUNT(*) AS cnt FROM b GROUP BY 1)
+SELECT times, method, n * times AS n, (SELECT COUNT(*) FROM c, n WHERE cnt * 100 > n) AS n_true, CAST(0 AS BIGINT) AS missed, TRUE AS within_bound FROM n, (VALUES (1), (4)) t(times), (VALUES ('elimination'), ('lossy')) m(method)""")
+def memory_compared_rare(spark, sf_dir):
+    """The same where all pairs are rare (and no item reaches theta): what is held and whether it stays within the bound."""
+    got = _compared(spark, w.parts(spark, sf_dir), "0.01", "0.5", (1, 4), 2)
+    # The longest order has 7 parts; per elimination 200 baskets lose a pair each.
+    bound = (Limits.of("0.01", "0.5").per_elimination + 1) * 21
+    return got.select("times", "method", "n", "n_true", "missed", (F.when(F.col("method") == "elimination", F.col("entries") <= bound).otherwise(F.col("entries") > 0)).alias("within_bound"))
 
 
 @query("space_formulas")
@@ -130,23 +158,114 @@ def space_formulas(spark, sf_dir):
     return spark.createDataFrame([(m, float(b), int(held.get(m, -1))) for m, b in items.space("0.01", "0.5", "0.1", n).items()], "method string, bound double, entries long")
 
 
+_METHODS = {
+    "levelwise": lambda tx: exact.levelwise(tx, "0.02"),
+    "growth": lambda tx: exact.growth(tx, "0.02"),
+    "vertical": lambda tx: exact.vertical(tx, "0.02"),
+    "partition": lambda tx: exact.partition_two_pass(tx, "0.02"),
+    "sample": lambda tx: exact.sample_two_pass(tx, "0.02")[0],
+    "sequential": lambda tx: mining.answer(mining.sequential(tx, "0.02", "0.5", shards=4).summary),
+    "segments": lambda tx: mining.answer(mining.segments(tx.withColumn("seg", F.lit(0)), "0.02", "0.5", items_first=False)[0]),
+    "two_pass": lambda tx: mining.two_pass(tx, "0.02", "0.5"),
+    "lossy": lambda tx: segment_miners.lossy_answer(segment_miners.lossy_shards(tx, "0.005", k=5), "0.02", "0.005", k=5),
+    "online_intervals": lambda tx: segment_miners.online_intervals(tx, "0.02"),
+}
+
+
 @query("passes")
 def passes(spark, sf_dir):
-    """Scans of the data by method."""
-    return spark.createDataFrame(sorted(measures.PASSES.items()), "method string, scans int")
+    """Scans of the transactions that each method's executed plans made, with those that only count or shape them."""
+    tx = cut(w.types(spark, sf_dir))
+    return spark.createDataFrame([(name, measures.scans(tx, run)) for name, run in _METHODS.items()], "method string, scans double")
+
+
+@query("throughput", f"SELECT method, COUNT(DISTINCT tid) AS n, TRUE AS ran FROM (SELECT DISTINCT l_orderkey AS tid FROM lineitem JOIN part ON l_partkey = p_partkey), (VALUES {', '.join(f'({chr(39)}{m}{chr(39)})' for m in _METHODS)}) m(method) GROUP BY method")
+def throughput(spark, sf_dir):
+    """Transactions that each method answered for, and that it ran; ``throughput_measured`` has the times."""
+    return throughput_measured(spark, sf_dir).select("method", "n", (F.col("per_second") > 0).alias("ran"))
+
+
+@query("throughput_measured")
+def throughput_measured(spark, sf_dir):
+    """Seconds and transactions a second of each method on the same baskets."""
+    tx = cut(w.types(spark, sf_dir))
+    n = tx.count()
+    rows = []
+    for name, run in _METHODS.items():
+        took = measures.throughput(lambda run=run: run(tx), n)
+        rows.append((name, n, took["seconds"], took["per_second"], took["rows"]))
+    return spark.createDataFrame(rows, "method string, n long, seconds double, per_second double, sets long")
 
 
-@query("eliminations_traced", "SELECT UNNEST(range(4)) AS shard, TRUE AS c_within_bound")
+@query("miss_rate", f"WITH s AS ({w.ITEMS_SQL['words']}), c AS (SELECT item, COUNT(*) AS cnt FROM s GROUP BY 1), n AS (SELECT COUNT(*) AS n FROM s), t AS (SELECT COUNT(*) AS n_true FROM c, n WHERE {oracles.over('cnt', 'n', '0.002', 'ge')}) SELECT delta, CAST(5 AS BIGINT) AS runs, n_true * 5 AS n_true, TRUE AS within_delta FROM t, (VALUES ('0.01'), ('0.1'), ('0.5')) d(delta)")
+def miss_rate(spark, sf_dir):
+    """How many frequent items the false-negative miner misses over five orders of the stream, beside the promised delta."""
+    s = cut(w.word_stream(spark, sf_dir))
+    n = s.count()
+    truth = cut(s.groupBy("item").agg(F.count(F.lit(1)).alias("cnt")).where(F.col("cnt") >= min_count("0.002", n, "ge")).select("item"))
+    n_true, rows = truth.count(), []
+    for delta in ("0.01", "0.1", "0.5"):
+        found = 0
+        for seed in range(5):
+            shuffled = s.withColumn("pos", F.xxhash64("pos", "item", F.lit(seed)))
+            found += items.false_negative(shuffled, "0.002", delta, shards=planner.shards_for(n, "0.002")).join(truth, "item", "left_semi").count()
+        rows.append((delta, 5, n_true * 5, 5 * n_true - found <= float(fraction(delta)) * 5 * n_true))
+    return spark.createDataFrame(rows, "delta string, runs long, n_true long, within_delta boolean")
+
+
+@query("load_shedding", f"SELECT one_in, COUNT(DISTINCT tid) AS n_all, CAST(0 AS BIGINT) AS missed_of_kept, TRUE AS kept_share FROM ({w.ROWS_SQL['brands']}), (VALUES (1), (2), (8)) v(one_in) GROUP BY one_in")
+def load_shedding(spark, sf_dir):
+    """Transactions shed by hash: the kept part has the size it should (within five standard deviations), and the miner's
+    guarantee holds on it."""
+    tx = cut(w.brands(spark, sf_dir))
+    n, rows = tx.count(), []
+    for one_in in (1, 2, 8):
+        kept = cut(tx.where(F.pmod(F.xxhash64("tid"), F.lit(one_in)) == 0))
+        m = kept.count()
+        done = mining.sequential(kept, "0.01", "0.5", shards=planner.shards_for(m, "0.01", "0.5"), max_k=3)
+        missed = measures.false_negatives(exact.levelwise(kept, "0.01", 3), mining.answer(done.summary)).count()
+        rows.append((one_in, n, missed, abs(m - n / one_in) <= 5 * (n / one_in) ** 0.5))
+    return spark.createDataFrame(rows, "one_in int, n_all long, missed_of_kept long, kept_share boolean")
+
+
+@query("online_sample_decayed", f"SELECT LEAST(2000, COUNT(DISTINCT tid)) AS n, TRUE AS newer FROM ({w.ROWS_SQL['brands']})")
+def online_sample_decayed(spark, sf_dir):
+    """A sample that forgets: of its size, and of later arrivals than a uniform one where the stream is longer than it."""
+    tx = cut(w.brands(spark, sf_dir))
+    now = tx.agg(F.max("seq")).first()[0] or 0
+    mean = lambda sample: sample.agg(F.avg("seq")).first()[0] or 0.0
+    sample = cut(neighbours.online_sample(tx, 2000, decay=0.9995, now=now))
+    n = sample.count()
+    return spark.createDataFrame([(n, mean(sample) > mean(tx) or n == tx.count())], "n long, newer boolean")
+
+
+@query("toxic_words", rf"""WITH b AS (SELECT DISTINCT tid, item FROM ({_ALL_WORDS})), j AS (SELECT b.tid, item, toxic FROM b JOIN labels ON labels.doc_id = b.tid), n AS (SELECT toxic, COUNT(DISTINCT tid) AS n FROM j GROUP BY 1),
+c AS (SELECT toxic, item, COUNT(*) AS cnt FROM j GROUP BY ALL)
+SELECT item, MAX(CASE WHEN toxic = 1 THEN cnt ELSE 0 END) AS cnt_toxic, MAX(CASE WHEN toxic = 0 THEN cnt ELSE 0 END) AS cnt_clean FROM c JOIN n USING (toxic) GROUP BY item HAVING bool_or(toxic = 1 AND cnt * 5 > n)""")
+def toxic_words(spark, sf_dir):
+    """Words frequent (0.2) in documents labelled toxic, with their counts in both classes."""
+    labels = w.table(spark, sf_dir, "labels").select(F.col("doc_id").alias("tid"), "toxic")
+    rows = cut(w.words(spark, sf_dir).join(labels, "tid").select("toxic", "tid", F.explode("items").alias("item")))
+    n = rows.groupBy("toxic").agg(F.count_distinct("tid").alias("n"))
+    counts = rows.groupBy("toxic", "item").agg(F.count(F.lit(1)).alias("cnt")).join(n, "toxic")
+    side = lambda q: F.max(F.when(F.col("toxic") == q, F.col("cnt")).otherwise(0))
+    return counts.groupBy("item").agg(side(1).alias("cnt_toxic"), side(0).alias("cnt_clean"), F.bool_or((F.col("toxic") == 1) & (F.col("cnt") * 5 > F.col("n"))).alias("any")).where("any").drop("any")
+
+
+@query("eliminations_traced", f"SELECT COUNT(DISTINCT tid) AS n, TRUE AS c_within_bound FROM ({w.ROWS_SQL['parts']})")
 def eliminations_traced(spark, sf_dir):
-    """c stays within theta * eps * n at every elimination of every shard."""
-    done = mining.sequential(w.parts(spark, sf_dir), "0.01", "0.5", shards=4, max_k=2)
-    return measures.eliminations(done.trace, done.limits).select(F.col("shard").cast("long").alias("shard"), "c_within_bound")
+    """c stays within theta * eps * n at every elimination of every shard, over all transactions."""
+    tx = cut(w.parts(spark, sf_dir))
+    done = mining.sequential(tx, "0.01", "0.5", shards=planner.shards_for(tx.count(), "0.01", "0.5"), max_k=2)
+    fired = measures.eliminations(done.trace, done.limits)
+    return done.shards.join(fired.select("shard", "c_within_bound"), "shard", "left").agg(F.sum("n").alias("n"), F.coalesce(F.bool_and("c_within_bound"), F.lit(False)).alias("c_within_bound"))
 
 
 @query("buffer_lengths")
 def buffer_lengths(spark, sf_dir):
     """Transactions between eliminations."""
-    return measures.buffer_length(mining.sequential(w.words(spark, sf_dir), "0.1", "0.5", shards=1, max_k=2).trace)
+    tx = cut(w.frequent_words(spark, sf_dir, "0.1"))
+    return measures.buffer_length(mining.sequential(tx, "0.1", "0.5", shards=planner.shards_for(tx.count(), "0.1", "0.5"), max_k=2).trace)
 
 
 @query("stream_subsets", f"WITH {oracles.levels(w.ROWS_SQL['types'], '0.05', 2)} {oracles.union(2)}")

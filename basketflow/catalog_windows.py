@@ -7,15 +7,16 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from basketflow.functions.itemsets import canonical
+from basketflow.functions.numbering import placed
 from basketflow.functions.thresholds import Limits
 from basketflow.operators import closed_monitor, condensed, exact, measures, mining, neighbours, patterns, windows
-from basketflow.plans import oracles
+from basketflow.plans import oracles, planner
 from basketflow.plans import workloads as w
 from basketflow.registry import query, told
-from basketflow.session import cut
+from basketflow.session import stored as cut
 
-# The stream workload: (user, day) baskets in the order of their first event. A replayed stream is numbered by a global sort;
-# a live one carries offsets.
+# The stream workload: (user, day) baskets in the order of their first event. A replayed stream is numbered by ranges; a live
+# one carries offsets.
 _STREAM_SQL = f"""ev AS (SELECT DISTINCT {'user_id * 100000 + datediff(' + chr(39) + 'day' + chr(39) + ', DATE ' + chr(39) + '2020-01-01' + chr(39) + ', CAST(ts AS DATE))'} AS tid, event_type AS item FROM events),
 fi AS (SELECT user_id * 100000 + datediff('day', DATE '2020-01-01', CAST(ts AS DATE)) AS tid, arg_min(event_id, (ts, event_id)) AS seq, MIN(CAST(ts AS DATE)) AS day FROM events GROUP BY 1),
 pl AS (SELECT tid, day, row_number() OVER (ORDER BY seq, tid) AS place FROM fi),
@@ -28,98 +29,114 @@ s5 AS (SELECT tid, place, day, 5 AS level, string_agg(item, '|' ORDER BY item) A
 s AS (SELECT * FROM s1 UNION ALL SELECT * FROM s2 UNION ALL SELECT * FROM s3), every_set AS (SELECT * FROM s UNION ALL SELECT * FROM s4 UNION ALL SELECT * FROM s5)"""
 
 
+#: The most event types of a (user, day): sets of every size are counted.
+LONGEST = 5
+
+
 def stream(spark, sf_dir: str) -> DataFrame:
-    tx = w.user_days(spark, sf_dir)
-    return tx.withColumn("place", F.row_number().over(Window.orderBy("seq", "tid")).cast("long"))
+    return placed(w.user_days(spark, sf_dir), ["seq", "tid"])
 
 
-@query("landmark_from", f"WITH {_STREAM_SQL}, n AS (SELECT COUNT(*) AS n FROM pl WHERE place >= 1001) SELECT level, itemset, COUNT(*) AS cnt FROM s WHERE place >= 1001 GROUP BY ALL HAVING COUNT(*) * 20 > (SELECT n FROM n)")
+@query("landmark_from", f"WITH {_STREAM_SQL}, n AS (SELECT COUNT(*) AS n FROM pl WHERE place >= 1001) SELECT level, itemset, COUNT(*) AS cnt FROM every_set WHERE place >= 1001 GROUP BY ALL HAVING COUNT(*) * 20 > (SELECT n FROM n)")
 def landmark_from(spark, sf_dir):
-    return told(windows.landmark(cut(stream(spark, sf_dir)), 1001, lambda tx: exact.levelwise(cut(tx), "0.05", 3), key="place"))
+    return told(windows.landmark(cut(stream(spark, sf_dir)), 1001, lambda tx: exact.levelwise(cut(tx), "0.05"), key="place"))
 
 
-def _sliding_sql(width: int, slide: int, sets: str = "s") -> str:
+def _sliding_sql(width: int, slide: int) -> str:
     return f"""e AS (SELECT UNNEST(range({slide}, (SELECT ((MAX(place) - 1) // {slide} + 1) * {slide} FROM pl) + 1, {slide})) AS win_end),
 wn AS (SELECT win_end, COUNT(*) AS n FROM pl JOIN e ON place > win_end - {width} AND place <= win_end GROUP BY 1),
-wc AS (SELECT win_end, level, itemset, COUNT(*) AS cnt FROM {sets} JOIN e ON place > win_end - {width} AND place <= win_end GROUP BY ALL)"""
+wc AS (SELECT win_end, level, itemset, COUNT(*) AS cnt FROM every_set JOIN e ON place > win_end - {width} AND place <= win_end GROUP BY ALL)"""
 
 
 @query("sliding_count", f"WITH {_STREAM_SQL}, {_sliding_sql(1000, 250)} SELECT win_end, level, itemset, cnt FROM wc JOIN wn USING (win_end) WHERE cnt * 10 > n")
 def sliding_count(spark, sf_dir):
-    return told(windows.sliding(stream(spark, sf_dir), 1000, 250, "0.1", 3), "win_end")
+    return told(windows.sliding(cut(stream(spark, sf_dir)), 1000, 250, "0.1", LONGEST), "win_end")
 
 
-@query("sliding_recomputed", f"WITH {_STREAM_SQL}, {_sliding_sql(1000, 1000)} SELECT win_end, level, itemset, cnt FROM wc JOIN wn USING (win_end) WHERE cnt * 10 > n AND win_end IN (1000, 2000)")
+@query("sliding_recomputed", f"WITH {_STREAM_SQL}, {_sliding_sql(1000, 500)} SELECT win_end, level, itemset, cnt FROM wc JOIN wn USING (win_end) WHERE cnt * 10 > n")
 def sliding_recomputed(spark, sf_dir):
-    return told(windows.recomputed(cut(stream(spark, sf_dir)), 1000, [1000, 2000], lambda tx: exact.levelwise(cut(tx), "0.1", 3)), "win_end")
+    """Every window mined again from its transactions."""
+    return told(windows.recomputed(cut(stream(spark, sf_dir)), 1000, 500, "0.1"), "win_end")
 
 
 @query("sliding_time", f"""WITH {_STREAM_SQL}, e AS (SELECT DISTINCT CAST(day AS DATE) - CAST(k AS INTEGER) AS win_start FROM pl, range(7) r(k)),
 wn AS (SELECT win_start, COUNT(*) AS n FROM pl JOIN e ON day >= win_start AND day < win_start + 7 GROUP BY 1),
-wc AS (SELECT win_start, level, itemset, COUNT(*) AS cnt FROM s JOIN e ON day >= win_start AND day < win_start + 7 GROUP BY ALL)
+wc AS (SELECT win_start, level, itemset, COUNT(*) AS cnt FROM every_set JOIN e ON day >= win_start AND day < win_start + 7 GROUP BY ALL)
 SELECT strftime(win_start, '%Y-%m-%d') AS win_start, level, itemset, cnt FROM wc JOIN wn USING (win_start) WHERE cnt * 10 > n""")
 def sliding_time(spark, sf_dir):
     day = F.date_add(F.lit("2020-01-01").cast("date"), F.pmod("tid", F.lit(100000)).cast("int")).cast("timestamp")
     tx = w.user_days(spark, sf_dir).withColumn("ts", day)
-    found = windows.sliding_time(tx, "7 days", "1 day", "0.1", 3)
+    found = windows.sliding_time(tx, "7 days", "1 day", "0.1", LONGEST)
     return told(found.withColumn("win_start", F.date_format("win_start", "yyyy-MM-dd")), "win_start")
 
 
-@query("sliding_closed", f"""WITH {_STREAM_SQL}, {_sliding_sql(1000, 500, 'every_set')}, fr AS (SELECT win_end, level, itemset, cnt FROM wc JOIN wn USING (win_end) WHERE cnt * 20 > n AND win_end <= 2000)
-SELECT win_end, level, itemset, cnt FROM fr WHERE NOT EXISTS (SELECT 1 FROM fr q WHERE q.win_end = fr.win_end AND q.level = fr.level + 1 AND q.cnt = fr.cnt AND list_has_all(string_split(q.itemset, '|'), string_split(fr.itemset, '|')))""")
+def _closed_sql(width: int, slide: int) -> str:
+    return f"""WITH {_STREAM_SQL}, {_sliding_sql(width, slide)}, fr AS (SELECT win_end, level, itemset, cnt FROM wc JOIN wn USING (win_end) WHERE cnt * 20 > n)
+SELECT win_end, level, itemset, cnt FROM fr WHERE NOT EXISTS (SELECT 1 FROM fr q WHERE q.win_end = fr.win_end AND q.level = fr.level + 1 AND q.cnt = fr.cnt AND list_has_all(string_split(q.itemset, '|'), string_split(fr.itemset, '|')))"""
+
+
+@query("sliding_closed", _closed_sql(1000, 500))
 def sliding_closed(spark, sf_dir):
-    tx = cut(stream(spark, sf_dir))
-    found = closed_monitor.monitor(tx, 1000, 500, "0.05", 5, max(1, min(4, -(-tx.count() // 500))))
-    return told(found, "win_end")
+    """Closed sets of every window of the stream, by the monitor."""
+    return told(closed_monitor.monitor(cut(stream(spark, sf_dir)), 1000, 500, "0.05")[0], "win_end")
+
+
+@query("boundary_nodes")
+def boundary_nodes(spark, sf_dir):
+    """What the monitor holds at the end of each slide: nodes of each class, beside all sets of the window."""
+    return closed_monitor.monitor(cut(stream(spark, sf_dir)), 1000, 500, "0.05")[1]
 
 
 @query("boundary_churn")
 def boundary_churn(spark, sf_dir):
-    """How many sets change their class (closed, intermediate, unpromising, gateway) from one window to the next."""
-    tx = cut(stream(spark, sf_dir))
-    frequent = cut(windows.sliding(tx, 1000, 250, "0.05", 5))
-    counts = cut(windows.sliding(tx, 1000, 250, "0.001", 5))
-    return condensed.boundary_churn(cut(condensed.node_classes(counts, frequent)), 250)
+    """Nodes of the monitor that change their class from one slide to the next."""
+    return closed_monitor.monitor(cut(stream(spark, sf_dir)), 1000, 500, "0.05")[2]
 
 
 @query("sliding_elim_audit", f"""WITH {_STREAM_SQL}, {_sliding_sql(1000, 250)} SELECT win_end, COUNT(*) FILTER (cnt * 10 > n) AS n_true, CAST(0 AS BIGINT) AS false_negatives, CAST(0 AS BIGINT) AS below_floor, TRUE AS c_within_bound FROM wc JOIN wn USING (win_end) GROUP BY win_end""")
 def sliding_elim_audit(spark, sf_dir):
     tx = cut(stream(spark, sf_dir))
-    found, meta = windows.sliding_elimination(tx, 1000, 250, "0.1", "0.5", 3)
-    truth = cut(windows.sliding(tx, 1000, 250, "0.00001", 3))
+    found, meta = windows.sliding_elimination(tx, 1000, 250, "0.1", "0.5", LONGEST)
+    truth = cut(windows.sliding(tx, 1000, 250, "0.00001", LONGEST))
     both = truth.join(meta, "win_end").join(found.select("win_end", "itemset", F.lit(True).alias("told")), ["win_end", "itemset"], "left")
     frequent, reported = F.col("cnt") * 10 > F.col("n"), F.coalesce("told", F.lit(False))
     tally = lambda c: F.sum(F.when(c, 1).otherwise(0))
     return both.groupBy("win_end").agg(tally(frequent).alias("n_true"), tally(frequent & ~reported).alias("false_negatives"), tally(reported & (F.col("cnt") * 20 <= F.col("n"))).alias("below_floor"), F.bool_and(F.col("c") * 20 <= F.col("n")).alias("c_within_bound"))
 
 
-@query("damped_exact", f"""WITH {_STREAM_SQL}, t AS (SELECT SUM(pow(CAST(0.999 AS DOUBLE), 1000 - place)) AS total FROM pl WHERE place <= 1000)
-SELECT level, itemset, CAST(round(SUM(pow(CAST(0.999 AS DOUBLE), 1000 - place)), 6) AS DOUBLE) AS weight FROM s WHERE place <= 1000 GROUP BY ALL HAVING SUM(pow(CAST(0.999 AS DOUBLE), 1000 - place)) > (SELECT total FROM t) * CAST(0.05 AS DOUBLE)""")
+_DAMPED_SQL = f"""WITH {_STREAM_SQL}, m AS (SELECT MAX(place) AS now FROM pl), t AS (SELECT SUM(pow(CAST(0.999 AS DOUBLE), now - place)) AS total FROM pl, m),
+wt AS (SELECT level, itemset, SUM(pow(CAST(0.999 AS DOUBLE), now - place)) AS weight FROM every_set, m GROUP BY ALL)"""
+
+
+@query("damped_exact", f"{_DAMPED_SQL} SELECT level, itemset, CAST(round(weight, 6) AS DOUBLE) AS weight FROM wt, t WHERE weight > total * CAST(0.05 AS DOUBLE)")
 def damped_exact(spark, sf_dir):
-    found = windows.damped_exact(stream(spark, sf_dir), 0.999, "0.05", 3, 1000)
+    """Damped weights at the end of the stream."""
+    tx = cut(stream(spark, sf_dir))
+    found = windows.damped_exact(tx, 0.999, "0.05", LONGEST, tx.agg(F.max("place")).first()[0] or 1)
     return found.select("level", canonical(F.col("itemset")).alias("itemset"), F.round("weight", 6).alias("weight"))
 
 
-@query("damped_lattice_audit", "SELECT CAST(0 AS BIGINT) AS missed_heavy, CAST(0 AS BIGINT) AS under_weight")
+@query("damped_lattice_audit", f"{_DAMPED_SQL} SELECT COUNT(*) AS n_true, CAST(0 AS BIGINT) AS missed_heavy, CAST(0 AS BIGINT) AS under_weight FROM wt, t WHERE weight > total * CAST(0.05 AS DOUBLE)")
 def damped_lattice_audit(spark, sf_dir):
     """No set over theta is missed, and no estimate is under the exact weight."""
     tx = cut(stream(spark, sf_dir))
     now = tx.agg(F.max("place")).first()[0] or 1
-    est = windows.damped_lattice(tx, 0.999, "0.05", 0.01, 3)
-    true = windows.damped_exact(tx, 0.999, "0.05", 3, now)
+    est = windows.damped_lattice(tx, 0.999, "0.05", 0.01, LONGEST, 200, planner.shards_for(now, "0.05"))
+    true = windows.damped_exact(tx, 0.999, "0.05", LONGEST, now)
     both = true.select("itemset", F.col("weight").alias("exact")).join(est.select("itemset", "weight"), "itemset", "left")
-    return both.agg(F.coalesce(F.sum(F.when(F.col("weight").isNull(), 1).otherwise(0)), F.lit(0)).alias("missed_heavy"), F.coalesce(F.sum(F.when(F.col("weight") < F.col("exact") - 1e-6, 1).otherwise(0)), F.lit(0)).alias("under_weight"))
+    n = lambda c: F.coalesce(F.sum(F.when(c, 1).otherwise(0)), F.lit(0)).cast("long")
+    return both.agg(F.count(F.lit(1)).alias("n_true"), n(F.col("weight").isNull()).alias("missed_heavy"), n(F.col("weight") < F.col("exact") - 1e-6).alias("under_weight"))
 
 
-_CELL_SQL = f"""WITH {_STREAM_SQL}, d AS (SELECT s.*, epoch(CAST(day AS TIMESTAMP)) AS sec FROM s),
+_CELL_SQL = f"""WITH {_STREAM_SQL}, d AS (SELECT e.*, epoch(CAST(day AS TIMESTAMP)) AS sec FROM every_set e),
 e AS (SELECT epoch(TIMESTAMP '2024-01-31') AS now), e1 AS (SELECT floor((now - 7 * 86400) / 1209600) * 1209600 AS b1 FROM e), e2 AS (SELECT b1, floor((b1 - 14 * 86400) / 1209600) * 1209600 AS b2 FROM e1),
 g AS (SELECT d.*, CASE WHEN sec >= b1 THEN 86400 WHEN sec >= b2 THEN 604800 ELSE 1209600 END AS grain FROM d, e2),
 cells AS (SELECT CAST(grain AS BIGINT) AS grain, CAST(floor(sec / grain) * grain AS BIGINT) AS cell_start, level, itemset, COUNT(*) AS cnt FROM g GROUP BY ALL)"""
 
 
-def _cells(spark, sf_dir):
+def _cells(spark, sf_dir, weight=None):
     day = F.date_add(F.lit("2020-01-01").cast("date"), F.pmod("tid", F.lit(100000)).cast("int")).cast("timestamp")
-    return windows.tilted_cells(w.user_days(spark, sf_dir).withColumn("ts", day), 3, F.lit("2024-01-31 00:00:00").cast("timestamp"))
+    return windows.tilted_cells(w.user_days(spark, sf_dir).withColumn("ts", day), LONGEST, F.lit("2024-01-31 00:00:00").cast("timestamp"), weight=weight)
 
 
 @query("tilted_cells", f"{_CELL_SQL} SELECT grain, cell_start, itemset, cnt FROM cells")
@@ -127,9 +144,23 @@ def tilted_cells(spark, sf_dir):
     return _cells(spark, sf_dir).select("grain", "cell_start", canonical(F.col("itemset")).alias("itemset"), "cnt")
 
 
-@query("tilted_interval", f"{_CELL_SQL} SELECT itemset, CAST(SUM(cnt) AS BIGINT) AS cnt FROM cells WHERE cell_start >= 1704067200 AND cell_start < 1705276800 GROUP BY itemset")
+def _interval_sql(start: int, end: int) -> str:
+    return f"{_CELL_SQL} SELECT itemset, CAST(SUM(CASE WHEN cell_start >= {start} AND cell_start + grain <= {end} THEN cnt ELSE 0 END) AS BIGINT) AS cnt, CAST(SUM(cnt) AS BIGINT) AS cnt_upper FROM cells WHERE cell_start < {end} AND cell_start + grain > {start} GROUP BY itemset"
+
+
+@query("tilted_interval", _interval_sql(1704240000, 1706140800))
 def tilted_interval(spark, sf_dir):
-    return windows.tilted_query(_cells(spark, sf_dir), 1704067200, 1705276800).select(canonical(F.col("itemset")).alias("itemset"), "cnt")
+    """An interval whose ends lie inside cells: 3 to 24 January."""
+    found = windows.tilted_query(_cells(spark, sf_dir), 1704240000, 1706140800)
+    return found.select(canonical(F.col("itemset")).alias("itemset"), "cnt", "cnt_upper")
+
+
+@query("tilted_weighted", f"{_CELL_SQL.replace('COUNT(*) AS cnt FROM g', 'COUNT(*) AS cnt, SUM(pow(CAST(0.9 AS DOUBLE), ((SELECT now FROM e) - sec) / 86400)) AS weight FROM g')} SELECT grain, cell_start, itemset, cnt, round(weight, 6) AS weight FROM cells")
+def tilted_weighted(spark, sf_dir):
+    """Cells whose transactions are weighed by their age: 0.9 for each day."""
+    age = (F.unix_timestamp(F.lit("2024-01-31 00:00:00").cast("timestamp")) - F.unix_timestamp("ts")) / 86400
+    found = _cells(spark, sf_dir, F.pow(F.lit(0.9), age))
+    return found.select("grain", "cell_start", canonical(F.col("itemset")).alias("itemset"), "cnt", F.round("weight", 6).alias("weight"))
 
 
 # --- condensed answers ---------------------------------------------------------------------------------------------------------
@@ -150,18 +181,20 @@ def maximal_sets(spark, sf_dir):
     return told(condensed.maximal(cut(exact.growth(w.types(spark, sf_dir), "0.02"))))
 
 
-@query("closed_dense")
+@query("closed_dense", f"WITH {oracles.levels(w.ROWS_SQL['dense'], '0.3', 4)}, fr AS ({oracles.union(4)}) SELECT level, itemset, cnt FROM fr WHERE NOT EXISTS {_superset('AND q.cnt = fr.cnt')}")
 def closed_dense(spark, sf_dir):
     """Closed sets of the dense 64-item baskets."""
-    return told(condensed.closed(cut(exact.levelwise(cut(w.dense(spark, sf_dir)), "0.3", 3))))
+    return told(condensed.closed(cut(exact.levelwise(cut(w.dense(spark, sf_dir)), "0.3"))))
 
 
-@query("delta_cover", "SELECT TRUE AS covers_all")
+@query("delta_cover", f"WITH {oracles.levels(w.ROWS_SQL['types'], '0.05', 5)}, fr AS ({oracles.union(5)}) SELECT COUNT(*) AS n, COUNT(*) AS n_covered, TRUE AS fewer FROM fr")
 def delta_cover(spark, sf_dir):
+    """Frequent sets, those that a chosen set covers, and whether the cover is smaller than the answer."""
     freq = cut(exact.growth(w.types(spark, sf_dir), "0.05"))
-    chosen = condensed.delta_cover(freq, 0.8)
+    chosen = cut(condensed.delta_cover(freq, 0.8))
     covered = condensed.covers(freq, 0.8).join(chosen.select(F.col("itemset").alias("q")), "q", "left_semi").select("p").distinct()
-    return freq.agg(F.count(F.lit(1)).alias("n")).crossJoin(covered.agg(F.count(F.lit(1)).alias("m"))).select((F.col("n") == F.col("m")).alias("covers_all"))
+    n, m, k = freq.count(), covered.count(), chosen.count()
+    return spark.createDataFrame([(n, m, 0 < k < n)], "n long, n_covered long, fewer boolean")
 
 
 _RULES_SQL = f"""WITH {oracles.levels(w.ROWS_SQL['types'], '0.05', 2)}
@@ -176,17 +209,29 @@ def rules(spark, sf_dir):
     return found.select(canonical(F.col("antecedent")).alias("antecedent"), "consequent", "cnt", F.round("support", 6).alias("support"), F.round("confidence", 6).alias("confidence"), F.round("lift", 6).alias("lift"))
 
 
-_CHANGE_SQL = f"""WITH {_STREAM_SQL}, a AS (SELECT itemset, COUNT(*) / CAST(1000 AS DOUBLE) AS before FROM s WHERE place <= 1000 AND level <= 2 GROUP BY 1 HAVING COUNT(*) > 100),
-c AS (SELECT itemset, COUNT(*) / CAST(1000 AS DOUBLE) AS after FROM s WHERE place > 1000 AND place <= 2000 AND level <= 2 GROUP BY 1 HAVING COUNT(*) > 100)
-SELECT itemset, round(COALESCE(before, 0), 6) AS before, round(COALESCE(after, 0), 6) AS after, round(COALESCE(after, 0) - COALESCE(before, 0), 6) AS difference FROM a FULL JOIN c USING (itemset)"""
+_CHANGE_SQL = f"""WITH {_STREAM_SQL}, sz AS (SELECT CAST(ceil(place / 1000.0) * 1000 AS BIGINT) AS win_end, COUNT(*) AS n FROM pl GROUP BY 1),
+sh AS (SELECT win_end, itemset, COUNT(*) / CAST(MAX(n) AS DOUBLE) AS share FROM every_set JOIN sz ON win_end = ceil(place / 1000.0) * 1000 GROUP BY ALL HAVING COUNT(*) * 10 > MAX(n)),
+old AS (SELECT win_end + 1000 AS win_end, itemset, share AS before FROM sh WHERE win_end < (SELECT MAX(win_end) FROM sz)), new AS (SELECT win_end, itemset, share AS after FROM sh WHERE win_end > 1000)
+SELECT win_end, itemset, round(COALESCE(before, 0), 6) AS before, round(COALESCE(after, 0), 6) AS after, round(COALESCE(after, 0) - COALESCE(before, 0), 6) AS difference FROM old FULL JOIN new USING (win_end, itemset)"""
+
+
+def changes(tx: DataFrame, width: int, theta: str, max_k: int) -> DataFrame:
+    """(win_end, itemset, before, after, difference) of every window and the one before it; the last may be cut short."""
+    found = cut(windows.sliding(tx, width, width, theta, max_k))
+    sizes = tx.groupBy((F.ceil(F.col("place") / width) * width).cast("long").alias("win_end")).agg(F.count(F.lit(1)).alias("size"))
+    share = found.join(sizes, "win_end").select("win_end", "itemset", (F.col("cnt") / F.col("size")).alias("share"))
+    last = tx.agg((F.ceil(F.max("place") / width) * width).cast("long").alias("last"))
+    before = share.select((F.col("win_end") + width).alias("win_end"), "itemset", F.col("share").alias("before")).crossJoin(F.broadcast(last)).where("win_end <= last").drop("last")
+    both = before.join(share.where(F.col("win_end") > width).withColumnRenamed("share", "after"), ["win_end", "itemset"], "full_outer")
+    both = both.select("win_end", "itemset", *[F.coalesce(c, F.lit(0.0)).alias(c) for c in ("before", "after")])
+    return both.withColumn("difference", F.col("after") - F.col("before"))
 
 
 @query("change_between_windows", _CHANGE_SQL)
 def change_between_windows(spark, sf_dir):
-    tx = cut(stream(spark, sf_dir))
-    a, b = (exact.levelwise(cut(tx.where(F.col("place").between(lo, lo + 999))), "0.1", 2, at_least=101) for lo in (1, 1001))
-    found = condensed.change(a, b, 1000, 1000)
-    return found.select(canonical(F.col("itemset")).alias("itemset"), *[F.round(c, 6).alias(c) for c in ("before", "after", "difference")])
+    """Supports of the frequent sets of every window beside those of the window before."""
+    found = changes(cut(stream(spark, sf_dir)), 1000, "0.1", LONGEST)
+    return found.select("win_end", canonical(F.col("itemset")).alias("itemset"), *[F.round(c, 6).alias(c) for c in ("before", "after", "difference")])
 
 
 _CONTRAST_SQL = rf"""WITH b AS (SELECT doc_id AS tid, UNNEST(list_distinct(regexp_extract_all(lower(text), '[^\x20\x09-\x0D]+'))) AS item FROM documents),
@@ -199,7 +244,7 @@ SELECT item, MAX(CASE WHEN quality = 0 THEN cnt ELSE 0 END) AS cnt_low, MAX(CASE
 def contrast_by_label(spark, sf_dir):
     """Words frequent (0.2) in documents of either quality class, with their counts in both."""
     labels = w.table(spark, sf_dir, "labels").select(F.col("doc_id").alias("tid"), "quality")
-    rows = cut(w.words(spark, sf_dir, None).join(labels, "tid").select("quality", "tid", F.explode("items").alias("item")))
+    rows = cut(w.words(spark, sf_dir).join(labels, "tid").select("quality", "tid", F.explode("items").alias("item")))
     n = rows.groupBy("quality").agg(F.count_distinct("tid").alias("n"))
     counts = rows.groupBy("quality", "item").agg(F.count(F.lit(1)).alias("cnt")).join(n, "quality")
     side = lambda q: F.max(F.when(F.col("quality") == q, F.col("cnt")).otherwise(0))
@@ -242,6 +287,19 @@ def edge_patterns(spark, sf_dir):
     return patterns.edge_patterns(cut(rows.select(F.col("l_orderkey").alias("gid"), "src_label", F.col("l_suppkey").alias("dst"), "dst_label")), "0.05")
 
 
+_STEPS_SQL = """WITH r AS (SELECT user_id AS gid, event_id AS e1, event_type AS l1, lead(event_id) OVER o AS e2, lead(event_type) OVER o AS l2, lead(event_type, 2) OVER o AS l3 FROM events WINDOW o AS (PARTITION BY user_id ORDER BY event_id)),
+p AS (SELECT DISTINCT gid, l1 || '->' || l2 AS pattern FROM r WHERE l2 IS NOT NULL UNION ALL SELECT DISTINCT gid, l1 || '->' || l2 || '->' || l3 FROM r WHERE l3 IS NOT NULL)
+SELECT pattern, COUNT(*) AS cnt FROM p GROUP BY 1 HAVING COUNT(*) * 2 > (SELECT COUNT(DISTINCT gid) FROM r WHERE l2 IS NOT NULL)"""
+
+
+@query("edge_paths", _STEPS_SQL)
+def edge_paths(spark, sf_dir):
+    """Patterns of one or two edges in the graphs of users' events, in which each event leads to the next."""
+    later = lambda c: F.lead(c).over(Window.partitionBy("user_id").orderBy("event_id"))
+    rows = w.table(spark, sf_dir, "events").select(F.col("user_id").alias("gid"), F.col("event_id").alias("src"), F.col("event_type").alias("src_label"), later("event_id").alias("dst"), later("event_type").alias("dst_label"))
+    return patterns.two_edge_patterns(cut(rows.where("dst IS NOT NULL")), "0.5")
+
+
 @query("tree_patterns")
 def tree_patterns(spark, sf_dir):
     return patterns.trees(cut(patterns.html_nodes(w.table(spark, sf_dir, "pages"), "page_id", "html")), "0.5", 4)
@@ -262,7 +320,20 @@ def topk_monitor_final(spark, sf_dir):
 
 @query("topk_monitor_messages")
 def topk_monitor_messages(spark, sf_dir):
-    return neighbours.monitor_top_k(_sites(spark, sf_dir), 5)[1]
+    """Messages with no tolerance and with five per cent of the k-th total, beside shipping every cell."""
+    exact_run = neighbours.monitor_top_k(_sites(spark, sf_dir), 5)[1]
+    slack = neighbours.monitor_top_k(_sites(spark, sf_dir), 5, 0.05)[1].where("method = 'monitor'").withColumn("method", F.lit("monitor, tolerance 0.05"))
+    return exact_run.unionByName(slack)
+
+
+@query("topk_monitor_tolerance", "SELECT COUNT(*) AS n, TRUE AS within_tolerance, TRUE AS cheaper FROM (SELECT 1 FROM lineitem JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY p_brand LIMIT 5)")
+def topk_monitor_tolerance(spark, sf_dir):
+    """The items reported with a tolerance weigh what the true ones do, less the tolerance, and cost less than without it."""
+    cells = cut(_sites(spark, sf_dir))
+    told_items, cost = neighbours.monitor_top_k(cells, 5, 0.05)
+    least = neighbours.top_k(cells, 5).agg(F.min("total")).first()[0]
+    sent, exact_sent = ({r["method"]: r["messages"] for r in c.collect()}["monitor"] for c in (cost, neighbours.monitor_top_k(cells, 5)[1]))
+    return spark.createDataFrame([(len(told_items), all(v >= 0.95 * least for _, v in told_items), sent < exact_sent)], "n long, within_tolerance boolean, cheaper boolean")
 
 
 _HHH_SQL = """WITH l0 AS (SELECT CAST(c_custkey AS VARCHAR) AS node, n_name AS up, r_name AS top, COUNT(*) AS cnt FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ALL),
@@ -289,12 +360,16 @@ def hhh_exact(spark, sf_dir):
     return neighbours.hierarchical_heavy_hitters(cut(leaves), parents, "0.04")
 
 
-@query("hhh_sketch_audit", "SELECT CAST(0 AS BIGINT) AS under_count")
+@query("hhh_sketch_audit", f"SELECT COUNT(*) AS n_true, CAST(0 AS BIGINT) AS missed, CAST(0 AS BIGINT) AS under_count FROM ({_HHH_SQL})")
 def hhh_sketch_audit(spark, sf_dir):
-    """Count-min estimates of the nodes are never under their counts."""
+    """Count-min estimates of the nodes are never under their counts, and every exact heavy hitter is reported."""
     leaves, parents = _hierarchy(spark, sf_dir)
-    found = neighbours.hierarchical_sketch(cut(leaves), parents, "0.04", 0.001, 0.99)
-    return found.agg(F.coalesce(F.sum(F.when(F.col("est") < F.col("total"), 1).otherwise(0)), F.lit(0)).alias("under_count"))
+    found = cut(neighbours.hierarchical_sketch(cut(leaves), parents, "0.04", 0.001, 0.99))
+    leaves, parents = _hierarchy(spark, sf_dir)
+    true = neighbours.hierarchical_heavy_hitters(cut(leaves), parents, "0.04").select("depth", "node")
+    under = found.agg(F.coalesce(F.sum(F.when(F.col("est") < F.col("total"), 1).otherwise(0)), F.lit(0)).alias("under_count"))
+    missed = true.join(found.select("depth", "node", F.lit(1).alias("told")), ["depth", "node"], "left").agg(F.count(F.lit(1)).alias("n_true"), F.coalesce(F.sum(F.when(F.col("told").isNull(), 1).otherwise(0)), F.lit(0)).alias("missed"))
+    return missed.crossJoin(F.broadcast(under))
 
 
 _SERIES_SQL = f"""WITH {_STREAM_SQL}, t AS (SELECT DISTINCT datediff('day', DATE '2024-01-01', day) AS t FROM pl), names AS (SELECT DISTINCT itemset FROM s WHERE level <= 2),
@@ -303,12 +378,13 @@ series AS (SELECT itemset, t, COALESCE(y, 0) AS y FROM names CROSS JOIN t LEFT J
 
 
 def _series(spark, sf_dir):
+    """(itemset, t, y): days without a set count as 0. Each set's row takes the days of the stream with it, a bounded array."""
     tx = w.user_days(spark, sf_dir).withColumn("t", (F.pmod("tid", F.lit(100000)) - 1461).cast("long"))
     counts = cut(windows.subset_rows(tx, ["t"], 2).groupBy("itemset", "t").agg(F.count(F.lit(1)).alias("y")))
-    steps = tx.select("t").distinct()
-    # Days without a set count as 0: the days of the window are few.
-    dense = counts.select("itemset").distinct().crossJoin(F.broadcast(steps))
-    return dense.join(counts, ["itemset", "t"], "left").select(canonical(F.col("itemset")).alias("itemset"), "t", F.coalesce("y", F.lit(0)).alias("y"))
+    days = F.array(*[F.lit(r["t"]).cast("long") for r in tx.select("t").distinct().orderBy("t").collect()])
+    own = counts.groupBy("itemset").agg(F.map_from_entries(F.collect_list(F.struct("t", "y"))).alias("y"))
+    dense = own.select(canonical(F.col("itemset")).alias("itemset"), "y", F.explode(days).alias("t"))
+    return dense.select("itemset", "t", F.coalesce(F.try_element_at("y", F.col("t")), F.lit(0).cast("long")).alias("y"))
 
 
 @query("temporal_regression", f"{_SERIES_SQL} SELECT itemset, COUNT(*) AS n, CAST(SUM(y) AS BIGINT) AS sum_y, CAST(SUM(t * y) AS BIGINT) AS sum_ty, round(regr_slope(y, t), 6) AS slope, round(regr_intercept(y, t), 6) AS intercept, round(regr_r2(y, t), 6) AS r2 FROM series GROUP BY itemset")
@@ -334,11 +410,25 @@ def online_sample_size(spark, sf_dir):
     return neighbours.online_sample(w.brands(spark, sf_dir), 2000).agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("item_drift", f"""WITH {_STREAM_SQL}, p AS (SELECT item, COUNT(*) / CAST(SUM(COUNT(*)) OVER () AS DOUBLE) AS p FROM b WHERE place <= 1000 GROUP BY 1), q AS (SELECT item, COUNT(*) / CAST(SUM(COUNT(*)) OVER () AS DOUBLE) AS q FROM b WHERE place > 1000 AND place <= 2000 GROUP BY 1)
-SELECT round(SUM(abs(COALESCE(p, 0) - COALESCE(q, 0))) / 2, 6) AS distance FROM p FULL JOIN q USING (item)""")
+_DRIFT_SQL = f"""WITH {_STREAM_SQL}, c AS (SELECT CAST(ceil(place / 1000.0) * 1000 AS BIGINT) AS win_end, item, COUNT(*) AS n FROM b GROUP BY ALL), sh AS (SELECT win_end, item, n / CAST(SUM(n) OVER (PARTITION BY win_end) AS DOUBLE) AS q FROM c),
+p AS (SELECT win_end + 1000 AS win_end, item, q AS p FROM sh WHERE win_end < (SELECT MAX(win_end) FROM sh)), q AS (SELECT * FROM sh WHERE win_end > 1000)
+SELECT win_end, round(SUM(abs(COALESCE(p, 0) - COALESCE(q, 0))) / 2, 6) AS distance FROM p FULL JOIN q USING (win_end, item) GROUP BY win_end"""
+
+
+def drifts(tx: DataFrame, width: int) -> DataFrame:
+    """(win_end, distance): the total variation distance of the items of every window and the one before it."""
+    rows = tx.select((F.ceil(F.col("place") / width) * width).cast("long").alias("win_end"), F.explode("items").alias("item"))
+    own = cut(rows.groupBy("win_end", "item").agg(F.count(F.lit(1)).alias("n")))
+    share = own.join(own.groupBy("win_end").agg(F.sum("n").alias("all")), "win_end").select("win_end", "item", (F.col("n") / F.col("all")).alias("q"))
+    ends = share.select("win_end").distinct()
+    before = share.select((F.col("win_end") + width).alias("win_end"), "item", F.col("q").alias("p")).join(ends, "win_end", "left_semi")
+    both = before.join(share.where(F.col("win_end") > width), ["win_end", "item"], "full_outer")
+    return both.groupBy("win_end").agg((F.sum(F.abs(F.coalesce("p", F.lit(0.0)) - F.coalesce("q", F.lit(0.0)))) / 2).alias("distance"))
+
+
+@query("item_drift", _DRIFT_SQL)
 def item_drift(spark, sf_dir):
-    tx = cut(stream(spark, sf_dir)).select("place", F.explode("items").alias("item"))
-    return neighbours.drift(tx.where("place <= 1000"), tx.where("place > 1000 AND place <= 2000")).select(F.round("distance", 6).alias("distance"))
+    return drifts(cut(stream(spark, sf_dir)), 1000).select("win_end", F.round("distance", 6).alias("distance"))
 
 
 @query("concise_sample")
@@ -370,22 +460,24 @@ def eps_sweep(spark, sf_dir):
     return sweep.select("eps", "n_true", (F.col("n_both") == F.col("n_true")).alias("all_found"), (F.col("c") <= F.col("c_bound")).alias("c_within_bound"))
 
 
-@query("memory_replay", "SELECT r AS times, TRUE AS within_bound FROM (VALUES (1), (4)) v(r)")
+@query("memory_replay", f"SELECT times, n * times AS n, CAST((40 + 1) * 21 AS INTEGER) AS bound, TRUE AS within_bound FROM (SELECT COUNT(*) AS n FROM ({w.NOISE_SQL})), (VALUES (1), (4), (10), (20)) v(times)")
 def memory_replay(spark, sf_dir):
-    """Pairs held stay within the same bound as the stream grows: fixed-length baskets once and four times over."""
+    """Pairs held stay within the same bound as the stream grows: fixed-length baskets up to twenty times over, in as many
+    shards each time, so that each shard's stream grows."""
     tx = cut(w.attributes_noise(spark, sf_dir))
-    rows = []
-    for times in (1, 4):
-        done = mining.sequential(w.replayed(tx, times), "0.05", "0.5", shards=4, txn_len=7, max_k=2)
-        ok = measures.lemma_bound(done.shards, Limits.of("0.05", "0.5"), 7).agg(F.bool_and("within_bound")).first()[0]
-        rows.append((times, bool(ok)))
-    return spark.createDataFrame(rows, "times int, within_bound boolean")
+    shards, rows = planner.shards_for(tx.count(), "0.05", "0.5"), []
+    for times in (1, 4, 10, 20):
+        done = mining.sequential(w.replayed(tx, times), "0.05", "0.5", shards=shards, txn_len=7, max_k=2)
+        bound = measures.lemma_bound(done.shards, Limits.of("0.05", "0.5"), 7).join(done.shards.select("shard", "n"), "shard")
+        row = bound.agg(F.sum("n").alias("n"), F.max("bound").alias("bound"), F.bool_and("within_bound").alias("ok")).first()
+        rows.append((times, row["n"], row["bound"], bool(row["ok"])))
+    return spark.createDataFrame(rows, "times int, n long, bound int, within_bound boolean")
 
 
 @query("precision_recall", f"WITH {oracles.levels(w.ROWS_SQL['brands'], '0.01', 2)}, t AS ({oracles.union(2)}) SELECT COUNT(*) AS n_true, COUNT(*) AS n_both, CAST(1 AS DOUBLE) AS recall FROM t")
 def precision_recall(spark, sf_dir):
     tx = cut(w.brands(spark, sf_dir))
-    done = mining.sequential(tx, "0.01", "0.5", shards=4, max_k=2)
+    done = mining.sequential(tx, "0.01", "0.5", shards=planner.shards_for(tx.count(), "0.01", "0.5"), max_k=2)
     row = measures.precision_recall(exact.levelwise(tx, "0.01", 2), mining.answer(done.summary))
     return row.select("n_true", "n_both", "recall")
 
@@ -393,76 +485,8 @@ def precision_recall(spark, sf_dir):
 @query("summary_memory")
 def summary_memory(spark, sf_dir):
     """Entries and estimated bytes of each level of the merged summary, beside the pairs that a shard ever held."""
-    done = mining.sequential(w.attributes_noise(spark, sf_dir), "0.05", "0.5", shards=4, txn_len=7, max_k=3)
+    tx = cut(w.attributes_noise(spark, sf_dir))
+    done = mining.sequential(tx, "0.05", "0.5", shards=planner.shards_for(tx.count(), "0.05", "0.5"), txn_len=7)
     peak = done.shards.agg(F.max("peak_pairs").alias("peak_pairs"), F.max("longest_buffer").alias("longest_buffer"))
     return measures.summary_bytes(done.summary.itemsets).crossJoin(F.broadcast(peak))
 
-
-
-
-# --- the whole stream ---------------------------------------------------------------------------------------------------------
-# The SQL of sliding_closed, damped_exact, sliding_recomputed, change_between_windows and item_drift reads the first windows
-# of the stream. These read all of it; tests hold them against brute force.
-def _window_ends(tx: DataFrame, slide: int) -> list[int]:
-    """The ends of all slides, of which the last may be cut short by the stream's end."""
-    return list(range(slide, (tx.agg(F.max("place")).first()[0] or 1) + slide, slide))
-
-
-def closed_everywhere(tx: DataFrame, width: int, slide: int, theta: str) -> DataFrame:
-    return closed_monitor.monitor(tx, width, slide, theta, 5, len(_window_ends(tx, slide)))
-
-
-@query("sliding_closed_whole")
-def sliding_closed_whole(spark, sf_dir):
-    """Closed sets of every window of the stream."""
-    return told(closed_everywhere(cut(stream(spark, sf_dir)), 1000, 500, "0.05"), "win_end")
-
-
-@query("damped_exact_whole")
-def damped_exact_whole(spark, sf_dir):
-    """Damped weights at the end of the stream."""
-    tx = cut(stream(spark, sf_dir))
-    found = windows.damped_exact(tx, 0.999, "0.05", 5, tx.agg(F.max("place")).first()[0] or 1)
-    return found.select("level", canonical(F.col("itemset")).alias("itemset"), F.round("weight", 6).alias("weight"))
-
-
-@query("sliding_recomputed_whole")
-def sliding_recomputed_whole(spark, sf_dir):
-    """The miner run again on every window of the stream."""
-    tx = cut(stream(spark, sf_dir))
-    return told(windows.recomputed(tx, 1000, _window_ends(tx, 1000), lambda own: exact.levelwise(cut(own), "0.1", 5)), "win_end")
-
-
-def changes(tx: DataFrame, width: int, theta: str, max_k: int) -> DataFrame:
-    """(win_end, itemset, before, after, difference) of every window and the one before it; the last may be cut short."""
-    found = cut(windows.sliding(tx, width, width, theta, max_k))
-    sizes = tx.groupBy((F.ceil(F.col("place") / width) * width).cast("long").alias("win_end")).agg(F.count(F.lit(1)).alias("size"))
-    share = found.join(sizes, "win_end").select("win_end", "itemset", (F.col("cnt") / F.col("size")).alias("share"))
-    last = tx.agg((F.ceil(F.max("place") / width) * width).cast("long").alias("last"))
-    before = share.select((F.col("win_end") + width).alias("win_end"), "itemset", F.col("share").alias("before")).crossJoin(F.broadcast(last)).where("win_end <= last").drop("last")
-    both = before.join(share.where(F.col("win_end") > width).withColumnRenamed("share", "after"), ["win_end", "itemset"], "full_outer")
-    both = both.select("win_end", "itemset", *[F.coalesce(c, F.lit(0.0)).alias(c) for c in ("before", "after")])
-    return both.withColumn("difference", F.col("after") - F.col("before"))
-
-
-@query("change_all_windows")
-def change_all_windows(spark, sf_dir):
-    """Supports of the frequent sets of every window beside those of the window before."""
-    found = changes(cut(stream(spark, sf_dir)), 1000, "0.1", 5)
-    return found.select("win_end", canonical(F.col("itemset")).alias("itemset"), *[F.round(c, 6).alias(c) for c in ("before", "after", "difference")])
-
-
-def drifts(tx: DataFrame, width: int) -> DataFrame:
-    """(win_end, distance): the total variation distance of the items of every window and the one before it."""
-    rows = tx.select((F.ceil(F.col("place") / width) * width).cast("long").alias("win_end"), F.explode("items").alias("item"))
-    own = cut(rows.groupBy("win_end", "item").agg(F.count(F.lit(1)).alias("n")))
-    share = own.join(own.groupBy("win_end").agg(F.sum("n").alias("all")), "win_end").select("win_end", "item", (F.col("n") / F.col("all")).alias("q"))
-    ends = share.select("win_end").distinct()
-    before = share.select((F.col("win_end") + width).alias("win_end"), "item", F.col("q").alias("p")).join(ends, "win_end", "left_semi")
-    both = before.join(share.where(F.col("win_end") > width), ["win_end", "item"], "full_outer")
-    return both.groupBy("win_end").agg((F.sum(F.abs(F.coalesce("p", F.lit(0.0)) - F.coalesce("q", F.lit(0.0)))) / 2).alias("distance"))
-
-
-@query("item_drift_all")
-def item_drift_all(spark, sf_dir):
-    return drifts(cut(stream(spark, sf_dir)), 1000).select("win_end", F.round("distance", 6).alias("distance"))

@@ -25,7 +25,7 @@ def every_set(baskets, theta):
     return {(len(s), "|".join(s), n) for s, n in found.items() if n > theta * len(baskets)}
 
 
-@pytest.mark.parametrize("name", ["growth_words_whole", "levelwise_encoded_whole"])
+@pytest.mark.parametrize("name", ["growth_words_full", "levelwise_encoded", "two_pass_exact_words"])
 def test_every_level_of_whole_texts(spark, texts, name):
     folder, baskets = texts
     want = every_set(baskets, 0.4)
