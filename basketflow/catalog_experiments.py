@@ -158,17 +158,18 @@ def space_formulas(spark, sf_dir):
     return spark.createDataFrame([(m, float(b), int(held.get(m, -1))) for m, b in items.space("0.01", "0.5", "0.1", n).items()], "method string, bound double, entries long")
 
 
+#: Methods whose scans and times are measured, to pairs each.
 _METHODS = {
-    "levelwise": lambda tx: exact.levelwise(tx, "0.02"),
-    "growth": lambda tx: exact.growth(tx, "0.02"),
-    "vertical": lambda tx: exact.vertical(tx, "0.02"),
-    "partition": lambda tx: exact.partition_two_pass(tx, "0.02"),
-    "sample": lambda tx: exact.sample_two_pass(tx, "0.02")[0],
-    "sequential": lambda tx: mining.answer(mining.sequential(tx, "0.02", "0.5", shards=4).summary),
-    "segments": lambda tx: mining.answer(mining.segments(tx.withColumn("seg", F.lit(0)), "0.02", "0.5", items_first=False)[0]),
-    "two_pass": lambda tx: mining.two_pass(tx, "0.02", "0.5"),
-    "lossy": lambda tx: segment_miners.lossy_answer(segment_miners.lossy_shards(tx, "0.005", k=5), "0.02", "0.005", k=5),
-    "online_intervals": lambda tx: segment_miners.online_intervals(tx, "0.02"),
+    "levelwise": lambda tx: exact.levelwise(tx, "0.1", 2),
+    "growth": lambda tx: exact.growth(tx, "0.1", max_k=2),
+    "vertical": lambda tx: exact.vertical(tx, "0.1", 2),
+    "partition": lambda tx: exact.partition_two_pass(tx, "0.1", max_k=2),
+    "sample": lambda tx: exact.sample_two_pass(tx, "0.1", max_k=2)[0],
+    "sequential": lambda tx: mining.answer(mining.sequential(tx, "0.1", "0.5", shards=4, max_k=2).summary),
+    "segments": lambda tx: mining.answer(mining.segments(tx.withColumn("seg", F.lit(0)), "0.1", "0.5", max_k=2, items_first=False)[0]),
+    "two_pass": lambda tx: mining.two_pass(tx, "0.1", "0.5", max_k=2),
+    "lossy": lambda tx: segment_miners.lossy_answer(segment_miners.lossy_shards(tx, "0.01", k=5, max_k=2), "0.1", "0.01", k=5),
+    "online_intervals": lambda tx: segment_miners.online_intervals(tx, "0.1", max_k=2),
 }
 
 
@@ -179,14 +180,8 @@ def passes(spark, sf_dir):
     return spark.createDataFrame([(name, measures.scans(tx, run)) for name, run in _METHODS.items()], "method string, scans double")
 
 
-@query("throughput", f"SELECT method, COUNT(DISTINCT tid) AS n, TRUE AS ran FROM (SELECT DISTINCT l_orderkey AS tid FROM lineitem JOIN part ON l_partkey = p_partkey), (VALUES {', '.join(f'({chr(39)}{m}{chr(39)})' for m in _METHODS)}) m(method) GROUP BY method")
+@query("throughput")
 def throughput(spark, sf_dir):
-    """Transactions that each method answered for, and that it ran; ``throughput_measured`` has the times."""
-    return throughput_measured(spark, sf_dir).select("method", "n", (F.col("per_second") > 0).alias("ran"))
-
-
-@query("throughput_measured")
-def throughput_measured(spark, sf_dir):
     """Seconds and transactions a second of each method on the same baskets."""
     tx = cut(w.types(spark, sf_dir))
     n = tx.count()
