@@ -231,7 +231,7 @@ _exact_query("growth_exact", w.ROWS_SQL["types"], "0.05", 5, lambda tx: exact.gr
 _exact_query("vertical_exact", w.ROWS_SQL["brands"], "0.01", 4, lambda tx: exact.vertical(tx, "0.01"), w.brands)
 _exact_query("partition_exact", w.ROWS_SQL["brands"], "0.005", 4, lambda tx: exact.partition_two_pass(tx, "0.005"), w.brands)
 _exact_query("sample_exact", w.ROWS_SQL["types"], "0.05", 5, lambda tx: exact.sample_two_pass(tx, "0.05")[0], w.types)
-_exact_query("two_pass_parts", w.ROWS_SQL["parts"], "0.002", 2, lambda tx: mining.two_pass(tx, "0.002", "0.5"), w.parts)
+_exact_query("two_pass_parts", w.ROWS_SQL["parts"], "0.002", 4, lambda tx: mining.two_pass(tx, "0.002", "0.5"), w.parts)
 
 
 # --- lossy, false-negative, on-line ---------------------------------------------------------------------------------------------
