@@ -455,7 +455,7 @@ def support_cube(spark, sf_dir):
 # --- measures -----------------------------------------------------------------------------------------------------------------
 @query("eps_sweep", f"WITH {oracles.levels(oracles.keyed_rows(w.NOISE_SQL, 7), '0.05', 3)}, t AS (SELECT COUNT(*) AS n_true FROM ({oracles.union(3)})) SELECT e.eps, t.n_true, TRUE AS all_found, TRUE AS c_within_bound FROM t, (VALUES ('0.1'), ('0.5'), ('1')) e(eps)")
 def eps_sweep(spark, sf_dir):
-    tx = cut(w.attributes_noise(spark, sf_dir).withColumn("seg", F.floor(F.col("seq") / 5000)))
+    tx = w.attributes_noise(spark, sf_dir).withColumn("seg", F.floor(F.col("seq") / 5000))
     sweep = measures.eps_sweep(tx, "0.05", ["0.1", "0.5", "1"])
     return sweep.select("eps", "n_true", (F.col("n_both") == F.col("n_true")).alias("all_found"), (F.col("c") <= F.col("c_bound")).alias("c_within_bound"))
 

@@ -55,16 +55,39 @@ def closure_join(previous: DataFrame, k: int, by: list[str] | None = None) -> Da
     return there.groupBy(*by, "candidate").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == k).select(*by, F.col("candidate").alias("itemset"))
 
 
+#: A column that says for how many equal transactions a row stands; one each where there is no such column.
+WEIGHT = "weight"
+
+
+def weights(tx: DataFrame) -> list[str]:
+    """The column of weights, if ``tx`` has one."""
+    return [WEIGHT] if WEIGHT in tx.columns else []
+
+
+def number(rows: DataFrame) -> Column:
+    """How many transactions ``rows`` stand for: an aggregate."""
+    return F.sum(WEIGHT) if weights(rows) else F.count(F.lit(1))
+
+
+def total(tx: DataFrame) -> int:
+    return tx.agg(F.coalesce(number(tx), F.lit(0))).first()[0]
+
+
+def compacted(tx: DataFrame, by: list[str] | None = None) -> DataFrame:
+    """One row with a weight for all equal transactions (of a group), named by the smallest tid of them."""
+    return tx.groupBy(*(by or []), "items").agg(F.min("tid").alias("tid"), number(tx).alias(WEIGHT)).select("tid", *(by or []), "items", WEIGHT)
+
+
 def exploded(tx: DataFrame, k: int, by: list[str] | None = None) -> DataFrame:
-    """(by, itemset) for every k-subset of every transaction."""
-    return tx.select(*(by or []), F.explode(subsets(F.col("items"), k)).alias("itemset"))
+    """(by, itemset) for every k-subset of every transaction, with its weight."""
+    return tx.select(*(by or []), *weights(tx), F.explode(subsets(F.col("items"), k)).alias("itemset"))
 
 
 def packed_pairs(tx: DataFrame, by: list[str] | None = None) -> DataFrame:
     """Counts of pairs of INT items; a pair is one BIGINT while it is counted, which keeps the aggregation fixed-width."""
     by = by or []
     packed = F.flatten(F.transform("items", lambda x, i: F.transform(F.slice("items", i + 2, F.greatest(F.size("items") - i - 1, F.lit(0))), lambda y: F.shiftleft(x.cast("long"), 32).bitwiseOR(y.cast("long")))))
-    counted = tx.select(*by, F.explode(packed).alias("pair")).groupBy(*by, "pair").agg(F.count(F.lit(1)).alias("cnt"))
+    counted = tx.select(*by, *weights(tx), F.explode(packed).alias("pair")).groupBy(*by, "pair").agg(number(tx).alias("cnt"))
     return counted.select(*by, F.array(F.shiftright("pair", 32).cast("int"), F.col("pair").bitwiseAND(F.lit(0xFFFFFFFF)).cast("int")).alias("itemset"), "cnt")
 
 
@@ -75,8 +98,8 @@ def counts(tx: DataFrame, k: int, by: list[str] | None = None) -> DataFrame:
     if k == 2 and kind == "int":
         return packed_pairs(tx, by)
     if k == 1:
-        return tx.select(*by, F.explode("items").alias("item")).groupBy(*by, "item").agg(F.count(F.lit(1)).alias("cnt")).select(*by, F.array("item").alias("itemset"), "cnt")
-    return exploded(tx, k, by).groupBy(*by, "itemset").agg(F.count(F.lit(1)).alias("cnt"))
+        return tx.select(*by, *weights(tx), F.explode("items").alias("item")).groupBy(*by, "item").agg(number(tx).alias("cnt")).select(*by, F.array("item").alias("itemset"), "cnt")
+    return exploded(tx, k, by).groupBy(*by, "itemset").agg(number(tx).alias("cnt"))
 
 
 #: Sets up to which a table of sets is sent whole to every task; sets are short, so some megabytes at most.
@@ -97,10 +120,10 @@ def projected(tx: DataFrame, itemsets: DataFrame, by: list[str] | None = None, l
     if itemsets.limit(FEW_SETS + 1).count() <= FEW_SETS:
         useful = itemsets.select(*by, F.explode("itemset").alias("item")).groupBy(*by).agg(F.collect_set("item").alias("_useful"))
         met = tx.join(F.broadcast(useful), by) if by else tx.crossJoin(F.broadcast(useful))
-        return met.select("tid", *by, F.array_intersect("items", "_useful").alias("items")).where(F.size("items") >= least)
+        return met.select("tid", *by, *weights(tx), F.array_intersect("items", "_useful").alias("items")).where(F.size("items") >= least)
     useful = itemsets.select(*by, F.explode("itemset").alias("item")).distinct()
-    rows = tx.select("tid", *by, F.explode("items").alias("item")).join(useful, [*by, "item"], "left_semi")
-    return rows.groupBy("tid", *by).agg(F.array_sort(F.collect_list("item")).alias("items")).where(F.size("items") >= least)
+    rows = tx.select("tid", *by, *weights(tx), F.explode("items").alias("item")).join(useful, [*by, "item"], "left_semi")
+    return rows.groupBy("tid", *by, *weights(tx)).agg(F.array_sort(F.collect_list("item")).alias("items")).where(F.size("items") >= least)
 
 
 #: Candidates that a basket is held against one by one rather than by its own subsets, which are many in long baskets.
@@ -115,6 +138,6 @@ def count_candidates(tx: DataFrame, candidates: DataFrame, k: int, by: list[str]
         few = F.broadcast(candidates.groupBy(*by).agg(F.collect_list("itemset").alias("_candidates")))
         met = small.join(few, by) if by else small.crossJoin(few)
         inside = F.filter("_candidates", lambda c: F.forall(c, lambda x: F.array_contains("items", x)))
-        return met.select(*by, F.explode(inside).alias("itemset")).groupBy(*by, "itemset").agg(F.count(F.lit(1)).alias("cnt"))
+        return met.select(*by, *weights(tx), F.explode(inside).alias("itemset")).groupBy(*by, "itemset").agg(number(tx).alias("cnt"))
     wanted = small_side(candidates.select(*by, "itemset"))
-    return exploded(small, k, by).join(wanted, [*by, "itemset"], "left_semi").groupBy(*by, "itemset").agg(F.count(F.lit(1)).alias("cnt"))
+    return exploded(small, k, by).join(wanted, [*by, "itemset"], "left_semi").groupBy(*by, "itemset").agg(number(tx).alias("cnt"))

@@ -8,6 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Limits, fraction, pairs
 from basketflow.operators import exact
 from basketflow.session import stored as cut
@@ -123,16 +124,22 @@ def scans(tx: DataFrame, run: Callable[[DataFrame], DataFrame]) -> float:
 
 
 def eps_sweep(tx: DataFrame, theta, eps_list: list, max_k: int = 3) -> DataFrame:
-    """For each eps: the sets reported, those frequent, and c beside its bound, for segment elimination; ``tx`` has ``seg``."""
+    """For each eps: the sets reported, those frequent, and c beside its bound, for segment elimination; ``tx`` has ``seg``.
+
+    The items that are frequent alone are the same for every eps, so the stream is cut down to them once, and equal baskets of
+    a segment become one with a weight: the exact miner and each eps read that table.
+    """
     from basketflow.operators import mining
 
-    n = tx.count()
+    n = it.total(tx)
     limits = Limits.of(theta)
-    truth = cut(exact.levelwise(tx.drop("seg"), theta, max_k))
+    least = limits.min_count(n)
+    tx = cut(it.compacted(mining.narrowed(tx, least)[0], ["seg"]))
+    truth = cut(exact.levelwise(cut(it.compacted(tx)), theta, max_k, at_least=least))
     rows = []
     for e in eps_list:
         summary, plan = mining.segments(tx, theta, e, max_k=max_k)
-        told = mining.answer(summary)
+        told = cut(mining.answer(summary))
         c = plan.agg(F.sum("c_g")).first()[0] or 0
         both = precision_recall(truth, told).first()
         rows.append((str(e), both["n_true"], both["n_reported"], both["n_both"], c, float(limits.theta * fraction(e) * n)))

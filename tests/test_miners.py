@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Limits, min_count
 from basketflow.operators import condensed, exact, items, measures, mining, segment_miners
 from basketflow.sources import baskets, readers
@@ -177,3 +178,16 @@ def test_measured_scans(spark):
     assert measures.scans(t, lambda x: x) == 1
     assert measures.scans(t, lambda x: mining.sequential(x, "0.1", "0.5", shards=2).rows) == 1
     assert measures.scans(t, lambda x: exact.vertical(x, "0.1")) >= 2
+
+
+def test_eps_sweep_reads_the_stream_thrice_whatever_the_eps(spark):
+    rows = skewed(400, seed=6)
+    t = tx(spark, rows).withColumn("seg", F.floor(F.col("tid") / 100)).cache()
+    assert measures.scans(t, lambda x: measures.eps_sweep(x, "0.1", ["0.1", "0.5", "1"])) <= 3
+    small = it.compacted(t, ["seg"]).cache()
+    assert small.count() < len(rows) and it.total(small) == len(rows)
+    assert told(exact.levelwise(it.compacted(t), "0.1", at_least=min_count("0.1", len(rows)))) == told(exact.levelwise(t, "0.1"))
+    for first in (True, False):
+        (a, plan_a), (b, plan_b) = (mining.segments(x, "0.1", "0.5", items_first=first) for x in (t, small))
+        assert told(mining.answer(a)) == told(mining.answer(b))
+        assert sorted(map(tuple, plan_a.collect())) == sorted(map(tuple, plan_b.collect()))
