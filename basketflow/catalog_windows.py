@@ -8,7 +8,7 @@ from pyspark.sql.window import Window
 
 from basketflow.functions.itemsets import canonical
 from basketflow.functions.numbering import placed
-from basketflow.functions.thresholds import Limits
+from basketflow.functions.thresholds import Limits, pairs
 from basketflow.operators import closed_monitor, condensed, exact, measures, mining, neighbours, patterns, windows
 from basketflow.plans import oracles, planner
 from basketflow.plans import workloads as w
@@ -464,14 +464,11 @@ def eps_sweep(spark, sf_dir):
 def memory_replay(spark, sf_dir):
     """Pairs held stay within the same bound as the stream grows: fixed-length baskets up to twenty times over, in as many
     shards each time, so that each shard's stream grows."""
-    tx = cut(w.attributes_noise(spark, sf_dir))
-    shards, rows = planner.shards_for(tx.count(), "0.05", "0.5"), []
-    for times in (1, 4, 10, 20):
-        done = mining.sequential(w.replayed(tx, times), "0.05", "0.5", shards=shards, txn_len=7, max_k=2)
-        bound = measures.lemma_bound(done.shards, Limits.of("0.05", "0.5"), 7).join(done.shards.select("shard", "n"), "shard")
-        row = bound.agg(F.sum("n").alias("n"), F.max("bound").alias("bound"), F.bool_and("within_bound").alias("ok")).first()
-        rows.append((times, row["n"], row["bound"], bool(row["ok"])))
-    return spark.createDataFrame(rows, "times int, n long, bound int, within_bound boolean")
+    tx = w.attributes_noise(spark, sf_dir)
+    times, bound = (1, 4, 10, 20), F.lit((Limits.of("0.05", "0.5").per_elimination + 1) * pairs(7))
+    done = mining.replayed_pairs(tx, "0.05", "0.5", times, planner.shards_for(tx.count(), "0.05", "0.5"), txn_len=7)
+    each = spark.createDataFrame([(t,) for t in times], "times int").join(done, "times", "left").groupBy("times")
+    return each.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.max(bound).alias("bound"), F.bool_and(F.coalesce(F.col("peak_pairs") <= bound, F.lit(True))).alias("within_bound"))
 
 
 @query("precision_recall", f"WITH {oracles.levels(w.ROWS_SQL['brands'], '0.01', 2)}, t AS ({oracles.union(2)}) SELECT COUNT(*) AS n_true, COUNT(*) AS n_both, CAST(1 AS DOUBLE) AS recall FROM t")

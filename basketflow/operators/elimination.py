@@ -10,8 +10,11 @@ from __future__ import annotations
 
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, field
+from functools import cached_property
 from itertools import combinations
 
+import numpy as np
+
 from basketflow.functions.thresholds import Limits, pairs
 
 
@@ -161,3 +164,110 @@ def eliminate_items(items: Iterable, limit: int) -> tuple[dict, int]:
                 c += 1
                 held = {k: v - 1 for k, v in held.items() if v > 1}
     return held, c
+
+
+class Packed:
+    """Baskets as numbers, in their order: ``lengths``, ``items`` one basket after the other (places in a dictionary), and
+    the pairs of each basket as one number each, those of basket i from ``ends[i]`` to ``ends[i + 1]``."""
+
+    def __init__(self, lengths: np.ndarray, items: np.ndarray):
+        self.lengths, self.items = lengths.astype(np.int64), items.astype(np.int64)
+        self.starts = np.concatenate(([0], np.cumsum(self.lengths)))
+        self.ends = np.concatenate(([0], np.cumsum(self.lengths * (self.lengths - 1) // 2)))
+
+    def pairs(self) -> np.ndarray:
+        out = np.empty(self.ends[-1], np.int64)
+        for length in np.unique(self.lengths[self.lengths > 1]).tolist():
+            rows = np.flatnonzero(self.lengths == length)
+            own = self.items[self.starts[rows, None] + np.arange(length)]
+            i, j = np.triu_indices(length, 1)
+            out[self.ends[rows, None] + np.arange(pairs(length))] = own[:, i] << 32 | own[:, j]
+        return out
+
+    @cached_property
+    def index(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(the different pairs in order, each pair's place among them, where it came before or -1)."""
+        codes = self.pairs()
+        order = np.argsort(codes, kind="stable")
+        ordered = codes[order]
+        fresh = np.concatenate(([True], ordered[1:] != ordered[:-1])) if len(codes) else np.empty(0, bool)
+        ids, before = np.empty(len(codes), np.int32), np.full(len(codes), -1, np.int32)
+        ids[order] = np.cumsum(fresh) - 1
+        again = np.flatnonzero(~fresh)
+        before[order[again]] = order[again - 1]
+        return ordered[fresh], ids, before
+
+
+class PairMiner:
+    """Pair elimination on packed baskets: what ``EliminationMiner`` with ``max_k=2`` does to its pairs.
+
+    How many pairs are held after each arrival up to the next elimination follows from where a pair came before, so a run
+    of arrivals is counted at once. Held pairs, eliminations and peaks are those of one ``add`` for each basket.
+    """
+
+    def __init__(self, limits: Limits, txn_len: int | None = None, pair_rate: str = "weighted"):
+        self.rate = PairRate(limits.per_elimination, "fixed" if txn_len is not None else pair_rate, txn_len)
+        self.codes, self.counts = np.empty(0, np.int64), np.empty(0, np.int64)
+        self.n = self.c = self.peak_pairs = self.since = self.longest = 0
+        self.run = 64
+
+    @property
+    def longest_buffer(self) -> int:
+        return max(self.longest, self.since)
+
+    @property
+    def held(self) -> dict[int, int]:
+        return dict(zip(self.codes.tolist(), self.counts.tolist(), strict=True))
+
+    def _over(self, held: np.ndarray, new: np.ndarray) -> np.ndarray:
+        """``PairRate.over`` after each of the next arrivals: ``held`` pairs then, ``new`` pairs brought by then."""
+        rate = self.rate
+        if rate.mode == "fixed":
+            return held >= rate.per_elimination * rate.value if rate.value else np.zeros(len(held), bool)
+        seen, x = rate.n + np.arange(1, len(held) + 1), rate.x + new
+        if rate.mode == "mean":
+            return (held * seen >= rate.per_elimination * x) & (x > 0)
+        return (held >= rate.per_elimination * -(-x // seen)) & (x > 0)
+
+    def extend(self, part: Packed) -> None:
+        if self.rate.mode == "fixed" and (wrong := part.lengths[part.lengths != self.rate.fixed]).size:
+            raise ValueError(f"a transaction has {wrong[0]} items, not {self.rate.fixed}")
+        (known, ids, before), n, ends, rate = part.index, len(part.lengths), part.ends, self.rate
+        place = np.searchsorted(known, self.codes)
+        inside = place < len(known)
+        inside[inside] = known[place[inside]] == self.codes[inside]
+        counts = np.zeros(len(known), np.int64)  # of this part's pairs; the other held ones lie beside
+        held, far, far_counts = place[inside], self.codes[~inside], self.counts[~inside]
+        counts[held] = self.counts[inside]
+        i = 0
+        while i < n:
+            j = min(n, i + self.run)
+            begin = int(ends[i])
+            own = ids[begin : ends[j]]
+            new = (before[begin : ends[j]] < begin) & (counts[own] == 0)
+            brought = ends[i + 1 : j + 1] - begin
+            size = len(held) + len(far) + np.concatenate(([0], np.cumsum(new)))[brought]
+            over = self._over(size, brought)
+            fires = bool(over.any())
+            if fires:
+                j = i + int(over.argmax()) + 1
+            x = int(ends[j]) - begin
+            np.add.at(counts, own[:x], 1)
+            held = np.concatenate((held, own[:x][new[:x]]))
+            self.n += j - i
+            self.since += j - i
+            rate.n += j - i
+            rate.x += x
+            self.peak_pairs = max(self.peak_pairs, int(size[j - i - 1]))
+            if fires:
+                self.c += 1
+                counts[held] -= 1
+                held = held[counts[held] > 0]
+                far, far_counts = far[far_counts > 1], far_counts[far_counts > 1] - 1
+                self.run = min(4096, self.since + self.since // 4 + 4)
+                self.longest, self.since = max(self.longest, self.since), 0
+                rate.fired()
+            elif j < n:
+                self.run = min(4096, self.run * 2)
+            i = j
+        self.codes, self.counts = np.concatenate((known[held], far)), np.concatenate((counts[held], far_counts))

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import and_
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -66,7 +69,10 @@ def attributes_noise(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _rows(spark: SparkSession, sf_dir: str, items: list) -> DataFrame:
     rows = _order_parts(spark, sf_dir)
-    return rows.select(F.monotonically_increasing_id().alias("tid"), F.col("l_orderkey").alias("seq"), F.array_sort(F.array(*items)).alias("items"))
+    # The same order, without array_sort's comparator where no item is null (nulls go last).
+    complete = reduce(and_, [x.isNotNull() for x in items])
+    ordered = F.when(complete, F.sort_array(F.array(*items))).otherwise(F.array_sort(F.array(*items)))
+    return rows.select(F.monotonically_increasing_id().alias("tid"), F.col("l_orderkey").alias("seq"), ordered.alias("items"))
 
 
 def words(spark: SparkSession, sf_dir: str) -> DataFrame:

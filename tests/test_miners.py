@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Limits, min_count
 from basketflow.operators import condensed, exact, items, measures, mining, segment_miners
+from basketflow.operators.elimination import EliminationMiner, Packed, PairMiner
 from basketflow.sources import baskets, readers
 
 SIX = ["ABDE", "BCE", "ABE", "ABC", "AC", "BC"]
@@ -191,3 +192,36 @@ def test_eps_sweep_reads_the_stream_thrice_whatever_the_eps(spark):
         (a, plan_a), (b, plan_b) = (mining.segments(x, "0.1", "0.5", items_first=first) for x in (t, small))
         assert told(mining.answer(a)) == told(mining.answer(b))
         assert sorted(map(tuple, plan_a.collect())) == sorted(map(tuple, plan_b.collect()))
+
+
+@pytest.mark.parametrize("mode", ["fixed", "weighted", "mean"])
+def test_pairs_in_bulk_are_those_of_each_arrival(mode):
+    rng = np.random.default_rng(3)
+    rows = [np.sort(rng.choice(40, 4 if mode == "fixed" else rng.integers(0, 7), replace=False)) for _ in range(3000)]
+    limits = Limits.of("0.1", "0.5")
+    one = EliminationMiner(limits, 4 if mode == "fixed" else None, "weighted" if mode == "fixed" else mode, max_k=2)
+    bulk = PairMiner(limits, 4 if mode == "fixed" else None, "weighted" if mode == "fixed" else mode)
+    for at in range(0, len(rows), 700):
+        part = rows[at : at + 700]
+        for r in part:
+            one.add(tuple(r.tolist()))
+        bulk.extend(Packed(np.array([len(r) for r in part]), np.concatenate(part)))
+        assert {(s >> 32, s & 0xFFFFFFFF): v for s, v in bulk.held.items()} == one.levels[2]
+        assert (bulk.n, bulk.c, bulk.peak_pairs, bulk.longest_buffer) == (one.n, one.c, one.peak_pairs, max(one.longest_buffer, len(one.buffer)))
+    assert one.c > 5
+
+
+def test_replayed_pairs_take_every_copy_to_one_shard(spark):
+    rows = skewed(500, seed=8, universe=30)
+    for shards, times in ((1, (1, 3)), (4, (1, 2, 7)), (40, (1, 3))):
+        told_rows = mining.replayed_pairs(tx(spark, rows), "0.1", "0.5", times, shards).collect()
+        groups = {g: [] for g in range(shards)}
+        for r in tx(spark, rows).select(F.pmod(F.xxhash64("tid"), F.lit(shards)).alias("g"), "tid", "items").orderBy("tid").collect():
+            groups[r["g"]].append(tuple(r["items"]))
+        assert len(told_rows) == shards * len(times)
+        for r in told_rows:
+            miner = EliminationMiner(Limits.of("0.1", "0.5"), max_k=2)
+            for copy in range(r["times"]):
+                for items_ in groups[(r["shard"] + copy) % shards]:
+                    miner.add(items_)
+            assert (r["n"], r["c"], r["peak_pairs"]) == (miner.n, miner.c, miner.peak_pairs)
