@@ -158,25 +158,91 @@ def _folded(local: DataFrame, n: DataFrame, theta: Number, eps_abs: Number, k: i
     return held.where(F.col("f.cnt") >= least).select(key, F.col("f.cnt").alias("cnt"), (F.col("f.cnt") + F.col("segments") * k).cast("long").alias("cnt_upper"))
 
 
-def false_negative(items: DataFrame, theta: Number, delta: Number, shards: int = 1) -> DataFrame:
-    """The false-negative miner of items: counts are dropped below theta - eps_n when more than n0 are held; reported at theta
-    or more, so nothing infrequent is reported. (item, cnt), counts are lower bounds."""
-    t, n0 = float(fraction(theta)), chernoff_observations(theta, delta)
+class FalseNegativeMiner:
+    """The false-negative miner of one shard on items as numbers (places in a dictionary), many arrivals at a time.
+
+    A prune can only come when more than ``n0`` items are held: arrivals before that are added up at once.
+    """
+
+    def __init__(self, theta: Number, delta: Number):
+        self.theta, self.delta = theta, delta
+        self.t, self.n0 = float(fraction(theta)), chernoff_observations(theta, delta)
+        self.counts, self.n, self.n_held = np.zeros(0, np.int64), 0, 0
+
+    def extend(self, codes: np.ndarray, known: int) -> None:
+        """The next arrivals; ``known``: the size of the dictionary by now."""
+        if known > len(self.counts):
+            self.counts = np.concatenate((self.counts, np.zeros(max(known, 2 * len(self.counts)) - len(self.counts), np.int64)))
+        at = 0
+        while at < len(codes):
+            room = self.n0 + 1 - self.n_held
+            part = codes[at : at + max(room, 1 << 14)]
+            unseen = np.flatnonzero(self.counts[part] == 0)
+            # The places where an item is held that was not: the first of each.
+            places = np.sort(unseen[np.unique(part[unseen], return_index=True)[1]])
+            full = len(places) >= room
+            if full:
+                part, places = part[: places[room - 1] + 1], places[:room]
+            np.add.at(self.counts, part, 1)
+            self.n += len(part)
+            self.n_held += len(places)
+            at += len(part)
+            if full:
+                least = (self.t - chernoff_error(self.theta, self.delta, self.n)) * self.n
+                self.counts[self.counts < least] = 0
+                self.n_held = int(np.count_nonzero(self.counts))
+
+    def held(self) -> tuple[np.ndarray, np.ndarray]:
+        codes = np.flatnonzero(self.counts)
+        return codes, self.counts[codes]
+
+
+def false_negative_each(items: DataFrame, theta: Number, deltas: list, shards: int = 1) -> DataFrame:
+    """(delta, item, cnt) of the false-negative miner for several ``deltas``, whose miners take the same pass over the stream
+    in the order of ``pos``. ``delta`` as text. Several shards (stable hash of pos) may share a task."""
+    tasks = min(shards, max(32, -(-shards // 32)))
 
     def run(batches):
-        held, n = {}, 0
+        words: dict = {}
+        names: list = []
+        shard, miners = None, []
+
+        def close():
+            for d, m in zip(deltas, miners, strict=True):
+                codes, counts = m.held()
+                yield pa.RecordBatch.from_arrays([pa.array([str(d)] * len(codes), pa.string()), pa.array([names[c] for c in codes.tolist()], pa.string()), pa.array(counts, pa.int64())], ["delta", "item", "cnt"])
+
         for b in batches:
-            for x in b.column(0).to_pylist():
-                n += 1
-                held[x] = held.get(x, 0) + 1
-                if len(held) > n0:
-                    least = (t - chernoff_error(theta, delta, n)) * n
-                    held = {k: v for k, v in held.items() if v >= least}
-        yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.string()), pa.array(list(held.values()), pa.int64())], ["item", "cnt"])
+            column = b.column(1).dictionary_encode(null_encoding="encode")
+            for x in column.dictionary.to_pylist():
+                if x not in words:
+                    words[x] = len(names)
+                    names.append(x)
+            codes = np.array([words[x] for x in column.dictionary.to_pylist()], np.int64)[column.indices.to_numpy(zero_copy_only=False)]
+            owner = b.column(0).to_numpy()
+            edges = [0, *(np.flatnonzero(np.diff(owner)) + 1).tolist(), len(owner)]
+            for i, j in zip(edges, edges[1:], strict=False):
+                if i == j:
+                    continue
+                if owner[i] != shard:
+                    if miners:
+                        yield from close()
+                    shard, miners = owner[i], [FalseNegativeMiner(theta, d) for d in deltas]
+                for m in miners:
+                    m.extend(codes[i:j], len(names))
+        if miners:
+            yield from close()
 
     least = min_count(support_level(theta), items.count(), "ge")
-    dealt = items.select("pos", F.col("item").cast("string").alias("item")).repartition(shards, F.pmod(F.xxhash64("pos"), F.lit(shards))).sortWithinPartitions("pos", "item").select("item")
-    return dealt.mapInArrow(run, "item string, cnt long").groupBy("item").agg(F.sum("cnt").alias("cnt")).where(F.col("cnt") >= least)
+    shard = F.pmod(F.xxhash64("pos"), F.lit(shards)).cast("int")
+    dealt = items.select(shard.alias("shard"), "pos", F.col("item").cast("string").alias("item")).repartition(tasks, "shard").sortWithinPartitions("shard", "pos", "item").select("shard", "item")
+    return dealt.mapInArrow(run, "delta string, item string, cnt long").groupBy("delta", "item").agg(F.sum("cnt").alias("cnt")).where(F.col("cnt") >= least)
+
+
+def false_negative(items: DataFrame, theta: Number, delta: Number, shards: int = 1) -> DataFrame:
+    """The false-negative miner of items: counts are dropped below theta - eps_n when more than n0 are held; reported at theta
+    or more, so nothing infrequent is reported. (item, cnt), counts are lower bounds."""
+    return false_negative_each(items, theta, [delta], shards).select("item", "cnt")
 
 
 def sticky_sample(items: DataFrame, theta: Number, eps_abs: Number, delta: Number, seed: int = 1, shards: int = 1) -> DataFrame:

@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from basketflow.functions import itemsets as it
-from basketflow.functions.thresholds import Limits, min_count
+from basketflow.functions.thresholds import Limits, chernoff_error, chernoff_observations, min_count
 from basketflow.operators import condensed, exact, items, measures, mining, segment_miners
 from basketflow.operators.elimination import EliminationMiner, Packed, PairMiner
 from basketflow.sources import baskets, readers
@@ -225,3 +225,35 @@ def test_replayed_pairs_take_every_copy_to_one_shard(spark):
                 for items_ in groups[(r["shard"] + copy) % shards]:
                     miner.add(items_)
             assert (r["n"], r["c"], r["peak_pairs"]) == (miner.n, miner.c, miner.peak_pairs)
+
+
+def plain_false_negative(stream, theta, delta):
+    held, n = {}, 0
+    for x in stream:
+        n += 1
+        held[x] = held.get(x, 0) + 1
+        if len(held) > chernoff_observations(theta, delta):
+            least = (float(theta) - chernoff_error(theta, delta, n)) * n
+            held = {k: v for k, v in held.items() if v >= least}
+    return held
+
+
+def test_false_negative_miners_of_several_deltas_in_one_pass(spark):
+    rng = np.random.default_rng(5)
+    stream = [f"w{int(x)}" for x in np.minimum(rng.zipf(1.2, 30_000), 5_000)]
+    for delta in ("0.01", "0.5"):
+        miner, names = items.FalseNegativeMiner("0.02", delta), sorted(set(stream))
+        codes = np.searchsorted(names, stream)
+        for at in range(0, len(codes), 7_001):
+            miner.extend(codes[at : at + 7_001], len(names))
+        assert {names[c]: v for c, v in zip(*map(np.ndarray.tolist, miner.held()), strict=True)} == plain_false_negative(stream, "0.02", delta)
+    rows = spark.createDataFrame([(i, x) for i, x in enumerate(stream)], "pos long, item string")
+    shards = [[] for _ in range(3)]
+    for r in rows.select(F.pmod(F.xxhash64("pos"), F.lit(3)).alias("s"), "item").orderBy("pos").collect():
+        shards[r["s"]].append(r["item"])
+    each = items.false_negative_each(rows, "0.02", ["0.01", "0.5"], shards=3).collect()
+    for delta in ("0.01", "0.5"):
+        sums = Counter()
+        for part in shards:
+            sums.update(plain_false_negative(part, "0.02", delta))
+        assert {r["item"]: r["cnt"] for r in each if r["delta"] == delta} == {x: v for x, v in sums.items() if v >= 600}
