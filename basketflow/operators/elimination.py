@@ -8,10 +8,11 @@ support. Single items are counted exactly.
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, field
 from functools import cached_property
-from itertools import combinations
+from itertools import chain, combinations
 
 import numpy as np
 
@@ -175,6 +176,21 @@ class Packed:
         self.starts = np.concatenate(([0], np.cumsum(self.lengths)))
         self.ends = np.concatenate(([0], np.cumsum(self.lengths * (self.lengths - 1) // 2)))
 
+    @cached_property
+    def rows(self) -> list[tuple]:
+        flat = self.items.tolist()
+        return [tuple(flat[i:j]) for i, j in zip(self.starts.tolist(), self.starts[1:].tolist(), strict=False)]
+
+    @cached_property
+    def _counted(self) -> dict[int, Counter]:
+        return {}
+
+    def subsets(self, k: int) -> Counter:
+        """How often each k-subset occurs."""
+        if k not in self._counted:
+            self._counted[k] = Counter(chain.from_iterable(combinations(t, k) for t in self.rows))
+        return self._counted[k]
+
     def pairs(self) -> np.ndarray:
         out = np.empty(self.ends[-1], np.int64)
         for length in np.unique(self.lengths[self.lengths > 1]).tolist():
@@ -271,3 +287,61 @@ class PairMiner:
                 self.run = min(4096, self.run * 2)
             i = j
         self.codes, self.counts = np.concatenate((known[held], far)), np.concatenate((counts[held], far_counts))
+
+
+class PartsMiner(EliminationMiner):
+    """The same miner on parts of a stream that arrive again and again: a part's subsets are counted once, and added up
+    wherever the part arrives and no elimination can come inside it, even if all its pairs were held at its start."""
+
+    def __post_init__(self) -> None:
+        super().__post_init__()
+        self.whole: list[Packed] = []
+
+    @property
+    def waiting(self) -> int:
+        """Transactions since the last elimination."""
+        return len(self.buffer) + sum(len(p.lengths) for p in self.whole)
+
+    def extend(self, part: Packed) -> None:
+        rate, pair_counts = self.rate, part.subsets(2)
+        new = len(self.levels[2]) + sum(s not in self.levels[2] for s in pair_counts)
+        if rate.mode == "weighted" and not self.buffer and len(part.lengths):
+            f = -(-(rate.x + part.ends[1:]) // (rate.n + np.arange(1, len(part.lengths) + 1)))
+            # Before a transaction brings the first pair nothing is held and nothing fires.
+            if new < self.limits.per_elimination * max(1, int(f.min())):
+                for k in (1, 2):
+                    level = self.levels[k]
+                    for s, v in part.subsets(k).items():
+                        level[s] = level.get(s, 0) + v
+                self.n += len(part.lengths)
+                rate.n += len(part.lengths)
+                rate.x += int(part.ends[-1])
+                self.peak_pairs = max(self.peak_pairs, new)
+                self.whole.append(part)
+                return
+        self._spread()
+        for t in part.rows:
+            self.add(t)
+
+    def _spread(self) -> None:
+        if self.whole:
+            self.buffer = [t for p in self.whole for t in p.rows] + self.buffer
+            self.whole = []
+
+    def _count(self, k: int, rows: Iterable[tuple]) -> bool:
+        if k < 3 or not self.whole:
+            return super()._count(k, rows)
+        if k > 3 or self.levels.get(3):
+            self._spread()
+            return super()._count(k, self.buffer)
+        sums: Counter = Counter()
+        for p in self.whole:
+            sums.update(p.subsets(3))
+        below = self.levels[2]
+        self.levels[3] = {s: v for s, v in sums.items() if all(s[:i] + s[i + 1 :] in below for i in range(3))}
+        return bool(self.levels[3])
+
+    def flush(self, alone: bool = True) -> None:
+        self.longest_buffer = max(self.longest_buffer, self.waiting)
+        super().flush(alone)
+        self.whole = []

@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 import pickle
-from itertools import combinations
+from collections import Counter
+from itertools import chain, combinations
 
 
 class LossyMiner:
@@ -14,8 +15,9 @@ class LossyMiner:
     is written out between segments, as the method wants it where it doesn't fit beside the buffer.
     """
 
-    def __init__(self, size: int, k: int, max_k: int | None = None, prune: bool = True, on_disk: bool = False):
+    def __init__(self, size: int, k: int, max_k: int | None = None, prune: bool = True, on_disk: bool = False, names: list | None = None):
         self.size, self.k, self.max_k, self.prune, self.on_disk = size, k, max_k, prune, on_disk
+        self.names = names  # of items that are numbers
         self.buffer: list[tuple] = []
         self.held: dict[tuple, tuple[int, int]] = {}
         self.stored: bytes | None = None
@@ -28,20 +30,28 @@ class LossyMiner:
         if len(self.buffer) == self.size:
             self.fold()
 
+    def extend(self, rows: list[tuple]) -> None:
+        at = 0
+        while at < len(rows):
+            part = rows[at : at + self.size - len(self.buffer)]
+            self.buffer += part
+            self.n += len(part)
+            at += len(part)
+            if len(self.buffer) == self.size:
+                self.fold()
+
     def _levels(self):
         """(sets, counts) of the segment, level by level: only sets whose subsets are all wanted are counted."""
         wanted: set[tuple] | None = None
         longest = max(map(len, self.buffer), default=0)
         for size in range(1, min(longest, self.max_k or longest) + 1):
-            counts: dict[tuple, int] = {}
-            for items in self.buffer:
-                if wanted is not None and size > 2:
-                    items = tuple(x for x in items if x in useful)
-                elif wanted is not None:
-                    items = tuple(x for x in items if (x,) in wanted)
-                for s in combinations(items, size):
-                    if size < 3 or all(s[:i] + s[i + 1 :] in wanted for i in range(size)):
-                        counts[s] = counts.get(s, 0) + 1
+            if wanted is None:
+                rows = self.buffer
+            else:
+                rows = [tuple([x for x in t if x in useful]) for t in self.buffer]
+            counts = Counter(chain.from_iterable(combinations(t, size) for t in rows))
+            if size > 2:
+                counts = {s: n for s, n in counts.items() if all(s[:i] + s[i + 1 :] in wanted for i in range(size))}
             wanted = {s for s, n in counts.items() if n > self.k or s in self.held}
             useful = {x for s in wanted for x in s}
             yield counts
@@ -75,7 +85,8 @@ class LossyMiner:
         self.buffer = []
         if self.on_disk:
             self.stored = pickle.dumps(self.held)
-            self.peak_stored = max(self.peak_stored, len(self.stored))
+            named = self.held if self.names is None else {tuple([self.names[x] for x in s]): v for s, v in self.held.items()}
+            self.peak_stored = max(self.peak_stored, len(self.stored) if named is self.held else len(pickle.dumps(named)))
             self.held = {}
 
     def close(self) -> None:

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from basketflow.functions.thresholds import Number, chernoff_error, chernoff_observations, fraction, min_count, support_level
-from basketflow.operators import exact
+from basketflow.operators import exact, mining
 from basketflow.operators.items import _folded
 from basketflow.operators.lossy_miner import LossyMiner
 from basketflow.session import stored as cut
@@ -33,21 +33,42 @@ _LOSSY = pa.schema([("kind", pa.string()), ("shard", pa.int32()), ("itemset", pa
 _LOSSY_DDL = "kind string, shard int, itemset array<string>, cnt long, missed long, n long, segments long, buffered long, counted long, entries long, stored long"
 
 
-def lossy_shards(tx: DataFrame, eps_abs: Number, k: int = 1, max_k: int | None = None, shards: int = 1, prune: bool = True, on_disk: bool = False) -> DataFrame:
+def lossy_shards(tx: DataFrame, eps_abs: Number, k: int = 1, max_k: int | None = None, shards: int = 1, prune: bool = True, on_disk: bool = False, times: int | None = None) -> DataFrame:
     """Lossy segment counting with its summary, in the order of ``seq`` in each shard (stable hash of tid): a row of kind set
     for each entry (cnt, and at most ``missed`` before it was entered), and a row of kind meta for each shard with n, segments
-    and the most items buffered, sets counted in a segment, entries held, and bytes of the summary written between segments."""
+    and the most items buffered, sets counted in a segment, entries held, and bytes of the summary written between segments.
+    ``times``: on so many copies of the stream, made where they are mined (``mining._blocks``)."""
     size = k * ceil(1 / fraction(eps_abs))
 
+    def rows_of(miner, shard, name=list):
+        miner.close()
+        rows = [{"kind": "meta", "shard": shard, "n": miner.n, "segments": miner.segments, "buffered": miner.peak_buffer, "counted": miner.peak_counted, "entries": miner.peak_entries, "stored": miner.peak_stored}]
+        rows += [{"kind": "set", "shard": shard, "itemset": name(s), "cnt": c, "missed": m} for s, (c, m) in miner.held.items()]
+        for at in range(0, len(rows), 10_000):
+            yield pa.RecordBatch.from_pylist(rows[at : at + 10_000], schema=_LOSSY)
+
+    if times is not None:
+        blocks, width = mining._blocks(tx, shards, times)
+
+        def replay(batches):
+            for block, parts, names in mining._packed_blocks(batches):
+                for shard in range(block * width, min((block + 1) * width, shards)):
+                    # Named as the summary names them: its bytes are those of the items' names.
+                    miner = LossyMiner(size, k, max_k, prune, on_disk, names)
+                    for place in range(shard, shard + times):
+                        if place in parts:
+                            miner.extend(parts[place].rows)
+                    parts.pop(shard, None)
+                    if miner.n:
+                        yield from rows_of(miner, shard, lambda s: [names[x] for x in s])  # noqa: B023
+
+        return cut(blocks.mapInArrow(replay, _LOSSY_DDL))
+
     def mine(batches):
         miner, shard = None, None
 
         def close():
-            miner.close()
-            rows = [{"kind": "meta", "shard": shard, "n": miner.n, "segments": miner.segments, "buffered": miner.peak_buffer, "counted": miner.peak_counted, "entries": miner.peak_entries, "stored": miner.peak_stored}]
-            rows += [{"kind": "set", "shard": shard, "itemset": list(s), "cnt": c, "missed": m} for s, (c, m) in miner.held.items()]
-            for at in range(0, len(rows), 10_000):
-                yield pa.RecordBatch.from_pylist(rows[at : at + 10_000], schema=_LOSSY)
+            yield from rows_of(miner, shard)
 
         for b in batches:
             for own, items in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):

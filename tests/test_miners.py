@@ -10,6 +10,7 @@ from basketflow.functions import itemsets as it
 from basketflow.functions.thresholds import Limits, chernoff_error, chernoff_observations, min_count
 from basketflow.operators import condensed, exact, items, measures, mining, segment_miners
 from basketflow.operators.elimination import EliminationMiner, Packed, PairMiner
+from basketflow.operators.lossy_miner import LossyMiner
 from basketflow.sources import baskets, readers
 
 SIX = ["ABDE", "BCE", "ABE", "ABC", "AC", "BC"]
@@ -257,3 +258,28 @@ def test_false_negative_miners_of_several_deltas_in_one_pass(spark):
         for part in shards:
             sums.update(plain_false_negative(part, "0.02", delta))
         assert {r["item"]: r["cnt"] for r in each if r["delta"] == delta} == {x: v for x, v in sums.items() if v >= 600}
+
+
+def test_replayed_miners_equal_each_arrival(spark):
+    rows = skewed(600, seed=9, universe=14)
+    groups = {g: [] for g in range(3)}
+    for r in tx(spark, rows).select(F.pmod(F.xxhash64("tid"), F.lit(3)).alias("g"), "tid", "items").orderBy("tid").collect():
+        groups[r["g"]].append(tuple(r["items"]))
+    for theta, eps, max_k in (("0.01", "0.5", 3), ("0.1", "0.9", 3), ("0.1", "0.9", 4)):
+        done = mining.sequential(tx(spark, rows), theta, eps, shards=3, max_k=max_k, times=5)
+        lossy = segment_miners.lossy_shards(tx(spark, rows), "0.02", k=2, max_k=max_k, shards=3, on_disk=True, times=5).cache()
+        for shard in range(3):
+            one, plain = EliminationMiner(Limits.of(theta, eps), max_k=max_k), LossyMiner(100, 2, max_k, on_disk=True)
+            for copy in range(5):
+                for t in groups[(shard + copy) % 3]:
+                    one.add(t)
+                    plain.add(t)
+            most = max(one.longest_buffer, len(one.buffer))
+            one.flush(alone=False)
+            plain.close()
+            got = done.rows.where(F.col("shard") == shard)
+            assert {tuple(r["itemset"]): r["cnt"] for r in got.where("kind = 'set'").collect()} == {s: v for level in one.levels.values() for s, v in level.items()}
+            assert got.where("kind = 'meta'").select("n", "c", "held", "buffer").collect() == [(one.n, one.c, one.peak_pairs, most)]
+            own = lossy.where(F.col("shard") == shard)
+            assert {tuple(r["itemset"]): (r["cnt"], r["missed"]) for r in own.where("kind = 'set'").collect()} == plain.held
+            assert own.where("kind = 'meta'").select("n", "segments", "buffered", "counted", "entries").collect() == [(plain.n, plain.segments, plain.peak_buffer, plain.peak_counted, plain.peak_entries)]
